@@ -1,10 +1,13 @@
 """Queries and SQL of the training-data operators."""
 
+from .mixing import OP3_SQL, op3_mixing
 from .quality_rules import OP10_SQL, op10_quality_rules
 
 QUERIES = {
+    "op3_mixing": op3_mixing,
     "op10_quality_rules": op10_quality_rules,
 }
 ORACLES = {
+    "op3_mixing": OP3_SQL,
     "op10_quality_rules": OP10_SQL,
 }
