@@ -1,10 +1,12 @@
 """Queries and SQL of the training-data operators."""
 
 from .mixing import OP3_SQL, op3_mixing
+from .pii import op4_pii
 from .quality_rules import OP10_SQL, op10_quality_rules
 
 QUERIES = {
     "op3_mixing": op3_mixing,
+    "op4_pii": op4_pii,
     "op10_quality_rules": op10_quality_rules,
 }
 ORACLES = {
