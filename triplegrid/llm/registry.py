@@ -1,5 +1,6 @@
 """Queries and SQL of the training-data operators."""
 
+from .compaction import OP7_SQL, op7_sharding
 from .mixing import OP3_SQL, op3_mixing
 from .pii import op4_pii
 from .quality_rules import OP10_SQL, op10_quality_rules
@@ -7,9 +8,11 @@ from .quality_rules import OP10_SQL, op10_quality_rules
 QUERIES = {
     "op3_mixing": op3_mixing,
     "op4_pii": op4_pii,
+    "op7_sharding": op7_sharding,
     "op10_quality_rules": op10_quality_rules,
 }
 ORACLES = {
+    "op7_sharding": OP7_SQL,
     "op3_mixing": OP3_SQL,
     "op10_quality_rules": OP10_SQL,
 }
