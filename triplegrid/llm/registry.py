@@ -2,6 +2,7 @@
 
 from .compaction import OP7_SQL, op7_sharding
 from .mixing import OP3_SQL, op3_mixing
+from .near_dup import op9_near_dup
 from .pii import op4_pii
 from .quality_rules import OP10_SQL, op10_quality_rules
 
@@ -9,6 +10,7 @@ QUERIES = {
     "op3_mixing": op3_mixing,
     "op4_pii": op4_pii,
     "op7_sharding": op7_sharding,
+    "op9_near_dup": op9_near_dup,
     "op10_quality_rules": op10_quality_rules,
 }
 ORACLES = {
