@@ -1,6 +1,7 @@
 """Queries and SQL of the training-data operators."""
 
 from .compaction import OP7_SQL, op7_sharding
+from .decontamination import OP6_SQL, op6_decontamination
 from .mixing import OP3_SQL, op3_mixing
 from .near_dup import op9_near_dup
 from .pii import op4_pii
@@ -11,9 +12,11 @@ QUERIES = {
     "op4_pii": op4_pii,
     "op7_sharding": op7_sharding,
     "op9_near_dup": op9_near_dup,
+    "op6_decontamination": op6_decontamination,
     "op10_quality_rules": op10_quality_rules,
 }
 ORACLES = {
+    "op6_decontamination": OP6_SQL,
     "op7_sharding": OP7_SQL,
     "op3_mixing": OP3_SQL,
     "op10_quality_rules": OP10_SQL,
