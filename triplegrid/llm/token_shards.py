@@ -30,7 +30,7 @@ TOKENIZER = "byte_bpe_50k.json"
 END = 0
 SHARD = 2_000_000
 CACHE = 400_000
-_WHITE = r"\t-\r \x85\xa0  -     　"
+_WHITE = r"\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
 #: Where a text may be cut without changing its ids: the tokenizer's own pattern never joins what stands on both sides.
 _CUT = re.compile(
     rf" ?[A-Za-zÀ-ÖØ-öø-ÿ]+(?=[.,;:!?{_WHITE}]|\Z)|[.,;:!?]+(?=[{_WHITE}]|\Z)| ?[^{_WHITE}]+|[{_WHITE}]+(?![^{_WHITE}])|[{_WHITE}]+"
