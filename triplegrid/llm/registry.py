@@ -6,10 +6,12 @@ from .katz import op8_lm_scoring
 from .mixing import OP3_SQL, op3_mixing
 from .near_dup import op9_near_dup
 from .pii import op4_pii
+from .quality_classifier import op1_quality
 from .quality_rules import OP10_SQL, op10_quality_rules
 from .token_shards import op2_token_shards
 
 QUERIES = {
+    "op1_quality": op1_quality,
     "op2_token_shards": op2_token_shards,
     "op3_mixing": op3_mixing,
     "op4_pii": op4_pii,
