@@ -144,9 +144,9 @@ def blocks(benchmark: DataFrame, window: int) -> Iterator[Phrases]:
         yield Phrases(items, window)
 
 
-def hits(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
-    """_doc (the row), n_words, spans (array of [lo, hi) word numbers, merged) and items (sorted ids as strings)."""
-    rest = [c for c in docs.columns if c != "text"]
+def hits(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, keep_text: bool = False) -> DataFrame:
+    """key (the row, with or without its text), n_words, spans ([lo, hi) word numbers, merged) and items (sorted ids as strings)."""
+    rest = [c for c in docs.columns if keep_text or c != "text"]
     row = docs.select(F.struct(*[F.col(f"`{c}`") for c in rest]).alias("key"), "text")
     schema = f"key {row.schema['key'].dataType.simpleString()}, n_words bigint, spans array<struct<lo: bigint, hi: bigint>>, items array<string>"
     found = None

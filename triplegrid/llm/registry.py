@@ -3,6 +3,7 @@
 from .compaction import OP7_SQL, op7_sharding
 from .decontamination import OP6_SQL, op6_decontamination
 from .katz import op8_lm_scoring
+from .language_id import op5_language
 from .mixing import OP3_SQL, op3_mixing
 from .near_dup import op9_near_dup
 from .pii import op4_pii
@@ -18,6 +19,7 @@ QUERIES = {
     "op7_sharding": op7_sharding,
     "op8_lm_scoring": op8_lm_scoring,
     "op9_near_dup": op9_near_dup,
+    "op5_language": op5_language,
     "op6_decontamination": op6_decontamination,
     "op10_quality_rules": op10_quality_rules,
 }
