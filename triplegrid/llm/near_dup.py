@@ -1,7 +1,8 @@
 """Near-duplicate detection: MinHash bands find candidates, odd sketches sift them, full shingle sets confirm them.
 
-1. One pass over the texts gives each document the size and a 128-bit key of its shingle set, ``BANDS`` band keys and an odd sketch:
-   each MinHash sample flips one of ``BITS`` bits, so the bits in which two sketches differ tell how many samples differ.
+1. One pass over the texts gives each document the size and a 128-bit key of its shingle set, ``BANDS`` band keys and an odd sketch: each
+   member of a MinHash sample (the shingles whose hash lies below a threshold, which halves as sets outgrow ``SAMPLES``) flips
+   one of ``BITS`` bits, so the bits in which two sketches differ tell how many samples differ.
 2. Documents with equal sets are one class; only the class's smallest id goes on.
 3. Each bucket of a band links its members to its hub, the member that shares most buckets with others: linear in the rows,
    whatever the size of the bucket.  Sketches drop unlike pairs, full sets confirm the rest, components follow.
@@ -28,9 +29,10 @@ from .common import documents, materialise, need
 from .components import components
 from .words import mix, words_of
 
-BANDS, ROWS, BITS = 40, 5, 1024
+BANDS, ROWS = 40, 5
+BITS, SAMPLES = 2048, 1024
 BLOCK = 1024
-SIFT = 0.62
+SIGMAS = 6.0
 _random = np.random.Generator(np.random.PCG64(20))
 _A = _random.integers(0, 2**63, BANDS * ROWS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 _B = _random.integers(0, 2**63, BANDS * ROWS, dtype=np.uint64)
@@ -66,33 +68,44 @@ def samples(s: np.ndarray) -> np.ndarray:
     return least
 
 
-def signed(words: int):
+def level_of(n: int) -> int:
+    """How often the sample of a set of n shingles is halved."""
+    return ((max(n, 1) - 1) // SAMPLES).bit_length()
+
+
+def odd_sketch(s: np.ndarray, level: int) -> np.ndarray:
+    kept = s[: np.searchsorted(s, np.uint64(1 << (64 - level)))] if level else s
+    bits = (kept * np.uint64(0xD6E8FEB86659FD93)) >> np.uint64(64 - BITS.bit_length() + 1)
+    return np.packbits((np.bincount(bits.astype(np.int64), minlength=BITS) & 1).astype(np.uint8)).view(np.int64)
+
+
+MARKS_DDL = "doc_id long, n long, k1 long, k2 long, bands array<bigint>, level int, sketch array<bigint>, halved array<bigint>"
+_LONGS = pa.list_(pa.int64())
+_MARKS = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("k1", pa.int64()), ("k2", pa.int64()), ("bands", _LONGS), ("level", pa.int32()), ("sketch", _LONGS), ("halved", _LONGS)])
+
+
+def marked(s: np.ndarray, percent: int) -> tuple:
+    """n, key, bands, level, sketch, and the sketch one level on if a similar set may be sampled there."""
+    if not len(s):
+        return 0, 0, 0, None, 0, None, None
+    keys = mix(samples(s) + np.arange(len(_A), dtype=np.uint64)).reshape(BANDS, ROWS)
+    band = np.arange(BANDS, dtype=np.uint64)
+    for j in range(ROWS):
+        band = mix(band * np.uint64(31) + keys[:, j])
+    level = level_of(len(s))
+    beyond = level_of(len(s) * 100 // percent + 1) > level
+    k1, k2 = s.sum(dtype=np.uint64).view(np.int64), mix(s).sum(dtype=np.uint64).view(np.int64)
+    return len(s), int(k1), int(k2), band.view(np.int64), level, odd_sketch(s, level), odd_sketch(s, level + 1) if beyond else None
+
+
+def signed(words: int, percent: int):
     def run(batches):
         np.seterr(over="ignore")
         for batch in batches:
-            rows = {"doc_id": batch.column(0), "n": [], "k1": [], "k2": [], "bands": [], "sketch": []}
-            n, k1, k2, bands, sketches = [], [], [], [], []
-            for s in shingle_sets(batch.column(1), words):
-                n.append(len(s))
-                k1.append(s.sum(dtype=np.uint64))
-                k2.append(mix(s).sum(dtype=np.uint64))
-                if not len(s):
-                    bands.append(None)
-                    sketches.append(None)
-                    continue
-                least = mix(samples(s) + np.arange(len(_A), dtype=np.uint64))
-                keys = least.reshape(BANDS, ROWS)
-                key = np.arange(BANDS, dtype=np.uint64)
-                for j in range(ROWS):
-                    key = mix(key * np.uint64(31) + keys[:, j])
-                bands.append(key.view(np.int64))
-                parity = (np.bincount((least % np.uint64(BITS)).astype(np.int64), minlength=BITS) & 1).astype(np.uint8)
-                sketches.append(np.packbits(parity).view(np.int64))
-            if len(batch.column(0)):
-                rows["n"] = pa.array(n, pa.int64())
-                rows["k1"], rows["k2"] = (pa.array(np.array(k, np.uint64).view(np.int64)) for k in (k1, k2))
-                rows["bands"], rows["sketch"] = pa.array(bands, pa.list_(pa.int64())), pa.array(sketches, pa.list_(pa.int64()))
-                yield pa.RecordBatch.from_arrays([rows["doc_id"].cast(pa.int64()), *[rows[k] for k in ("n", "k1", "k2", "bands", "sketch")]], names=list(rows))
+            rows = [marked(s, percent) for s in shingle_sets(batch.column(1), words)]
+            if rows:
+                ids = batch.column(0).cast(pa.int64())
+                yield pa.RecordBatch.from_arrays([ids, *[pa.array(c, t) for c, t in zip(zip(*rows, strict=True), _MARKS.types[1:], strict=True)]], schema=_MARKS)
 
     return run
 
@@ -109,17 +122,24 @@ def set_arrays(words: int):
     return run
 
 
-def likeness(a: Column, b: Column) -> Column:
-    """The odd sketch estimate of the Jaccard similarity."""
-    differ = F.aggregate(F.zip_with(a, b, lambda x, y: F.bit_count(x.bitwiseXOR(y)).cast("int")), F.lit(0), lambda s, x: s + x)
-    return 1 + BITS / (4.0 * len(_A)) * F.log(F.greatest(1 - 2 * differ / BITS, F.lit(1e-9)))
+def alike(u: Column, v: Column, percent: int) -> Column:
+    """Whether the odd sketches of two classes (structs n, level, sketch, halved) allow the threshold."""
+    level = F.greatest(u["level"], v["level"])
+    at = lambda x: F.when(x["level"] == level, x["sketch"]).otherwise(x["halved"])
+    differ = F.aggregate(F.zip_with(at(u), at(v), lambda a, b: F.bit_count(a.bitwiseXOR(b)).cast("int")), F.lit(0), lambda s, x: s + x)
+    seen = -BITS / 2 * F.log(F.greatest(1 - 2 * differ / BITS, F.lit(1e-9)))
+    allowed = (100 - percent) / (100 + percent) * (u["n"] + v["n"]) / F.pow(F.lit(2.0), level)
+    most = allowed + SIGMAS * (0.5 + (2 / BITS) ** 0.5 * allowed + F.when(level > 0, F.sqrt(allowed)).otherwise(0.0))
+    return (100 * F.least(u["n"], v["n"]) >= percent * F.greatest(u["n"], v["n"])) & (seen <= most)
+
+
+def sketches(classes: DataFrame, name: str) -> DataFrame:
+    return classes.select(F.col("id").alias(name), F.struct("n", "level", "sketch", "halved").alias(f"s{name}"))
 
 
 def confirmed(pairs: DataFrame, classes: DataFrame, docs: DataFrame, words: int, percent: int) -> DataFrame:
     """Pairs (u, v) of class ids whose full sets reach the threshold."""
-    side = lambda x: classes.select(F.col("id").alias(x), F.col("n").alias(f"n{x}"), F.col("sketch").alias(f"s{x}"))
-    near = pairs.join(side("u"), "u").join(side("v"), "v")
-    near = near.where((100 * F.least("nu", "nv") >= percent * F.greatest("nu", "nv")) & (likeness(F.col("su"), F.col("sv")) >= SIFT + percent / 100 - 0.8))
+    near = pairs.join(sketches(classes, "u"), "u").join(sketches(classes, "v"), "v").where(alike(F.col("su"), F.col("sv"), percent))
     near = materialise(near.select("u", "v"), "near")
     ids = near.select(F.explode(F.array("u", "v")).alias("doc_id")).distinct()
     texts = need(docs, "doc_id", "text").withColumn("doc_id", F.col("doc_id").cast("long")).join(ids, "doc_id", "left_semi")
@@ -129,46 +149,61 @@ def confirmed(pairs: DataFrame, classes: DataFrame, docs: DataFrame, words: int,
     return both.where(100 * F.col("x") >= percent * (F.col("na") + F.col("nb") - F.col("x"))).select("u", "v")
 
 
-def block_pairs(pdf: pd.DataFrame) -> pd.DataFrame:
-    """Pairs of one block whose components differ and whose sketches are alike enough."""
-    a, b = pdf[pdf.side == 0], pdf[pdf.side == 1]
-    out_u, out_v = [], []
-    if len(a) and len(b):
-        sa, sb = np.stack(a.sketch.to_numpy()).view(np.uint64), np.stack(b.sketch.to_numpy()).view(np.uint64)
-        ia, ib, ca, cb = a.id.to_numpy(), b.id.to_numpy(), a.component.to_numpy(), b.component.to_numpy()
-        most = int((1 - np.exp((SIFT - 1) * 4 * len(_A) / BITS)) * BITS / 2)
-        for i in range(0, len(a), 32):
-            off = np.zeros((len(sa[i : i + 32]), len(sb)), np.int32)
-            for w in range(sa.shape[1]):
-                off += np.bitwise_count(sa[i : i + 32, None, w] ^ sb[None, :, w])
-            x, y = np.nonzero((off <= most) & (ca[i : i + 32, None] != cb[None, :]))
-            out_u.append(ia[i + x])
-            out_v.append(ib[y])
-    u, v = (np.concatenate(o) if o else np.zeros(0, np.int64) for o in (out_u, out_v))
-    return pd.DataFrame({"u": np.minimum(u, v), "v": np.maximum(u, v)}).drop_duplicates()
-
-
-def left_over(members: DataFrame, comps: DataFrame, classes: DataFrame) -> DataFrame:
+def block_pairs(percent: int):
+    """Pairs of one block whose components differ and whose sketches allow the threshold."""
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        sides = []
+        for k in (0, 1):
+            x = pdf[pdf.side == k]
+            sides.append((x.id.to_numpy(), x.component.to_numpy(), x.n.to_numpy(np.float64), x.level.to_numpy(), x.sketch.to_numpy(), x.halved.to_numpy()))
+        out_u, out_v = [], []
+        for level in sorted(set(sides[0][3]) | set(sides[1][3])):
+            a, b = ([c[(s[3] == level) | ((s[3] == level - 1) & np.array([h is not None for h in s[5]], bool))] for c in s] for s in sides)
+            if not len(a[0]) or not len(b[0]):
+                continue
+            sa, sb = (np.stack([x if of == level else y for of, x, y in zip(s[3], s[4], s[5], strict=True)]).view(np.uint64) for s in (a, b))
+            for i in range(0, len(a[0]), 16):
+                own = slice(i, i + 16)
+                differ = np.zeros((len(sa[own]), len(sb)), np.int32)
+                for w in range(sa.shape[1]):
+                    differ += np.bitwise_count(sa[own, None, w] ^ sb[None, :, w])
+                seen = -BITS / 2 * np.log(np.maximum(1 - 2 * differ / BITS, 1e-9))
+                na, nb = a[2][own, None], b[2][None, :]
+                allowed = (100 - percent) / (100 + percent) * (na + nb) * 0.5**level
+                most = allowed + SIGMAS * (0.5 + (2 / BITS) ** 0.5 * allowed + (np.sqrt(allowed) if level else 0))
+                fit = (seen <= most) & (100 * np.minimum(na, nb) >= percent * np.maximum(na, nb)) & (np.maximum(a[3][own, None], b[3][None, :]) == level)
+                x, y = np.nonzero(fit & (a[1][own, None] != b[1][None, :]))
+                out_u.append(a[0][i + x])
+                out_v.append(b[0][y])
+        u, v = (np.concatenate([*o, np.zeros(0, np.int64)]) for o in (out_u, out_v))
+        return pd.DataFrame({"u": np.minimum(u, v), "v": np.maximum(u, v)}).drop_duplicates()
+
+    return run
+
+
+def left_over(members: DataFrame, comps: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
     """Candidate pairs across components within buckets of three or more."""
     m = members.where("size > 2").join(comps, "id", "left").select("bucket", "id", F.coalesce("component", "id").alias("component"))
     by = m.groupBy("bucket", "component").agg(F.count("*").alias("c"))
     main = by.groupBy("bucket").agg(F.max(F.struct("c", "component")).alias("top"), F.sum("c").alias("all")).where(F.col("top.c") < F.col("all"))
     m = m.join(main.select("bucket", F.col("top.component").alias("main"), (F.col("all") - F.col("top.c")).alias("rest"), "all"), "bucket")
-    m = m.join(classes.select("id", "sketch"), "id")
+    m = m.join(classes.select("id", "n", "level", "sketch", "halved"), "id")
     n_a, n_b = F.ceil(F.col("rest") / BLOCK).cast("int"), F.ceil(F.col("all") / BLOCK).cast("int")
     spread = lambda n: F.explode(F.sequence(F.lit(0), n - 1))
     own = lambda n: F.pmod(F.xxhash64("id"), n).cast("int")
-    a = m.where("component <> main").select("bucket", "id", "component", "sketch", own(n_a).alias("ba"), spread(n_b).alias("bb"), F.lit(0).alias("side"))
-    b = m.select("bucket", "id", "component", "sketch", spread(n_a).alias("ba"), own(n_b).alias("bb"), F.lit(1).alias("side"))
-    return a.unionByName(b).groupBy("bucket", "ba", "bb").applyInPandas(block_pairs, "u long, v long").distinct()
+    own_columns = ["bucket", "id", "component", "n", "level", "sketch", "halved"]
+    a = m.where("component <> main").select(*own_columns, own(n_a).alias("ba"), spread(n_b).alias("bb"), F.lit(0).alias("side"))
+    b = m.select(*own_columns, spread(n_a).alias("ba"), own(n_b).alias("bb"), F.lit(1).alias("side"))
+    return a.unionByName(b).groupBy("bucket", "ba", "bb").applyInPandas(block_pairs(percent), "u long, v long").distinct()
 
 
 def groups(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
     """doc_id, n_shingles, component_id, kept: one row for each row of ``docs``."""
     pair = need(docs, "doc_id", "text")
-    marks = materialise(pair.mapInArrow(signed(words), "doc_id long, n long, k1 long, k2 long, bands array<bigint>, sketch array<bigint>"), "marks")
+    marks = materialise(pair.mapInArrow(signed(words, percent), MARKS_DDL), "marks")
     filled = marks.where("n > 0 AND doc_id IS NOT NULL")
-    classes = materialise(filled.groupBy("n", "k1", "k2").agg(F.min("doc_id").alias("id"), F.min("bands").alias("bands"), F.min("sketch").alias("sketch")), "classes")
+    classes = materialise(filled.groupBy("n", "k1", "k2").agg(F.min("doc_id").alias("id"), *[F.min(c).alias(c) for c in ("bands", "level", "sketch", "halved")]), "classes")
     banded = classes.select("id", F.explode("bands").alias("bucket"))
     shared = banded.groupBy("bucket").agg(F.count("*").alias("size")).where("size > 1")
     members = materialise(banded.join(shared, "bucket"), "members")
@@ -178,7 +213,7 @@ def groups(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
     pairs = materialise(pairs, "pairs")
     links = confirmed(pairs, classes, docs, words, percent)
     comps = materialise(components(links), "components")
-    rest = materialise(left_over(members, comps, classes).join(pairs, ["u", "v"], "left_anti"), "rest")
+    rest = materialise(left_over(members, comps, classes, percent).join(pairs, ["u", "v"], "left_anti"), "rest")
     more = confirmed(rest, classes, docs, words, percent)
     across = more.join(comps.select(F.col("id").alias("u"), F.col("component").alias("cu")), "u", "left").join(comps.select(F.col("id").alias("v"), F.col("component").alias("cv")), "v", "left")
     across = across.select(F.coalesce("cu", "u").alias("u"), F.coalesce("cv", "v").alias("v"))
