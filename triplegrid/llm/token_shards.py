@@ -14,6 +14,7 @@ import json
 import re
 import struct
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -29,7 +30,7 @@ from .wavelet import WaveletMatrix
 TOKENIZER = "byte_bpe_50k.json"
 END = 0
 SHARD = 2_000_000
-CACHE = 400_000
+CACHE = 800_000
 _WHITE = r"\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
 #: Where a text may be cut without changing its ids: the tokenizer's own pattern never joins what stands on both sides.
 _CUT = re.compile(
@@ -53,8 +54,9 @@ class Encoder:
         self.old: dict[str, bytes] = {}
 
     def learn(self, missing: list[str]) -> None:
+        code = "H" if self.kind is np.uint16 else "I"
         for piece, found in zip(missing, self.tokenizer.encode_batch_fast(missing, add_special_tokens=False), strict=True):
-            self.new[piece] = np.array(found.ids, self.kind).tobytes()
+            self.new[piece] = array(code, found.ids).tobytes()
 
     def encode(self, text: str) -> bytes:
         pieces = _CUT.findall(text) if self.cuts else [text]
