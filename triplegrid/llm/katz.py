@@ -34,8 +34,8 @@ from .common import crc_of_id, documents, fresh_path, materialise, n_partitions
 from .squeeze import squeeze, unsqueeze
 from .words import mix, words_of
 
-BATCH = 3_000_000
-PARTITION = 5_000_000
+BATCH = 1_500_000
+PARTITION = 4_000_000
 K = 5
 END, START = np.uint64(0x5851F42D4C957F2D), np.uint64(0x14057B7EF767814F)
 SHORT = np.uint64(16)  # within a partition 48 bits tell contexts, and within a context words, apart
@@ -49,6 +49,7 @@ def tokenised(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     def flush() -> pa.RecordBatch:
         size, flags = np.concatenate(sizes), np.concatenate(held)
         uniq, inverse, count = np.unique(np.concatenate(hashes), return_inverse=True, return_counts=True)
+        hashes.clear()
         order = np.argsort(-count, kind="stable")
         place = np.empty(len(order), np.uint32)
         place[order] = np.arange(len(order), dtype=np.uint32)
@@ -166,18 +167,21 @@ def dealt(model: Model, parts: int, hot_from: int):
             count[order[at[a["p"]] : at[a["p"] + 1]]] = unsqueeze(a["body"])[0]
         sizes, held = np.array(sizes, np.int64), np.array(held, bool)
         begin = np.cumsum(sizes) - sizes
-        doc = np.repeat(np.arange(len(sizes)), sizes)
-        base = np.add.reduceat(np.log10(count[stream] + 0.1) - floor, begin)
-        known = np.add.reduceat((count[stream] > 0).astype(np.int64), begin)
+        doc = np.repeat(np.arange(len(sizes), dtype=np.uint32), sizes)
+        base = np.add.reduceat((np.log10(count + 0.1) - floor)[stream], begin)
+        known = np.add.reduceat((count > 0)[stream].astype(np.int32), begin).astype(np.int64)
         null = np.array([i is None for i in ids], bool)
         yield -1 - batch % parts, squeeze(np.array([i or 0 for i in ids], np.int64), null, held, sizes, known, base)
         start = len(words)
         count[start] = count[np.flatnonzero(words == END)[0]]
-        context = np.concatenate([[start], stream[:-1]]).astype(np.int64)
-        context[begin] = start
-        key = context * (start + 1) + stream
+        key = np.concatenate([[start], stream[:-1]]).astype(np.int64)
+        key[begin] = start
+        key *= start + 1
+        key += stream
+        del stream
         order = np.argsort(key, kind="stable")
-        key, doc, train = key[order], doc[order].astype(np.uint32), ~held[doc[order]]
+        key, doc = key[order], doc[order]
+        train = ~held[doc]
         new = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
         times = np.diff(np.append(new, len(key)))
         trained = np.add.reduceat(train.astype(np.int64), new)
@@ -203,8 +207,10 @@ def dealt(model: Model, parts: int, hot_from: int):
     def run(batches):
         np.seterr(over="ignore")
         for table in batches:
-            for r in table.to_pylist():
-                rows = [(p, r["batch"], body) for p, body in one(**{"ids" if k == "doc_ids" else k: v for k, v in r.items()})]
+            for k in range(len(table)):
+                r = table.slice(k, 1).to_pylist()[0]
+                r["ids"] = r.pop("doc_ids")
+                rows = [(p, r["batch"], body) for p, body in one(**r)]
                 for i in range(0, len(rows), 64):
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows[i : i + 64], strict=True), CELL.types, strict=True)], schema=CELL)
 
