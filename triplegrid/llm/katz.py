@@ -9,7 +9,8 @@ probabilities after each context sum to exactly one; an unseen word falls back t
 2. ``unigrams``: dictionaries meet by word; each batch gets the corpus counts of its words back.
 3. ``cells``: each batch deals its distinct bigrams, with the documents they occur in, to partitions by context.  A context with more
    than a quarter of a partition's share of tokens is dealt by context and word, so no key fills a task.
-4. ``tables``: each partition merges its cells into one table row: counts, and where in which batch each bigram occurs.  Counts of counts,
+4. ``tables``: each partition merges its cells into one table row: counts, and where in which batch each bigram occurs (names are dropped
+   there: the row's order stands for them).  Counts of counts,
    and for split contexts the sums that normalise them, are the only figures that reach the driver (a few numbers, and at most
    four contexts a partition).
 5. ``scored``: each table row evaluates its bigrams and sends sums per document back; batches add them up.
@@ -35,10 +36,10 @@ from .squeeze import squeeze, unsqueeze
 from .words import mix, words_of
 
 BATCH = 1_500_000
-PARTITION = 4_000_000
+PARTITION = 3_000_000
 K = 5
 END, START = np.uint64(0x5851F42D4C957F2D), np.uint64(0x14057B7EF767814F)
-SHORT = np.uint64(16)  # within a partition 48 bits tell contexts, and within a context words, apart
+SHORT = np.uint64(24)  # 40 bits of the hash and 24 of the count tell contexts in a partition, and words in a context, apart
 
 
 def tokenised(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -225,6 +226,10 @@ _TABLE = pa.schema([
 ])
 
 
+def named(short: np.ndarray, count: np.ndarray) -> np.ndarray:
+    return (short << SHORT) | (count.astype(np.uint64) & np.uint64(0xFFFFFF))
+
+
 def merged(model: Model, hot_from: int):
     def run(table: pa.Table) -> pa.Table:
         p, numbers, bodies = table.column("p")[0].as_py(), table.column("batch").to_pylist(), table.column("body")
@@ -232,8 +237,8 @@ def merged(model: Model, hot_from: int):
             cells = [{"batch": n, "body": b.as_py()} for n, b in zip(numbers, bodies, strict=True)]
             return pa.table([pa.array([v], t) for v, t in zip((p, None, None, None, cells), _TABLE.types, strict=True)], schema=_TABLE)
         parts = [unsqueeze(b.as_buffer()) for b in bodies]
-        contexts, hi = np.unique(np.concatenate([c[0] for c in parts]), return_inverse=True)
-        words, wi = np.unique(np.concatenate([c[3] for c in parts]), return_inverse=True)
+        contexts, hi = np.unique(np.concatenate([named(c[0], c[1]) for c in parts]), return_inverse=True)
+        words, wi = np.unique(np.concatenate([named(c[3], c[4]) for c in parts]), return_inverse=True)
         of_context, of_word = np.zeros(len(contexts), np.int64), np.zeros(len(words), np.int64)
         of_context[hi], of_word[wi] = np.concatenate([c[1] for c in parts]), np.concatenate([c[4] for c in parts])
         keys, ha, wa = [], 0, 0
@@ -243,34 +248,39 @@ def merged(model: Model, hot_from: int):
             ha, wa = ha + len(c[0]), wa + len(c[3])
         uniq, inverse = np.unique(np.concatenate(keys), return_inverse=True)
         count = np.bincount(inverse, weights=np.concatenate([c[6] for c in parts])).astype(np.int64)
-        h, w = np.divmod(uniq, len(words))
+        h, word = uniq // len(words), of_word[uniq % len(words)]
         low = np.bincount(count[count <= K + 1], minlength=K + 2)[1:]
-        hot = []
-        for k in np.flatnonzero(of_context >= hot_from):
+        hot, hot_at = [], np.flatnonzero(of_context >= hot_from)
+        for k in hot_at:
             a, b = np.searchsorted(h, [k, k + 1])
             c = count[a:b]
-            hot.append({"h": int(contexts[k]), "total": int(of_context[k]), "low": np.bincount(c[c <= K], minlength=K + 1)[1:].tolist(), "seen": float(model.unigram(of_word[w[a:b]][c > 0]).sum())})
+            hot.append({"h": int(contexts[k : k + 1].view(np.int64)[0]), "total": int(of_context[k]), "low": np.bincount(c[c <= K], minlength=K + 1)[1:].tolist(), "seen": float(model.unigram(word[a:b][c > 0]).sum())})
         cells, at = [], 0
         for n, c in zip(numbers, parts, strict=True):
-            cells.append({"batch": n, "body": squeeze(inverse[at : at + len(c[5])].astype(np.uint32), c[7], c[8])})
-            at += len(c[5])
-        body = squeeze(contexts, of_context, words, of_word, h.astype(np.uint32), w.astype(np.uint32), count)
+            which = inverse[at : at + len(c[5])]
+            at += len(which)
+            order = np.argsort(which)  # ascending numbers are small steps
+            times, ends = c[7][order].astype(np.int64), np.cumsum(c[7].astype(np.int64))
+            first = (ends - c[7])[order]
+            doc = c[8][np.repeat(first - (np.cumsum(times) - times), times) + np.arange(len(c[8]))]
+            cells.append({"batch": n, "body": squeeze(np.diff(which[order], prepend=0).astype(np.uint32), times.astype(np.uint32), doc)})
+        body = squeeze(of_context, np.bincount(h, minlength=len(contexts)).astype(np.uint32), count, word, hot_at, contexts[hot_at])
         return pa.table([pa.array([v], t) for v, t in zip((p, body, low.tolist(), hot, cells), _TABLE.types, strict=True)], schema=_TABLE)
 
     return run
 
 
-def log_probabilities(model: Model, contexts, of_context, words, of_word, h, w, count) -> np.ndarray:
-    """log10 P(word | context) of each bigram of one table row."""
-    total, p1 = of_context[h].astype(np.float64), model.unigram(of_word)[w]
+def log_probabilities(model: Model, of_context, width, count, of_word, hot_at, hot_name) -> np.ndarray:
+    """log10 P(word | context) of each bigram of one table row: counts of contexts, bigrams a context, counts of bigrams and of their words."""
+    h = np.repeat(np.arange(len(width)), width)
+    total, p1 = of_context[h].astype(np.float64), model.unigram(of_word)
     factor = np.array([*model.second, 1.0])[np.minimum(count, K + 1)]
     seen = count > 0
     # what the discounts of a context leave, and what the unigrams give to its seen words
-    left = np.bincount(h[seen], weights=((1 - factor) * count)[seen], minlength=len(contexts)) / np.maximum(of_context, 1)
-    given = np.bincount(h[seen], weights=p1[seen], minlength=len(contexts))
-    if model.hot:
-        for k in np.flatnonzero(np.isin(contexts, np.array(list(model.hot), np.uint64))):
-            left[k], given[k] = model.hot[int(contexts[k])]
+    left = np.bincount(h[seen], weights=((1 - factor) * count)[seen], minlength=len(width)) / np.maximum(of_context, 1)
+    given = np.bincount(h[seen], weights=p1[seen], minlength=len(width))
+    for k, name in zip(hot_at, hot_name.view(np.int64), strict=True):
+        left[k], given[k] = model.hot[int(name)]
     none = left < 1e-12  # nothing was discounted: keep one count back
     left = np.where(none, 1 / (of_context + 1), left)
     scale = np.where(none, of_context / (of_context + 1), 1.0)
@@ -291,8 +301,8 @@ def evaluated(model: Model):
                     if logs is None:
                         rows.append((-1, n, blob.to_pybytes()))
                         continue
-                    which, times, doc = unsqueeze(blob)
-                    total = np.bincount(doc, weights=np.repeat(logs[which], times))
+                    step, times, doc = unsqueeze(blob)
+                    total = np.bincount(doc, weights=np.repeat(logs[np.cumsum(step, dtype=np.int64)], times))
                     present = np.unique(doc)
                     rows.append((0, n, squeeze(present, total[present])))
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), CELL.types, strict=True)], schema=CELL)
