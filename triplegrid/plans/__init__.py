@@ -1,6 +1,6 @@
 """Plans built from operators: rules, queries over patterns, workloads."""
 
-from . import retrieval
+from . import reasoning, retrieval
 from .registry import ORACLES, QUERIES
 
-__all__ = ["ORACLES", "QUERIES", "retrieval"]
+__all__ = ["ORACLES", "QUERIES", "reasoning", "retrieval"]
