@@ -42,7 +42,8 @@ def subscriptions(spark: SparkSession, requests: list[tuple[int, str, object]])
     rows = []
     for group, subscriber, expr in requests:
         for b in compile_request(expr):
-            ends = [x for d in DIMENSIONS for x in ((r := b.ranges.get(d, Range())).lo, r.hi)]
+            sides = [b.ranges.get(d, Range()) for d in DIMENSIONS]
+            ends = [x for r in sides for x in (r.lo, r.hi)]
             rows.append((len(rows), group, subscriber, *ends))
     return spark.createDataFrame(rows, SUBS)
 

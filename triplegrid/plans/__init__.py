@@ -1,6 +1,6 @@
 """Plans built from operators: rules, queries over patterns, workloads."""
 
-from . import reasoning, retrieval
+from . import reasoning, retrieval, services
 from .registry import ORACLES, QUERIES
 
-__all__ = ["ORACLES", "QUERIES", "reasoning", "retrieval"]
+__all__ = ["ORACLES", "QUERIES", "reasoning", "retrieval", "services"]
