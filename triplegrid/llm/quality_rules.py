@@ -40,11 +40,11 @@ class Rule:
 
 
 RULES = (
-    Rule("word_length", "word_chars / n_words", 1.5, 20.0),
-    Rule("symbols", "n_symbols / n_words", None, 0.5),
-    Rule("stop_words", "n_stop_words / n_words", 0.002, None),
-    Rule("upper_case", "n_upper / word_chars", None, 0.5),
-    Rule("duplicate_lines", "n_dup_lines / n_lines", None, 0.7),
+    Rule("word_length", "word_chars / nullif(n_words, 0)", 1.5, 20.0),
+    Rule("symbols", "n_symbols / nullif(n_words, 0)", None, 0.5),
+    Rule("stop_words", "n_stop_words / nullif(n_words, 0)", 0.002, None),
+    Rule("upper_case", "n_upper / nullif(word_chars, 0)", None, 0.5),
+    Rule("duplicate_lines", "n_dup_lines / nullif(n_lines, 0)", None, 0.7),
 )
 
 
