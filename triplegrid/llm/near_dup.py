@@ -33,6 +33,7 @@ BANDS, ROWS = 40, 5
 BITS, SAMPLES = 2048, 1024
 BLOCK = 1024
 SIGMAS = 6.0
+FILTER = 1 << 26
 _random = np.random.Generator(np.random.PCG64(20))
 _A = _random.integers(0, 2**63, BANDS * ROWS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 _B = _random.integers(0, 2**63, BANDS * ROWS, dtype=np.uint64)
@@ -137,12 +138,23 @@ def sketches(classes: DataFrame, name: str) -> DataFrame:
     return classes.select(F.col("id").alias(name), F.struct("n", "level", "sketch", "halved").alias(f"s{name}"))
 
 
+def maybe_in(texts: DataFrame, ids: DataFrame) -> DataFrame:
+    """Texts whose id is in ``ids``, and perhaps a few more: a bitmap of ``FILTER`` hash values, 8 MB at most whatever the data, is
+    broadcast instead of shuffling the texts.  The joins that follow are exact."""
+    slot = lambda c: F.pmod(F.xxhash64(c), F.lit(FILTER)) + 1
+    bits = ids.groupBy(F.bitmap_bucket_number(slot("id")).alias("_k")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(slot("id"))).alias("_bits"))
+    at = F.bitmap_bit_position(slot("doc_id"))
+    byte = F.conv(F.hex(F.expr("substring(_bits, cast(_at div 8 + 1 AS int), 1)")), 16, 10).cast("int")
+    near = texts.withColumn("_at", at).join(F.broadcast(bits), F.bitmap_bucket_number(slot("doc_id")) == F.col("_k"))
+    return near.where(byte.bitwiseAND(F.pow(F.lit(2), F.col("_at") % 8).cast("int")) > 0).select("doc_id", "text")
+
+
 def confirmed(pairs: DataFrame, classes: DataFrame, docs: DataFrame, words: int, percent: int) -> DataFrame:
     """Pairs (u, v) of class ids whose full sets reach the threshold."""
     near = pairs.join(sketches(classes, "u"), "u").join(sketches(classes, "v"), "v").where(alike(F.col("su"), F.col("sv"), percent))
     near = materialise(near.select("u", "v"), "near")
-    ids = near.select(F.explode(F.array("u", "v")).alias("doc_id")).distinct()
-    texts = need(docs, "doc_id", "text").withColumn("doc_id", F.col("doc_id").cast("long")).join(ids, "doc_id", "left_semi")
+    ids = near.select(F.col("u").alias("id")).unionByName(near.select(F.col("v").alias("id")))
+    texts = maybe_in(need(docs, "doc_id", "text").withColumn("doc_id", F.col("doc_id").cast("long")), ids)
     sets = materialise(texts.mapInArrow(set_arrays(words), "id long, set array<bigint>"), "sets").dropDuplicates(["id"])
     both = near.join(sets.select(F.col("id").alias("u"), F.col("set").alias("a")), "u").join(sets.select(F.col("id").alias("v"), F.col("set").alias("b")), "v")
     both = both.select("u", "v", F.size("a").alias("na"), F.size("b").alias("nb"), F.size(F.array_intersect("a", "b")).alias("x"))
@@ -156,8 +168,9 @@ def block_pairs(percent: int):
         sides = []
         for k in (0, 1):
             x = pdf[pdf.side == k]
-            sides.append((x.id.to_numpy(), x.component.to_numpy(), x.n.to_numpy(np.float64), x.level.to_numpy(), x.sketch.to_numpy(), x.halved.to_numpy()))
-        out_u, out_v = [], []
+            bands = np.stack(x.bands.to_numpy()) if len(x) else np.zeros((0, BANDS), np.int64)
+            sides.append((x.id.to_numpy(), x.component.to_numpy(), x.n.to_numpy(np.float64), x.level.to_numpy(), x.sketch.to_numpy(), x.halved.to_numpy(), bands))
+        out_u, out_v, bucket = [], [], pdf.bucket.iloc[0]
         for level in sorted(set(sides[0][3]) | set(sides[1][3])):
             a, b = ([c[(s[3] == level) | ((s[3] == level - 1) & np.array([h is not None for h in s[5]], bool))] for c in s] for s in sides)
             if not len(a[0]) or not len(b[0]):
@@ -174,8 +187,11 @@ def block_pairs(percent: int):
                 most = allowed + SIGMAS * (0.5 + (2 / BITS) ** 0.5 * allowed + (np.sqrt(allowed) if level else 0))
                 fit = (seen <= most) & (100 * np.minimum(na, nb) >= percent * np.maximum(na, nb)) & (np.maximum(a[3][own, None], b[3][None, :]) == level)
                 x, y = np.nonzero(fit & (a[1][own, None] != b[1][None, :]))
-                out_u.append(a[0][i + x])
-                out_v.append(b[0][y])
+                x = x + i
+                common = a[6][x] == b[6][y]
+                first = a[6][x, common.argmax(1)] == bucket if len(x) else np.zeros(0, bool)  # a pair is told by the first bucket it shares
+                out_u.append(a[0][x[first]])
+                out_v.append(b[0][y[first]])
         u, v = (np.concatenate([*o, np.zeros(0, np.int64)]) for o in (out_u, out_v))
         return pd.DataFrame({"u": np.minimum(u, v), "v": np.maximum(u, v)}).drop_duplicates()
 
@@ -188,11 +204,11 @@ def left_over(members: DataFrame, comps: DataFrame, classes: DataFrame, percent:
     by = m.groupBy("bucket", "component").agg(F.count("*").alias("c"))
     main = by.groupBy("bucket").agg(F.max(F.struct("c", "component")).alias("top"), F.sum("c").alias("all")).where(F.col("top.c") < F.col("all"))
     m = m.join(main.select("bucket", F.col("top.component").alias("main"), (F.col("all") - F.col("top.c")).alias("rest"), "all"), "bucket")
-    m = m.join(classes.select("id", "n", "level", "sketch", "halved"), "id")
+    m = m.join(classes.select("id", "n", "level", "sketch", "halved", "bands"), "id")
     n_a, n_b = F.ceil(F.col("rest") / BLOCK).cast("int"), F.ceil(F.col("all") / BLOCK).cast("int")
     spread = lambda n: F.explode(F.sequence(F.lit(0), n - 1))
     own = lambda n: F.pmod(F.xxhash64("id"), n).cast("int")
-    own_columns = ["bucket", "id", "component", "n", "level", "sketch", "halved"]
+    own_columns = ["bucket", "id", "component", "n", "level", "sketch", "halved", "bands"]
     a = m.where("component <> main").select(*own_columns, own(n_a).alias("ba"), spread(n_b).alias("bb"), F.lit(0).alias("side"))
     b = m.select(*own_columns, spread(n_a).alias("ba"), own(n_b).alias("bb"), F.lit(1).alias("side"))
     return a.unionByName(b).groupBy("bucket", "ba", "bb").applyInPandas(block_pairs(percent), "u long, v long").distinct()
