@@ -32,11 +32,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import crc_of_id, documents, fresh_path, materialise, n_partitions
-from .squeeze import squeeze, unsqueeze
+from .squeeze import release, squeeze, unsqueeze
 from .words import mix, words_of
 
-BATCH = 1_500_000
-PARTITION = 3_000_000
+BATCH = 1_000_000
+PARTITION = 2_200_000
 K = 5
 END, START = np.uint64(0x5851F42D4C957F2D), np.uint64(0x14057B7EF767814F)
 SHORT = np.uint64(24)  # 40 bits of the hash and 24 of the count tell contexts in a partition, and words in a context, apart
@@ -73,8 +73,10 @@ def tokenised(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             if total >= BATCH:
                 yield flush()
                 hashes, sizes, ids, held, total, number = [], [], [], [], 0, number + 1
+                release()
     if total:
         yield flush()
+        release()
 
 
 _BATCH = pa.schema([("batch", pa.int64()), ("doc_ids", pa.list_(pa.int64())), ("held", pa.list_(pa.bool_())), ("sizes", pa.list_(pa.int64())), ("words", pa.binary()), ("train", pa.binary()), ("stream", pa.binary())])
@@ -209,6 +211,7 @@ def dealt(model: Model, parts: int, hot_from: int):
         np.seterr(over="ignore")
         for table in batches:
             for k in range(len(table)):
+                release()
                 r = table.slice(k, 1).to_pylist()[0]
                 r["ids"] = r.pop("doc_ids")
                 rows = [(p, r["batch"], body) for p, body in one(**r)]
@@ -232,6 +235,7 @@ def named(short: np.ndarray, count: np.ndarray) -> np.ndarray:
 
 def merged(model: Model, hot_from: int):
     def run(table: pa.Table) -> pa.Table:
+        release()
         p, numbers, bodies = table.column("p")[0].as_py(), table.column("batch").to_pylist(), table.column("body")
         if p < 0:
             cells = [{"batch": n, "body": b.as_py()} for n, b in zip(numbers, bodies, strict=True)]
@@ -246,7 +250,9 @@ def merged(model: Model, hot_from: int):
             h = np.repeat(hi[ha : ha + len(c[0])], c[2])
             keys.append(h * len(words) + wi[wa : wa + len(c[3])][c[5]])
             ha, wa = ha + len(c[0]), wa + len(c[3])
+        del wi
         uniq, inverse = np.unique(np.concatenate(keys), return_inverse=True)
+        keys.clear()
         count = np.bincount(inverse, weights=np.concatenate([c[6] for c in parts])).astype(np.int64)
         h, word = uniq // len(words), of_word[uniq % len(words)]
         low = np.bincount(count[count <= K + 1], minlength=K + 2)[1:]

@@ -2,12 +2,22 @@
 
 from __future__ import annotations
 
+import ctypes
 import struct
 
 import numpy as np
+import pyarrow as pa
 import zstandard
 
 
+def release() -> None:
+    """Give freed memory back to the system: a worker that idles or changes stage keeps none of the last batch's arrays."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
 def squeeze(*arrays: np.ndarray) -> bytes:
     out, pack = [struct.pack("<I", len(arrays))], zstandard.ZstdCompressor(level=1)
     for a in arrays:
