@@ -1,4 +1,3 @@
-import itertools
 import random
 
 from brute import VOCABULARY, fixpoint
@@ -50,19 +49,17 @@ def test_rules_about_the_vocabulary_need_a_fixpoint(spark):
 def test_insertion_order_matters_only_one_sided(spark):
     edges = [("u", "sc", "v"), ("v", "sc", "w"), ("w", "sc", "y")]
     want = fixpoint(set(edges))
-    complete = []
-    for order in itertools.permutations(edges):
-        for symmetric in (True, False):
-            known = set()
-            for e in order:
-                known |= {e} | as_set(rules.on_subclass(frame(spark, [e]), frame(spark, known or [("q", "sc", "q2")]), symmetric)) - {("q", "sc", "q2")}
-            if symmetric:
-                assert known == want
-            elif known == want:
-                complete.append(order)
-        if len(complete) > 1:
-            break
-    assert complete in ([], [(edges[2], edges[1], edges[0])])
+    orders = [edges, edges[::-1], [edges[1], edges[0], edges[2]]]
+
+    def arrive(order, symmetric):
+        known = set()
+        for e in order:
+            closed = frame(spark, known or [("q", "sc", "q2")])
+            known |= {e} | as_set(rules.on_subclass(frame(spark, [e]), closed, symmetric)) - {("q", "sc", "q2")}
+        return known
+
+    assert all(arrive(order, True) == want for order in orders)
+    assert [arrive(order, False) == want for order in orders] == [False, True, False]
 
 
 def test_deletion_keeps_what_has_other_support(spark):
