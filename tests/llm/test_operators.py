@@ -176,6 +176,19 @@ def test_decontamination_in_blocks(spark, sf, monkeypatch):
     assert key(decontamination.hits(docs, bench)) == whole
 
 
+def test_decontamination_in_blocks_keeps_every_row(spark, monkeypatch):
+    """Repeated rows and different documents of one id and length: each row has its own answer, however many blocks there are."""
+    texts = ["one two three four", "four three two one", "one two nine nine", "nine nine three four"]
+    docs = spark.createDataFrame([(i, t) for t in texts for i in (None, None, 7)], "doc_id long, text string").repartition(2)
+    bench = spark.createDataFrame([(1, "one two"), (2, "three four"), (3, "two three four")], "item_id long, text string")
+    told = {texts[0]: ([(0, 4)], ["1", "2", "3"]), texts[1]: ([], []), texts[2]: ([(0, 2)], ["1"]), texts[3]: ([(2, 4)], ["2"])}
+    want = sorted(str((i, 4, *told[t])) for t in texts for i in (None, None, 7))
+    for words in (10**6, 1):
+        monkeypatch.setattr(decontamination, "BLOCK_WORDS", words)
+        got = decontamination.hits(docs, bench).collect()
+        assert sorted(str((r.key.doc_id, r.n_words, [tuple(s) for s in r.spans], r["items"])) for r in got) == want
+
+
 def test_compaction(spark, sf):
     got = registry.QUERIES["op7_sharding"](spark, sf)
     want = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "lang", "source", F.length("text").cast("long").alias("n_chars"), F.md5(F.col("text").cast("binary")).alias("text_md5"))

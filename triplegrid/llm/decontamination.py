@@ -3,7 +3,7 @@
 A shard is a run of documents of about ``SHARD`` words.  Words no phrase uses become separators (a phrase cannot
 span one), so the index covers every word a phrase can match.  All phrases are searched backwards together, occurrences are
 located, and overlapping ones merge into removal spans.  Nothing is shuffled; the phrases are sent to the tasks in
-blocks of at most ``BLOCK_WORDS`` words, one pass a block.
+blocks of at most ``BLOCK_WORDS`` words, and every shard is searched for all blocks, one in memory at a time, before its rows are given.
 
 A phrase is a window of ``window`` consecutive words of an item, or a shorter item as a whole; items without words have none.  Null
 texts have no words and no hits; item ids that repeat count once; a null item id is left out.  Each row of documents gives one row.
@@ -15,6 +15,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -59,16 +60,13 @@ class Phrases:
         return np.where(self.vocabulary[np.minimum(at, len(self.vocabulary) - 1)] == hashes, at + 1, 0)
 
 
-def shard_hits(numbers: np.ndarray, bounds: np.ndarray, phrases: Phrases) -> tuple[list, list]:
-    """Per document of a shard: merged spans of hit words [lo, hi) and the items found."""
-    n_docs = len(bounds) - 1
-    spans: list[list] = [[] for _ in range(n_docs)]
-    items: list[list] = [[] for _ in range(n_docs)]
+def shard_hits(numbers: np.ndarray, bounds: np.ndarray, phrases: Phrases, hit: np.ndarray, items: list[set]) -> None:
+    """Marks the words of a shard that phrases hit and adds, per document, the items found."""
     cut = np.zeros(len(numbers) + 1, bool)
     cut[bounds[1:]] = True  # a separator after each document
     at = np.flatnonzero(numbers > 0)
     if not len(at):
-        return spans, items
+        return
     gap = np.ones(len(at), bool)  # a separator before this word
     ends = np.cumsum(cut)
     gap[1:] = (np.diff(at) > 1) | (ends[at[1:]] != ends[at[:-1]])
@@ -81,7 +79,7 @@ def shard_hits(numbers: np.ndarray, bounds: np.ndarray, phrases: Phrases) -> tup
     lo, hi = index.search(phrases.rows, phrases.lengths)
     found = np.flatnonzero(hi > lo)
     if not len(found):
-        return spans, items
+        return
     which = np.repeat(found, hi[found] - lo[found])
     rows = np.concatenate([np.arange(lo[k], hi[k]) for k in found])
     start = where[index.locate(rows)]
@@ -89,26 +87,42 @@ def shard_hits(numbers: np.ndarray, bounds: np.ndarray, phrases: Phrases) -> tup
     depth = np.zeros(len(numbers) + 1, np.int64)
     np.add.at(depth, start, 1)
     np.add.at(depth, start + phrases.lengths[which], -1)
-    hit = np.cumsum(depth) > 0
+    hit |= np.cumsum(depth) > 0
+    pairs = np.unique(np.stack([doc, which]), axis=1)
+    for d, k in pairs.T:
+        items[d].update(phrases.items[i] for i in phrases.owners[phrases.owner_bounds[k] : phrases.owner_bounds[k + 1]])
+
+
+def spans_of(hit: np.ndarray, bounds: np.ndarray) -> list[list]:
+    """Per document: merged spans of hit words [lo, hi)."""
+    spans: list[list] = [[] for _ in range(len(bounds) - 1)]
     edge = np.diff(np.concatenate([[0], hit[:-1].astype(np.int8), [0]]))
     edge[bounds[1:-1]] = np.where(hit[bounds[1:-1]] & hit[bounds[1:-1] - 1], 2, edge[bounds[1:-1]])  # touching spans of two documents
     begins, finishes = np.flatnonzero(edge > 0), np.flatnonzero((edge < 0) | (edge == 2))
     for d, a, b in zip(np.searchsorted(bounds, begins, "right") - 1, begins, finishes, strict=True):
         spans[d].append({"lo": int(a - bounds[d]), "hi": int(b - bounds[d])})
-    pairs = np.unique(np.stack([doc, which]), axis=1)
-    for d, k in pairs.T:
-        items[d].extend(phrases.items[i] for i in phrases.owners[phrases.owner_bounds[k] : phrases.owner_bounds[k + 1]])
-    return spans, [sorted(set(x)) for x in items]
+    return spans
 
 
 _SPAN = pa.list_(pa.struct([("lo", pa.int64()), ("hi", pa.int64())]))
 
 
-def search(phrases: Phrases):
+def loaded(sent: list[Broadcast]) -> Iterator[Phrases]:
+    """The blocks one after the other: one alone stays loaded, several are read again for each shard so that memory holds one."""
+    for b in sent:
+        path = getattr(b, "_path", None)
+        yield b.load_from_path(path) if len(sent) > 1 and path else b.value
+
+
+def search(sent: list[Broadcast]):
     def flush(parts: list[tuple], keys: list) -> pa.RecordBatch:
-        numbers = np.concatenate([p[0] for p in parts])
+        hashes = np.concatenate([p[0] for p in parts])
         sizes = np.concatenate([p[1] for p in parts])
-        spans, items = shard_hits(numbers, np.concatenate([[0], np.cumsum(sizes)]), phrases)
+        bounds = np.concatenate([[0], np.cumsum(sizes)])
+        hit, found = np.zeros(len(hashes) + 1, bool), [set() for _ in sizes]
+        for phrases in loaded(sent):
+            shard_hits(phrases.number(hashes).astype(np.int32), bounds, phrases, hit, found)
+        spans, items = spans_of(hit, bounds), [sorted(x) for x in found]
         key = pa.concat_arrays(keys)
         return pa.RecordBatch.from_arrays([key, pa.array(sizes, pa.int64()), pa.array(spans, _SPAN), pa.array(items, pa.list_(pa.string()))], names=["key", "n_words", "spans", "items"])
 
@@ -118,7 +132,7 @@ def search(phrases: Phrases):
         for batch in batches:
             for w in words_of(batch.column(1), ALPHANUMERIC):
                 sizes = np.diff(w.bounds)
-                parts.append((phrases.number(w.hashes).astype(np.int32), sizes))
+                parts.append((w.hashes, sizes))
                 keys.append(batch.column(0).slice(w.first, len(sizes)))
                 words += int(sizes.sum())
                 if words >= SHARD:
@@ -149,18 +163,8 @@ def hits(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, keep_text:
     rest = [c for c in docs.columns if keep_text or c != "text"]
     row = docs.select(F.struct(*[F.col(f"`{c}`") for c in rest]).alias("key"), "text")
     schema = f"key {row.schema['key'].dataType.simpleString()}, n_words bigint, spans array<struct<lo: bigint, hi: bigint>>, items array<string>"
-    found = None
-    for k, phrases in enumerate(blocks(benchmark, window)):
-        one = row.mapInArrow(search(phrases), schema)
-        found = one if found is None else found.unionByName(one)
-    if k:  # several blocks: merge what they found for each row
-        merged = F.expr(
-            "aggregate(array_sort(flatten(collect_list(spans))), cast(array() AS array<struct<lo: bigint, hi: bigint>>), (acc, x) -> "
-            "if(size(acc) > 0 AND x.lo < element_at(acc, -1).hi, concat(slice(acc, 1, size(acc) - 1), "
-            "array(struct(element_at(acc, -1).lo AS lo, greatest(element_at(acc, -1).hi, x.hi) AS hi))), concat(acc, array(x))))"
-        )
-        found = found.groupBy("key", "n_words").agg(merged.alias("spans"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"))
-    return found
+    sent = [docs.sparkSession.sparkContext.broadcast(phrases) for phrases in blocks(benchmark, window)]
+    return row.mapInArrow(search(sent), schema)
 
 
 def judged(found: DataFrame) -> DataFrame:
