@@ -73,3 +73,22 @@ def test_level_wise_plan_equals_in_task_plan(spark):
     for orient in ("up", "down"):
         out = label.closure_interval(label.interval(df, orient, local_max=0), orient)
         assert {(x.below, x.above) for x in out.collect()} == reach(edges)
+
+
+def test_level_wise_plan_of_a_long_cycle(spark):
+    """A cycle longer than any fixed number of rounds stays one component, with a tail in front and one behind."""
+    edges = [(f"n{k:03d}", f"n{(k + 1) % 500:03d}") for k in range(500)] + [("a", "n250"), ("n100", "z")]
+    df = spark.createDataFrame([("x", a, b) for a, b in edges], "p string, src string, dst string")
+    rows = {r.node: r for r in label.interval(df, local_max=0).collect()}
+    ring = [r for n, r in rows.items() if n not in ("a", "z")]
+    assert len(ring) == 500 and {(r.comp, r.cyclic) for r in ring} == {("n000", True)} and len({r.post for r in ring}) == 1
+    inside = lambda a, b: any(i["lo"] <= rows[b].post <= i["hi"] for i in rows[a].ivals)
+    assert inside("a", "n007") and inside("n007", "z") and not inside("n007", "a") and not inside("z", "n007")
+
+
+def test_range_lookup_of_a_node_with_many_roots(spark):
+    edges = [e for k in range(1100) for e in ((f"a{k:04d}", f"k{k:04d}"), ("x", f"k{k:04d}"))]  # every k hangs under its a; x only refers to it
+    df = spark.createDataFrame([("p", a, b) for a, b in edges], "p string, src string, dst string")
+    labels = label.prefix(df).cache()
+    assert {r.node for r in label.reachable_by_range(labels, ["x"]).collect()} == {f"k{k:04d}" for k in range(1100)}
+    assert {r.node for r in label.reachable_by_range(labels, ["a0007"]).collect()} == {"k0007"}

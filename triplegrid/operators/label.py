@@ -19,6 +19,7 @@ from .joins import range_join
 
 LOCAL_MAX = 2_000_000
 UNFOLD_CAP = 100_000
+PUSHED = 200
 LABELS = "p string, node string, comp string, cyclic boolean, post bigint, ivals array<struct<lo: bigint, hi: bigint>>, depth int, tree_parent string"
 PLABELS = "p string, node string, comp string, cyclic boolean, label string, kind string"
 
@@ -217,8 +218,25 @@ def prefix(edges: DataFrame, orient: str = "up", mode: str = "graft", cap: int =
     return _grouped(edges, lambda e: label_prefixes(e, orient, mode, cap), PLABELS)
 
 
-def components(edges: DataFrame, rounds: int = 200) -> DataFrame:
-    """(node, comp) of the strongly connected components of (src, dst): trim, colour forwards by the smallest id, walk back."""
+def first_above(edges: DataFrame) -> DataFrame:
+    """(node, c): the first node, in order of hashes, that reaches it, itself included; rounds go on until nothing changes.
+
+    Besides its edges a node follows its present answer to that one's answer, so a long path takes about the logarithm of its length, not one round a hop.
+    """
+    nodes = edges.select(F.explode(F.array("src", "dst")).alias("node")).distinct()
+    now = materialise(nodes.select("node", F.struct(F.xxhash64("node").alias("h"), F.col("node").alias("n")).alias("c")))
+    while True:
+        pushed = edges.join(now, edges.src == now.node).groupBy("dst").agg(F.min("c").alias("m"))
+        jump = now.select(F.col("node").alias("via"), F.col("c").alias("j"))
+        new = now.join(pushed, now.node == pushed.dst, "left").join(jump, F.col("c.n") == F.col("via"))
+        new = materialise(new.select("node", F.least("c", "j", F.coalesce("m", "c")).alias("c"), F.col("c").alias("old")))
+        now = new.select("node", "c")
+        if new.where("c <> old").isEmpty():
+            return now
+
+
+def components(edges: DataFrame) -> DataFrame:
+    """(node, comp) of the strongly connected components of (src, dst): trim, colour forwards, then backwards within a colour."""
     left = materialise(edges.where("src <> dst").distinct())
     nodes = materialise(edges.select(F.explode(F.array("src", "dst")).alias("node")).distinct())
     done = None
@@ -231,24 +249,11 @@ def components(edges: DataFrame, rounds: int = 200) -> DataFrame:
                 break
         if left.isEmpty():
             break
-        colour = materialise(left.select(F.explode(F.array("src", "dst")).alias("node")).distinct().select("node", F.col("node").alias("c")))
-        for _ in range(rounds):
-            pushed = left.join(colour, left.src == colour.node).groupBy("dst").agg(F.min("c").alias("m"))
-            new = materialise(colour.join(pushed, colour.node == pushed.dst, "left").select("node", F.least("c", F.coalesce("m", "c")).alias("c")))
-            same = new.join(colour.withColumnRenamed("c", "old"), "node").where("c <> old").isEmpty()
-            colour = new
-            if same:
-                break
+        colour = first_above(left)
         own = left.join(colour.select(F.col("node").alias("src"), F.col("c").alias("cs")), "src").join(colour.select(F.col("node").alias("dst"), F.col("c").alias("cd")), "dst").where("cs = cd")
-        own = materialise(own.select("src", "dst", F.col("cs").alias("c")))
-        found = materialise(colour.where("node = c"))
-        for _ in range(rounds):
-            more = own.join(found, (own.dst == found.node) & (own.c == found.c)).select(own.src.alias("node"), own.c).distinct().join(found, ["node", "c"], "left_anti")
-            more = materialise(more)
-            if more.isEmpty():
-                break
-            found = materialise(found.unionByName(more))
-        found = found.select("node", F.col("c").alias("comp"))
+        back = first_above(materialise(own.select(F.col("dst").alias("src"), F.col("src").alias("dst"))))  # the first of a colour is the one it is named by
+        found = materialise(colour.where("node = c.n").unionByName(back.join(colour, ["node", "c"], "left_semi").select("node", "c")).distinct())
+        found = materialise(found.join(found.groupBy("c").agg(F.min("node").alias("comp")), "c").select("node", "comp"))
         done = found if done is None else done.unionByName(found)
         gone = found.select("node")
         left = materialise(left.join(gone.withColumnRenamed("node", "src"), "src", "left_anti").join(gone.withColumnRenamed("node", "dst"), "dst", "left_anti").select("src", "dst"))
@@ -257,7 +262,7 @@ def components(edges: DataFrame, rounds: int = 200) -> DataFrame:
     return alone if done is None else done.unionByName(alone)
 
 
-def interval_distributed(edges: DataFrame, p: str, orient: str = "up", rounds: int = 10_000) -> DataFrame:
+def interval_distributed(edges: DataFrame, p: str, orient: str = "up") -> DataFrame:
     """The interval labels of one predicate by DataFrame rounds: as many as the graph is deep, each with one or two shuffles."""
     e = edges if orient == "up" else edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"))
     comp = materialise(components(e))
@@ -266,7 +271,7 @@ def interval_distributed(edges: DataFrame, p: str, orient: str = "up", rounds: i
     dag = e.join(comp.select(F.col("node").alias("src"), F.col("comp").alias("a")), "src").join(comp.select(F.col("node").alias("dst"), F.col("comp").alias("b")), "dst")
     dag = materialise(dag.where("a <> b").select("a", "b").distinct())
     depth = materialise(comp.select("comp").distinct().withColumn("depth", F.lit(0)))
-    for _ in range(rounds):  # the longest path from a source
+    while True:  # the longest path from a source
         pushed = dag.join(depth, dag.a == depth.comp).groupBy("b").agg((F.max("depth") + 1).alias("d"))
         new = materialise(depth.join(pushed, depth.comp == pushed.b, "left").select("comp", F.greatest("depth", F.coalesce("d", "depth")).alias("depth")))
         same = new.agg(F.sum("depth")).first()[0] == depth.agg(F.sum("depth")).first()[0]
@@ -333,12 +338,20 @@ def _directed(pairs: DataFrame, orient: str, include_self: bool) -> DataFrame:
 
 
 def reachable_by_range(plabels: DataFrame, nodes: list[str], include_self: bool = False) -> DataFrame:
-    """Nodes whose own label lies in a label range of one of the given nodes: the range is pushed to the scan as comparisons."""
-    looked_up = plabels.where((F.col("kind") == "root") & F.col("node").isin(nodes)).select("label").distinct().limit(1000).collect()
-    test = F.lit(False)
-    for (x,) in looked_up:
-        test = test | ((F.col("label") >= x) & (F.col("label") < x + "~"))
-    out = plabels.where((F.col("kind") == "own") & test)
+    """Nodes whose own label lies in a label range of one of the given nodes.
+
+    Up to ``PUSHED`` ranges go to the scan as comparisons; more are joined with the prefixes of the labels.
+    """
+    roots = plabels.where((F.col("kind") == "root") & F.col("node").isin(nodes)).select(F.col("label").alias("x")).distinct()
+    looked_up = roots.limit(PUSHED + 1).collect()
+    own = plabels.where("kind = 'own'")
+    if len(looked_up) > PUSHED:
+        out = own.select("node", F.explode(prefixes(F.col("label"))).alias("x")).join(roots, "x", "left_semi")
+    else:
+        test = F.lit(False)
+        for (x,) in looked_up:
+            test = test | ((F.col("label") >= x) & (F.col("label") < x + "~"))
+        out = own.where(test)
     return (out if include_self else out.where(~F.col("node").isin(nodes))).select("node").distinct()
 
 
