@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -13,6 +14,8 @@ def shared_path(spark: SparkSession, name: str) -> str:
     if not folder:
         java = spark.sparkContext._jsc.sc()
         if not java.getCheckpointDir().isDefined():
+            if not re.match(r"local(\[|$)", spark.sparkContext.master):
+                raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
             spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="triplegrid-"))
         folder = java.getCheckpointDir().get()
     return f"{folder.rstrip('/')}/{name}-{uuid.uuid4().hex}"

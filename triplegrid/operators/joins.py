@@ -11,14 +11,20 @@ from ..functions.labels import dyadic_blocks
 def range_join(points: DataFrame, ranges: DataFrame, at: str, lo: str, hi: str) -> DataFrame:
     """Pairs with lo <= at <= hi as one equi-join: ranges are cut into aligned blocks, points name theirs at each level in use.
 
-    No pair is tested in vain and none is found twice.  The levels in use are those of the largest range: log2 of its width.
+    No pair is tested in vain and none is found twice.  The levels in use are those that blocks of these ranges have: log2 of the widest at most,
+    and a point that lies in no block of a level is dropped before the join.
     """
     width = ranges.agg(F.max(F.col(hi) - F.col(lo))).first()[0]
     if width is None:
         return points.crossJoin(ranges.limit(0))
     top = max(1, int(width) + 1).bit_length()
     cut = ranges.where(F.col(lo) <= F.col(hi)).withColumn("_b", F.explode(dyadic_blocks(F.col(lo), F.col(hi), top)))
-    named = points.withColumn("_l", F.explode(F.sequence(F.lit(0), F.lit(top)))).withColumn("_k", F.expr(f"shiftright({at}, _l)"))
+    levels = sorted(r[0] for r in cut.select("_b.level").distinct().collect())  # log2 of the widest range at most
+    if not levels:
+        return points.crossJoin(ranges.limit(0))
+    named = points.withColumn("_l", F.explode(F.array(*[F.lit(x) for x in levels]))).withColumn("_k", F.expr(f"shiftright({at}, _l)"))
+    blocks = cut.select(F.col("_b.level").alias("_l"), F.col("_b.block").alias("_k")).distinct()
+    named = named.join(blocks, ["_l", "_k"], "left_semi")
     return named.join(cut, (F.col("_l") == F.col("_b.level")) & (F.col("_k") == F.col("_b.block"))).drop("_l", "_k", "_b")
 
 

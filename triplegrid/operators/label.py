@@ -337,6 +337,60 @@ def _directed(pairs: DataFrame, orient: str, include_self: bool) -> DataFrame:
     return pairs.select("p", F.col(below).alias("below"), F.col(above).alias("above")).distinct()
 
 
+def lookup(labels: DataFrame, nodes: DataFrame) -> DataFrame:
+    """``nodes`` (p, node) with their labels; a node without one is left out.  The smaller side is sent to the other by the planner's own rule."""
+    return nodes.join(labels, ["p", "node"])
+
+
+def is_above(labels: DataFrame, pairs: DataFrame, orient: str = "up") -> DataFrame:
+    """``pairs`` (p, a, b) with ``yes``: whether b is above a, by one containment test of interval labels; a node is above itself on a cycle only."""
+    spans = labels.select("p", F.col("node").alias("a" if orient == "up" else "b"), "ivals", "cyclic")
+    points = labels.select("p", F.col("node").alias("b" if orient == "up" else "a"), "post")
+    both = pairs.join(spans, ["p", spans.columns[1]], "left").join(points, ["p", points.columns[1]], "left")
+    inside = F.exists("ivals", lambda i: (F.col("post") >= i["lo"]) & (F.col("post") <= i["hi"]))
+    return both.select("p", "a", "b", F.coalesce(inside & ((F.col("a") != F.col("b")) | F.col("cyclic")), F.lit(False)).alias("yes"))
+
+
+def upper_bounds(plabels: DataFrame) -> DataFrame:
+    """(p, label, upper): the label at which a subtree's range ends: the next sibling's, else the parent's next sibling's, and so on; null is open.
+
+    Every label looks up the next sibling of each of its prefixes; the longest prefix that has one decides.
+    """
+    own = plabels.where("kind = 'own'").select("p", "label").distinct().withColumn("up", prefixes(F.col("label")))
+    by = Window.partitionBy("p", "parent").orderBy("label")
+    sibling = own.withColumn("parent", F.when(F.size("up") > 1, F.get("up", F.size("up") - 2)).otherwise("")).withColumn("next", F.lead("label").over(by)).where("next IS NOT NULL")
+    steps = own.select("p", "label", F.explode("up").alias("x")).join(sibling.select("p", F.col("label").alias("x"), "next"), ["p", "x"])
+    found = steps.groupBy("p", "label").agg(F.max(F.struct(F.length("x").alias("n"), "next")).alias("m"))
+    return own.select("p", "label").join(found, ["p", "label"], "left").select("p", "label", F.col("m.next").alias("upper"))
+
+
+def refresh(edges: DataFrame, labels: DataFrame, added: DataFrame | None = None, removed: DataFrame | None = None, orient: str = "up", tree: str = "first") -> tuple[DataFrame, DataFrame]:
+    """Edges and interval labels after a change (p, src, dst): only the weakly connected parts that it touches are labelled again.
+
+    A part that is labelled again gets numbers above all others of its predicate, so labels of untouched parts stay as they are.
+    """
+    empty = edges.limit(0)
+    added, removed = (x if x is not None else empty for x in (added, removed))
+    after = materialise(edges.join(removed, ["p", "src", "dst"], "left_anti").unionByName(added).distinct())
+    touched = added.unionByName(removed).select("p", F.explode(F.array("src", "dst")).alias("node")).distinct()
+    touched = materialise(touched)
+    both = materialise(edges.unionByName(added).select("p", F.col("src").alias("a"), F.col("dst").alias("b")).unionByName(edges.unionByName(added).select("p", F.col("dst").alias("a"), F.col("src").alias("b"))).distinct())
+    reached = front = touched
+    while True:  # spreads from the change alone, never over parts that it does not touch
+        step = both.join(front.select("p", F.col("node").alias("a")), ["p", "a"]).select("p", F.col("b").alias("node")).distinct()
+        front = materialise(step.join(reached, ["p", "node"], "left_anti"))
+        if front.isEmpty():
+            break
+        reached = materialise(reached.unionByName(front))
+    part = after.join(reached.withColumnRenamed("node", "src"), ["p", "src"], "left_semi")
+    kept = labels.join(reached, ["p", "node"], "left_anti")
+    top = kept.groupBy("p").agg(F.max("post").alias("top"))
+    new = interval(part, orient, tree).join(top, "p", "left").withColumn("by", F.coalesce("top", F.lit(0)))
+    moved = F.transform("ivals", lambda i: F.struct((i["lo"] + F.col("by")).alias("lo"), (i["hi"] + F.col("by")).alias("hi")))
+    new = new.withColumn("post", F.col("post") + F.col("by")).withColumn("ivals", moved).select(labels.columns)
+    return after, materialise(kept.unionByName(new))
+
+
 def reachable_by_range(plabels: DataFrame, nodes: list[str], include_self: bool = False) -> DataFrame:
     """Nodes whose own label lies in a label range of one of the given nodes.
 

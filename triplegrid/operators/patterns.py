@@ -144,12 +144,31 @@ def sketch_statistics(kb: DataFrame) -> DataFrame:
     return kb.groupBy("p").agg(F.count("*").alias("n"), F.approx_count_distinct("s").alias("n_s"), F.approx_count_distinct("o").alias("n_o"))
 
 
-def estimate(stats: dict[str, tuple[int, int, int]], pat: Pattern) -> float:
-    """Rows a pattern is expected to match."""
+def frequent_objects(kb: DataFrame, k: int = 20) -> DataFrame:
+    """The ``k`` objects of each predicate that occur most (ties by name), with their counts: (p, o, n, rank)."""
+    from pyspark.sql import Window
+
+    by = kb.groupBy("p", "o").agg(F.count("*").alias("n"))
+    rank = F.row_number().over(Window.partitionBy("p").orderBy(F.col("n").desc(), "o"))
+    return by.withColumn("rank", rank.cast("bigint")).where(F.col("rank") <= k)
+
+
+def post_histogram(kb: DataFrame, parts: int = 16) -> DataFrame:
+    """Quantiles of the object numbers of each predicate that has any: (p, bounds), equally deep but for ties."""
+    shares = [i / parts for i in range(parts + 1)]
+    return kb.where("o_post >= 0").groupBy("p").agg(F.percentile_approx("o_post", shares, 10_000).alias("bounds"))
+
+
+def estimate(stats: dict[str, tuple], pat: Pattern) -> float:
+    """Rows a pattern is expected to match.  ``stats``: rows, distinct subjects, distinct objects and, if known, counts of frequent objects."""
     rows = list(stats.values()) if isinstance(pat.p, Var) else [stats.get(pat.p, (0, 1, 1))]
     total = 0.0
-    for n, n_s, n_o in rows:
-        total += n / (1 if isinstance(pat.s, Var) else max(1, n_s)) / (1 if isinstance(pat.o, Var) else max(1, n_o))
+    for n, n_s, n_o, *more in rows:
+        frequent = more[0] if more else {}
+        left = n / max(1, n_o)
+        if frequent and not isinstance(pat.o, Var):  # a frequent object has its own count, others share what is left
+            left = frequent.get(pat.o, (n - sum(frequent.values())) / max(1, n_o - len(frequent)))
+        total += (n if isinstance(pat.o, Var) else left) / (1 if isinstance(pat.s, Var) else max(1, n_s))
     return total
 
 

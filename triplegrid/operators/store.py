@@ -1,21 +1,27 @@
 """The store: triples clustered by their four-dimensional key into zones, with a catalogue that prunes files.
 
-A zone is a range in each dimension, made by splitting the fullest zone at the median of its next dimension, on a bounded sample; so
-popular terms get as many zones as they need and every zone holds about the same number of triples.  Each zone is one Parquet
-folder; a box reads the folders whose bounds it overlaps, and Parquet statistics prune within them.
+The key is predicate, subject, object and ``o_post``, the number of the object in the subgraph of the predicate (-1 if it has none); ``o_label`` is
+its prefix label.  So a transitive query is a range of the last dimension, pushed to the scan like any other.  A zone is a range in each dimension,
+made by splitting the fullest zone at the median of its next dimension, on a bounded sample; so popular terms get as many zones as they
+need and every zone holds about the same number of triples.  Each zone is one folder of one or more Parquet files; a box reads the
+folders whose bounds it overlaps, and Parquet statistics prune within them.
 """
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+import json
+from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .patterns import Box
+from .patterns import Box, Range
 
-DIMENSIONS = ("p", "s", "o")
+DIMENSIONS = ("p", "s", "o", "o_post")
+KINDS = {"p": "string", "s": "string", "o": "string", "o_post": "bigint"}
+SCHEMA = "s string, p string, o string, o_kind string, o_post bigint, o_label string"
 SAMPLE = 100_000
+FILE_ROWS = 4_000_000
 
 
 @dataclass(frozen=True)
@@ -33,79 +39,115 @@ class Zone:
         return True
 
 
-def keyed(triples: DataFrame, labels: DataFrame | None = None) -> DataFrame:
-    """The stored tuple: each triple with the identifier of its object in the subgraph of its predicate."""
-    if labels is None:
-        return triples.withColumn("o_post", F.lit(None).cast("bigint"))
-    ids = labels.select("p", F.col("node").alias("o"), F.col("post").alias("o_post"))
-    return triples.join(ids, ["p", "o"], "left")
+@dataclass
+class Splits:
+    """The binary tree of splits: (dimension, cut, low child, high child) or the number of a zone."""
+
+    root: object = 0
+    zones: list[Zone] = field(default_factory=lambda: [Zone((None,) * 4, (None,) * 4)])
+
+    def zone_of(self, at=None) -> Column:
+        """The zone of a triple: one comparison a level of the tree."""
+        at = self.root if at is None else at
+        if isinstance(at, int):
+            return F.lit(at)
+        d, cut, low, high = at
+        return F.when(F.col(DIMENSIONS[d]) < cut, self.zone_of(low)).otherwise(self.zone_of(high))
+
+    def zones_of_box(self, at=None) -> Column:
+        """The zones that a row's box overlaps (columns ``{d}_lo`` and ``{d}_hi``, both inclusive, null for open), as an array."""
+        at = self.root if at is None else at
+        if isinstance(at, int):
+            return F.array(F.lit(at))
+        d, cut, low, high = at
+        name, none = DIMENSIONS[d], F.expr("cast(array() AS array<int>)")
+        below = F.col(f"{name}_lo").isNull() | (F.col(f"{name}_lo") < cut)
+        above = F.col(f"{name}_hi").isNull() | (F.col(f"{name}_hi") >= cut)
+        return F.concat(F.when(below, self.zones_of_box(low)).otherwise(none), F.when(above, self.zones_of_box(high)).otherwise(none))
+
+
+def keyed(triples: DataFrame, labels: DataFrame | None = None, plabels: DataFrame | None = None) -> DataFrame:
+    """The stored tuple: each triple with the number and the prefix label of its object in the subgraph of its predicate."""
+    out = triples
+    for frame, column, name in ((labels, "post", "o_post"), (plabels, "label", "o_label")):
+        if frame is not None:
+            one = frame if "kind" not in frame.columns else frame.where("kind = 'own'")
+            out = out.join(one.groupBy("p", F.col("node").alias("o")).agg(F.min(column).alias(name)), ["p", "o"], "left")
+        else:
+            out = out.withColumn(name, F.lit(None))
+    return out.select("s", "p", "o", "o_kind", F.coalesce(F.col("o_post").cast("bigint"), F.lit(-1)).alias("o_post"), F.col("o_label").cast("string").alias("o_label"))
 
 
-def split_zones(triples: DataFrame, n: int, sample: int = SAMPLE) -> list[Zone]:
+def split_zones(triples: DataFrame, n: int, total: int, sample: int = SAMPLE) -> Splits:
     """``n`` zones at most.  The sample is the triples of smallest md5, so reruns agree."""
-    total = triples.count()
     share = min(1.0, sample / max(1, total))
     drawn = triples.where(F.conv(F.substring(F.md5(F.concat_ws("|", "s", "p", "o")), 1, 8), 16, 10).cast("bigint") < int(share * 2**32))
     points = [tuple(r) for r in drawn.select(*DIMENSIONS).limit(2 * sample).collect()]
     open_ = (None,) * len(DIMENSIONS)
-    heap = [(points, open_, open_, 0)]
-    done = []
+    tree: dict[int, tuple] = {}
+    heap, done, fresh = [(points, open_, open_, 0, 0)], [], 1
     while heap and len(heap) + len(done) < n:
         k = max(range(len(heap)), key=lambda i: len(heap[i][0]))
-        inside, lo, hi, turn = heap.pop(k)
+        inside, lo, hi, turn, name = heap.pop(k)
         for step in range(len(DIMENSIONS)):
             d = (turn + step) % len(DIMENSIONS)
             ranked = sorted(x[d] for x in inside)
             cut = ranked[len(ranked) // 2] if ranked else None
             if cut is not None and cut != ranked[0]:
                 low, high = [x for x in inside if x[d] < cut], [x for x in inside if x[d] >= cut]
-                heap.append((low, lo, hi[:d] + (cut,) + hi[d + 1 :], d + 1))
-                heap.append((high, lo[:d] + (cut,) + lo[d + 1 :], hi, d + 1))
+                tree[name] = (d, cut, fresh, fresh + 1)
+                heap.append((low, lo, hi[:d] + (cut,) + hi[d + 1 :], d + 1, fresh))
+                heap.append((high, lo[:d] + (cut,) + lo[d + 1 :], hi, d + 1, fresh + 1))
+                fresh += 2
                 break
         else:
-            done.append((inside, lo, hi, turn))
-    return [Zone(lo, hi) for _, lo, hi, _ in [*done, *heap]]
+            done.append((inside, lo, hi, turn, name))
+    leaves = [*done, *heap]
+    number = {x[4]: k for k, x in enumerate(leaves)}
 
+    def at(name):
+        if name in number:
+            return number[name]
+        d, cut, low, high = tree[name]
+        return (d, cut, at(low), at(high))
 
-def zone_of(zones: list[Zone]) -> Column:
-    """The number of the zone of a triple, as one expression over the bounds."""
-    out = F.lit(None).cast("int")
-    for k, z in enumerate(zones):
-        test = F.lit(True)
-        for d, lo, hi in zip(DIMENSIONS, z.lo, z.hi, strict=True):
-            test = test & (F.col(d) >= lo if lo is not None else F.lit(True)) & (F.col(d) < hi if hi is not None else F.lit(True))
-        out = F.when(test, k).otherwise(out)
-    return out
+    return Splits(at(0), [Zone(lo, hi) for _, lo, hi, _, _ in leaves])
 
 
 class Store:
     """Layouts: ``zone`` (this module), ``predicate`` (a folder a predicate), ``three_sort`` (three copies, each sorted its own way), ``none``."""
 
-    def __init__(self, spark: SparkSession, root: str, layout: str, zones: list[Zone] | None = None):
-        self.spark, self.root, self.layout, self.zones = spark, root, layout, zones or []
+    def __init__(self, spark: SparkSession, root: str, layout: str, splits: Splits | None = None):
+        self.spark, self.root, self.layout, self.splits = spark, root, layout, splits or Splits()
 
     @classmethod
-    def build(cls, triples: DataFrame, root: str, layout: str = "zone", n_zones: int = 16) -> Store:
-        spark = triples.sparkSession
+    def build(cls, triples: DataFrame, root: str, layout: str = "zone", n_zones: int = 16, labels: DataFrame | None = None, plabels: DataFrame | None = None) -> Store:
+        """Writes the keyed triples.  A folder that holds many rows is written by several tasks, dealt by a hash of the subject."""
+        spark, rows = triples.sparkSession, keyed(triples, labels, plabels)
+        total = rows.count()
         if layout == "zone":
-            zones = split_zones(triples, n_zones)
-            rows = triples.withColumn("zone", zone_of(zones))
-            rows.repartition(len(zones), "zone").sortWithinPartitions("zone", "p", "s", "o").write.partitionBy("zone").parquet(root)
-            return cls(spark, root, layout, zones)
+            splits = split_zones(rows, n_zones, total)
+            salt = F.pmod(F.xxhash64("s"), F.lit(max(1, -(-total // max(1, len(splits.zones)) // FILE_ROWS))))
+            dealt = rows.withColumn("zone", splits.zone_of()).repartition(max(1, min(len(splits.zones) * 4, 10_000)), "zone", salt)
+            dealt.sortWithinPartitions("zone", *DIMENSIONS).write.partitionBy("zone").parquet(root)
+            return cls(spark, root, layout, splits)
+        salt = F.pmod(F.xxhash64("s"), F.lit(max(1, -(-total // FILE_ROWS))))
         if layout == "predicate":
-            triples.repartition("p").sortWithinPartitions("p", "s", "o").withColumn("pp", F.col("p")).write.partitionBy("pp").parquet(root)
+            rows.withColumn("pp", F.col("p")).repartition("pp", salt).sortWithinPartitions("pp", "s", "o").write.partitionBy("pp").parquet(root)
         elif layout == "three_sort":
             for order in ("spo", "pos", "osp"):
-                triples.repartitionByRange(*order).sortWithinPartitions(*order).write.parquet(f"{root}/{order}")
+                rows.repartitionByRange(*order).sortWithinPartitions(*order).write.parquet(f"{root}/{order}")
         else:
-            triples.write.parquet(root)
+            rows.write.parquet(root)
         return cls(spark, root, layout)
 
     def folders(self, box: Box) -> list[str]:
         """The folders a box has to read."""
         if self.layout == "zone":
-            there = {k for k, z in enumerate(self.zones) if z.overlaps(box)}
-            return [f"{self.root}/zone={k}" for k in sorted(there) if self._exists(f"{self.root}/zone={k}")]
+            there = [k for k, z in enumerate(self.splits.zones) if z.overlaps(box)]
+            return [f"{self.root}/zone={k}" for k in there if self._exists(f"{self.root}/zone={k}")]
+        if self.layout == "predicate" and "p" in box.ranges and box.ranges["p"].lo is not None and box.ranges["p"].lo == box.ranges["p"].hi:
+            return [f for f in [f"{self.root}/pp={box.ranges['p'].lo}"] if self._exists(f)]
         if self.layout == "three_sort":
             return [f"{self.root}/{'spo' if 's' in box.ranges else 'osp' if 'o' in box.ranges and 'p' not in box.ranges else 'pos'}"]
         return [self.root]
@@ -117,20 +159,52 @@ class Store:
     def read(self, box: Box | None = None) -> DataFrame:
         box = box or Box()
         folders = self.folders(box)
-        schema = "s string, p string, o string, o_kind string"
         if not folders:
-            return self.spark.createDataFrame([], schema)
-        return self.spark.read.schema(schema).parquet(*folders).where(box.test())
+            return self.spark.createDataFrame([], SCHEMA)
+        return self.spark.read.schema(SCHEMA).parquet(*folders).where(box.test())
+
+    def catalogue(self) -> DataFrame:
+        """One row a zone: its bounds as text, and how many triples it holds."""
+        bounds = [(k, json.dumps(z.lo), json.dumps(z.hi)) for k, z in enumerate(self.splits.zones)]
+        held = self.spark.read.parquet(self.root).groupBy("zone").agg(F.count("*").alias("n"))
+        return self.spark.createDataFrame(bounds, "zone int, lo string, hi string").join(held, "zone", "left").select("zone", "lo", "hi", F.coalesce("n", F.lit(0)).alias("n"))
+
+    def lookup(self, labels: DataFrame, p: str, node: str) -> list[tuple[int, int]]:
+        """The intervals of one node of a predicate's subgraph."""
+        return [(i.lo, i.hi) for r in labels.where((F.col("p") == p) & (F.col("node") == node)).select("ivals").limit(1).collect() for i in r.ivals]
+
+    def reachable(self, labels: DataFrame, p: str, node: str, include_self: bool = False) -> DataFrame:
+        """Objects that ``node`` reaches over ``p``: one box of the key an interval, read from the zones they overlap."""
+        boxes = [Box({"p": Range(p, p), "o_post": Range(lo, hi)}) for lo, hi in self.lookup(labels, p, node)]
+        if not boxes:
+            return self.spark.createDataFrame([], "o string")
+        folders = sorted({f for b in boxes for f in self.folders(b)})
+        if not folders:
+            return self.spark.createDataFrame([], "o string")
+        ranges = self.spark.createDataFrame([(b.ranges["o_post"].lo, b.ranges["o_post"].hi) for b in boxes], "lo bigint, hi bigint")
+        rows = self.spark.read.schema(SCHEMA).parquet(*folders).where(F.col("p") == p)
+        if len(boxes) == 1:
+            rows = rows.where(boxes[0].test())
+        else:
+            from .joins import range_join
+
+            low, high = min(b.ranges["o_post"].lo for b in boxes), max(b.ranges["o_post"].hi for b in boxes)
+            rows = range_join(rows.where(F.col("o_post").between(low, high)), ranges, "o_post", "lo", "hi")
+        out = rows.select("o").distinct()
+        return out if include_self else out.where(F.col("o") != node)
 
 
-def virtual_instances(types: DataFrame, sc_labels: DataFrame, cls: str) -> DataFrame:
-    """Members of a class and of all classes below it, without stored inference: a range over the identifier of the object.
+def virtual_instances(store: Store, sc_labels: DataFrame, cls: str) -> DataFrame:
+    """Members of a class and of all classes below it, without stored inference: ranges over the stored number of the object.
 
-    ``sc_labels`` are labels of the classes from general to special, so the classes below lie in the intervals of ``cls``.
+    ``sc_labels`` are labels of the classes from general to special, under the predicate ``type``; the classes below lie in the intervals of ``cls``.
+    A class without a label is matched by its name.
     """
-    bounds = [(i.lo, i.hi) for r in sc_labels.where(F.col("node") == cls).select("ivals").collect() for i in r.ivals]
-    stored = keyed(types, sc_labels.withColumn("p", F.lit("type")))
-    test = F.col("o") == cls
-    for lo, hi in bounds:
-        test = test | F.col("o_post").between(lo, hi)
-    return stored.where(test).select("s").distinct()
+    from .joins import range_join
+
+    ranges = sc_labels.where((F.col("p") == "type") & (F.col("node") == cls)).select(F.explode("ivals").alias("i")).select("i.lo", "i.hi")
+    bounds = ranges.agg(F.min("lo"), F.max("hi")).first()
+    if bounds[0] is None:
+        return store.read(Box({"p": Range("type", "type"), "o": Range(cls, cls)})).select("s").distinct()
+    rows = store.read(Box({"p": Range("type", "type"), "o_post": Range(*bounds)}))
+    return range_join(rows, ranges, "o_post", "lo", "hi").select("s").distinct()

@@ -4,9 +4,9 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from ..model import facts_sql, ontology_sql, types_sql, union_sql
+from ..model import MAPPING, TYPES, facts_sql, ontology_sql, types_sql, union_sql
 from ..operators import metrics
-from ..operators.checkpoints import materialise
+from ..operators.checkpoints import materialise, shared_path
 from . import rules
 from .registry import query, rules_sql
 
@@ -78,7 +78,7 @@ _moves("x2_range_up", "range", True, False, "ranp")
 _moves("x3_domain_down", "domain", False, True, "domp")
 _moves("x4_range_down", "range", False, True, "ranp")
 
-ALL_FACTS, ALL_TYPES = ("placedBy", "suppliedBy", "basedIn", "inRegion", "performedBy", "replyTo", "orderedOn"), ("customer", "supplier", "orders", "part", "nation")
+ALL_FACTS, ALL_TYPES = tuple(MAPPING), tuple(TYPES)
 
 
 @query("p9_materialize", sql_of("SELECT s, p, o FROM allt", *ALL_FACTS, types=ALL_TYPES))
@@ -107,10 +107,15 @@ def p9_instances(kb):
     return rules.materialize(every, rules=("sc_chain", "types")).where("p = 'type' AND o = 'Product'").select("s")
 
 
-@query("p10_duplicates", sql_of("""SELECT (SELECT count(*) FROM inherited) + (SELECT count(*) FROM kb f JOIN domp d ON f.p = d.p) AS n_derived,
-(SELECT count(*) FROM inherited) + (SELECT count(*) FROM (SELECT DISTINCT f.s, c FROM kb f JOIN domp d ON f.p = d.p)) AS n_distinct, 0 AS n_known""", *PARTY))
+_TOLD = f"SELECT s, 'involvesParty' AS p, o, o_kind FROM ({facts_sql('placedBy')}) f WHERE o LIKE '%0'"
+
+
+@query("p10_duplicates", rules_sql(union_sql([facts_sql(*PARTY), _TOLD, ontology_sql()])) + """SELECT (SELECT count(*) FROM inherited) + (SELECT count(*) FROM kb f JOIN domp d ON f.p = d.p) AS n_derived,
+(SELECT count(*) FROM inherited) + (SELECT count(*) FROM (SELECT DISTINCT f.s, c FROM kb f JOIN domp d ON f.p = d.p)) AS n_distinct,
+(SELECT count(*) FROM inherited x WHERE EXISTS (SELECT 1 FROM kb k WHERE k.s = x.s AND k.p = x.p AND k.o = x.o)) AS n_known""")
 def p10(kb):
-    every = small_kb(kb, *PARTY)
+    """Some inherited facts were told already: those are the known ones."""
+    every = kb.sql(union_sql([facts_sql(*PARTY), _TOLD, ontology_sql()]))
     schema = rules.schema_of(every)
     facts = materialise(rules.facts_of(every).distinct())
     out = rules.inherit(facts, schema.sp).select("s", "p", "o").distinct().unionByName(rules.typed(facts, schema, ("domain",)))
@@ -198,56 +203,74 @@ def p12(kb):
     return rules.on_insert(facts_delta(kb), closed)
 
 
-_SOME = "s LIKE 'o:%' AND (s LIKE '%00')"
-SOME = f"SELECT * FROM ({facts_sql('placedBy', 'suppliedBy', 'containsPart')}) f WHERE {_SOME}"
-_LESS = f"SELECT * FROM ({union_sql([SOME, ontology_sql('fixed')])}) t WHERE NOT (s = 'suppliedBy' AND p = 'sp')"
+HELD = facts_sql("placedBy", "suppliedBy", "containsPart")
+_LESS = f"SELECT * FROM ({union_sql([HELD, ontology_sql('fixed')])}) t WHERE NOT (s = 'suppliedBy' AND p = 'sp')"
+_CLOSED: dict[tuple[str, str, str], tuple[str, str]] = {}
+
+
+def stored(kb, name, asserted):
+    """The asserted triples and their closure as tables, written once a session and directory: what deletions and updates work on."""
+    key = (kb.spark.sparkContext.applicationId, kb.sf_dir, name)
+    if key not in _CLOSED:
+        paths = shared_path(kb.spark, f"{name}-asserted"), shared_path(kb.spark, f"{name}-closed")
+        asserted().select("s", "p", "o", "o_kind").write.parquet(paths[0])
+        rules.materialize(kb.spark.read.parquet(paths[0])).write.parquet(paths[1])
+        _CLOSED[key] = paths
+    return tuple(kb.spark.read.parquet(p) for p in _CLOSED[key])
 
 
 @query("p6_delete_sp", rules_sql(_LESS) + "SELECT s, p, o FROM allt")
 def p6(kb):
     """Without (suppliedBy sp involvesParty), other support stays: by placedBy, and by what was asserted."""
-    asserted = materialise(kb.triples("placedBy", "suppliedBy", "containsPart").where(_SOME).unionByName(kb.ontology("fixed")))
-    return rules.delete_subproperty(asserted, "suppliedBy", "involvesParty", "exact", asserted)
+    asserted, closed = stored(kb, "held", lambda: kb.triples("placedBy", "suppliedBy", "containsPart").unionByName(kb.ontology("fixed")))
+    return rules.delete(asserted, one(kb, "suppliedBy", "sp", "involvesParty"), closed)
 
 
-@query("p6_delete_sp_one_sided", f"""WITH kb AS (SELECT DISTINCT s, p, o FROM ({union_sql([SOME, ontology_sql('fixed')])}) t UNION SELECT s, 'involvesParty', o FROM ({SOME}) f WHERE p IN ('placedBy', 'suppliedBy')),
-lost AS (SELECT s, o FROM ({SOME}) f WHERE p = 'suppliedBy' EXCEPT SELECT k.s, k.o FROM kb k JOIN kb g ON g.p = 'sp' AND g.o = 'involvesParty' AND g.s <> 'suppliedBy' AND g.s = k.p)
+@query("p6_delete_sp_one_sided", f"""WITH kb AS (SELECT DISTINCT s, p, o FROM ({union_sql([HELD, ontology_sql('fixed')])}) t UNION SELECT s, 'involvesParty', o FROM ({HELD}) f WHERE p IN ('placedBy', 'suppliedBy')),
+lost AS (SELECT s, o FROM ({HELD}) f WHERE p = 'suppliedBy' EXCEPT SELECT k.s, k.o FROM kb k JOIN kb g ON g.p = 'sp' AND g.o = 'involvesParty' AND g.s <> 'suppliedBy' AND g.s = k.p)
 SELECT * FROM kb WHERE NOT (p IN ('involvesParty', 'relatedTo') AND EXISTS (SELECT 1 FROM lost l WHERE l.s = kb.s AND l.o = kb.o)) AND NOT (s = 'suppliedBy' AND p = 'sp')""")
 def p6_one_sided(kb):
-    facts = kb.triples("placedBy", "suppliedBy", "containsPart").where(_SOME)
+    facts = kb.triples("placedBy", "suppliedBy", "containsPart")
     derived = facts.where("p IN ('placedBy', 'suppliedBy')").withColumn("p", F.lit("involvesParty"))
     closed = materialise(facts.unionByName(derived).unionByName(kb.ontology("fixed")).distinct())
     return rules.delete_subproperty(closed, "suppliedBy", "involvesParty", "one_sided")
 
 
-_SECOND = "SELECT s, 'deliveredBy' AS p, o, o_kind FROM ({0}) f WHERE p = 'suppliedBy' AND (o LIKE '%0' OR o LIKE '%2' OR o LIKE '%4' OR o LIKE '%6' OR o LIKE '%8')"
+_EVEN = "(o LIKE '%0' OR o LIKE '%2' OR o LIKE '%4' OR o LIKE '%6' OR o LIKE '%8')"
+_GONE = "s LIKE 'o:%00'"
+_SUP = facts_sql("suppliedBy")
+_SECOND = f"SELECT s, 'deliveredBy' AS p, o, o_kind FROM ({_SUP}) f WHERE {_EVEN}"
 _EXTRA = "SELECT 'deliveredBy' AS s, 'sp' AS p, 'involvesParty' AS o, 'iri' AS o_kind"
-_SUP = f"SELECT * FROM ({facts_sql('suppliedBy')}) f WHERE s LIKE 'o:%00'"
 
 
-@query("p6f_delete_fact", rules_sql(union_sql([_SECOND.format(_SUP), ontology_sql("fixed"), _EXTRA])) + "SELECT s, p, o FROM allt")
+def delivered(kb):
+    facts = kb.triples("suppliedBy")
+    return facts.unionByName(facts.where(_EVEN).withColumn("p", F.lit("deliveredBy"))).unionByName(kb.ontology("fixed")).unionByName(one(kb, "deliveredBy", "sp", "involvesParty"))
+
+
+@query("p6f_delete_fact", rules_sql(union_sql([f"SELECT * FROM ({_SUP}) f WHERE NOT ({_GONE})", _SECOND, ontology_sql("fixed"), _EXTRA])) + "SELECT s, p, o FROM allt")
 def p6f(kb):
     """Facts go, and what they derived goes unless another property still gives it."""
-    facts = kb.triples("suppliedBy").where("s LIKE 'o:%00'")
-    second = facts.where("o LIKE '%0' OR o LIKE '%2' OR o LIKE '%4' OR o LIKE '%6' OR o LIKE '%8'").withColumn("p", F.lit("deliveredBy"))
-    asserted = materialise(facts.unionByName(second).unionByName(kb.ontology("fixed")).unionByName(one(kb, "deliveredBy", "sp", "involvesParty")))
-    return rules.delete(asserted, facts)
+    asserted, closed = stored(kb, "delivered", lambda: delivered(kb))
+    return rules.delete(asserted, asserted.where(f"p = 'suppliedBy' AND {_GONE}"), closed)
 
 
 _MOVED = "s LIKE 'c:%' AND (s = 'c:0' OR s LIKE '%00' OR s LIKE '%50')"
 _BASED = facts_sql("basedIn")
 
 
+def based(kb):
+    return stored(kb, "based", lambda: kb.triples("basedIn").unionByName(kb.ontology("fixed")))
+
+
 @query("p6x_delete_any", rules_sql(union_sql([f"SELECT * FROM ({_BASED}) f WHERE NOT ({_MOVED})", ontology_sql("fixed")])) + "SELECT s, p, o FROM allt")
 def p6x(kb):
-    based = kb.triples("basedIn")
-    return rules.delete(materialise(based.unionByName(kb.ontology("fixed"))), based.where(_MOVED))
+    asserted, closed = based(kb)
+    return rules.delete(asserted, asserted.where(f"p = 'basedIn' AND {_MOVED}"), closed)
 
 
 @query("p8_update", rules_sql(union_sql([f"SELECT s, p, CASE WHEN {_MOVED} THEN 'n:7' ELSE o END AS o, o_kind FROM ({_BASED}) f", ontology_sql("fixed")])) + "SELECT s, p, o FROM allt")
 def p8(kb):
-    based = kb.triples("basedIn")
-    old = based.where(_MOVED)
-    return rules.update(materialise(based.unionByName(kb.ontology("fixed"))), old, old.withColumn("o", F.lit("n:7")))
-
-
+    asserted, closed = based(kb)
+    old = asserted.where(f"p = 'basedIn' AND {_MOVED}")
+    return rules.update(asserted, old, old.withColumn("o", F.lit("n:7")), closed)

@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..model import facts_sql, ontology_sql, synthetic_sql, types_sql, union_sql
+from ..model import MAPPING, facts_sql, ontology_sql, synthetic_sql, types_sql, union_sql
 from ..operators import label
 from ..operators.checkpoints import materialise, shared_path
-from ..operators.patterns import Box, Pattern, Range, Var, all_of, any_of, bindings, box, pattern, sketch_statistics, statistics
+from ..operators.joins import range_join
+from ..operators.patterns import Box, Pattern, Range, Var, all_of, any_of, bindings, frequent_objects, pattern, post_histogram, sketch_statistics, statistics
 from ..operators.store import Store, keyed, virtual_instances
 from . import parser
 from .registry import closure_cte, query
@@ -29,16 +31,90 @@ def pairs(df):
     return df.select("below", "above")
 
 
-STORED = ("placedBy", "orderedOn", "containsPart", "basedIn")
+TRANSITIVE = ("inRegion", "partOfDomain", "replyTo", "nextEvent", "sameBlock")
+ZONES = 64
+_STORES: dict[tuple[str, str], tuple[Store, str, str]] = {}
+
+
+def edges_of(df):
+    return df.select("p", F.col("s").alias("src"), F.col("o").alias("dst"))
+
+
+def kb_store(kb) -> tuple[Store, DataFrame, DataFrame]:
+    """All triples as a store under their four-dimensional key, with the labels of the transitive predicates, written once a session and directory.
+
+    Objects of ``type`` carry the number of their class from general to special, so the members of a class are one range.
+    """
+    key = (kb.spark.sparkContext.applicationId, kb.sf_dir)
+    if key not in _STORES:
+        up = edges_of(kb.triples(*TRANSITIVE).unionByName(kb.ontology().where("p IN ('sc', 'sp')")))
+        classes = label.interval(sc_edges(kb), "down").withColumn("p", F.lit("type"))
+        paths = [shared_path(kb.spark, n) for n in ("kb", "labels", "plabels")]
+        label.interval(up, "up", "deepest").unionByName(classes).write.parquet(paths[1])
+        label.prefix(up, "up").write.parquet(paths[2])
+        every = kb.triples().unionByName(kb.types()).unionByName(kb.ontology())
+        store = Store.build(every, paths[0], "zone", ZONES, kb.spark.read.parquet(paths[1]), kb.spark.read.parquet(paths[2]))
+        _STORES[key] = (store, paths[1], paths[2])
+    store, labels, plabels = _STORES[key]
+    return store, kb.spark.read.parquet(labels), kb.spark.read.parquet(plabels)
+
+
+def kb_statistics(kb) -> dict[str, tuple]:
+    """Counts and frequent objects of each predicate, for ordering members: read from the store once a session and directory."""
+    key = (kb.spark.sparkContext.applicationId, kb.sf_dir)
+    if key not in _STATISTICS:
+        rows = kb_store(kb)[0].read()
+        frequent: dict[str, dict[str, int]] = {}
+        for r in frequent_objects(rows).limit(20 * 10_000).collect():
+            frequent.setdefault(r.p, {})[r.o] = r.n
+        _STATISTICS[key] = {r.p: (r.n, r.n_s, r.n_o, frequent.get(r.p, {})) for r in sketch_statistics(rows).limit(10_000).collect()}
+    return _STATISTICS[key]
+
+
+_STATISTICS: dict[tuple[str, str], dict[str, tuple]] = {}
+
+
+def above_in_store(kb, p: str, scheme: str = "interval"):
+    """(below, above) of a transitive predicate: objects read from the store whose number or label lies in a range of a node."""
+    store, labels, plabels = kb_store(kb)
+    objects = store.read(Box({"p": Range(p, p)}))
+    if scheme == "interval":
+        ranges = labels.where(F.col("p") == p).select("node", "cyclic", F.explode("ivals").alias("i")).select("node", "cyclic", "i.lo", "i.hi")
+        found = range_join(objects.select("o", "o_post").distinct(), ranges, "o_post", "lo", "hi")
+    else:
+        roots = plabels.where((F.col("p") == p) & (F.col("kind") == "root")).select("node", "cyclic", F.col("label").alias("x"))
+        found = objects.select("o", "o_label").distinct().withColumn("x", F.explode(label.prefixes(F.col("o_label")))).join(roots, "x")
+    return found.where("node <> o OR cyclic").select(F.col("node").alias("below"), F.col("o").alias("above")).distinct()
+
+
+STORED = ("placedBy", "orderedOn", "containsPart", "basedIn", "inRegion")
 
 
 @query("m1_store_tuples", f"SELECT s, p, o, count(*) AS n FROM ({facts_sql(*STORED)}) t GROUP BY s, p, o")
 def m1(kb):
-    triples = kb.triples(*STORED)
-    store = Store.build(triples, shared_path(kb.spark, "store"), "zone", 16)
-    based = triples.where("p = 'basedIn'").select("p", F.col("s").alias("src"), F.col("o").alias("dst"))
-    labelled = keyed(store.read(), materialise(label.interval(based)))
-    return labelled.groupBy("s", "p", "o").agg(F.count("*").alias("n"))
+    store = kb_store(kb)[0]
+    return store.read().where(F.col("p").isin(*STORED)).groupBy("s", "p", "o").agg(F.count("*").alias("n"))
+
+
+@query("m1_transitive_box", f"WITH RECURSIVE {closure_cte('c', SC)} SELECT DISTINCT b AS o FROM c WHERE a = 'Supplier'")
+def m1_transitive(kb):
+    """A transitive query is a box of the key: its last dimension is the range of the node's numbers."""
+    store, labels, _ = kb_store(kb)
+    return store.reachable(labels, "sc", "Supplier")
+
+
+@query("m1_zones")
+def m1_zones(kb):
+    """The catalogue: bounds and triples of every zone."""
+    return kb_store(kb)[0].catalogue()
+
+
+@query("c12_folders")
+def c12_folders(kb):
+    """Folders that patterns and transitive boxes read, of all."""
+    store, labels, _ = kb_store(kb)
+    boxes = {n: Box.of(p) for n, (p, _) in _SIMPLE.items()} | {f"above_{c}": Box({"p": Range("sc", "sc"), "o_post": Range(*b)}) for c in ("Customer", "Supplier") for b in store.lookup(labels, "sc", c)[:1]}
+    return kb.spark.createDataFrame([(n, len(store.folders(b)), len(store.splits.zones)) for n, b in boxes.items()], "query string, folders int, zones int")
 
 
 @query("m1_layouts", f"SELECT 'box' AS q, count(*) AS n FROM ({facts_sql('orderedOn', 'placedBy')}) t WHERE p = 'orderedOn' AND o BETWEEN '1996-01-01' AND '1996-03-31'")
@@ -85,12 +161,14 @@ REPLY = f"SELECT s, o FROM ({facts_sql('replyTo')}) t"
 
 @query("m3b_upper_bound", f"WITH RECURSIVE {closure_cte('c', REPLY)} SELECT a AS node, count(DISTINCT b) AS n FROM c GROUP BY a")
 def m3b(kb):
-    """Everything below a label lies in [label, label~): counted for every node of the reply chains."""
-    edges = kb.triples("replyTo").select("p", F.col("s").alias("src"), F.col("o").alias("dst"))
-    own = materialise(label.prefix(edges, "up").where("kind = 'own'").select("node", "label"))
-    steps = own.select(F.col("node").alias("b"), F.explode(label.prefixes(F.col("label"))).alias("x"))
-    found = steps.join(own, F.col("x") == F.col("label")).where("b <> node")
-    return found.groupBy("node").agg(F.countDistinct("b").alias("n"))
+    """Everything below a label lies between it and its upper bound: the places of both in label order tell how many nodes."""
+    labels = materialise(label.prefix(edges_of(kb.triples("replyTo")), "up"))
+    own = labels.where("kind = 'own'").select("node", "label")
+    place = materialise(own.groupBy("label").agg(F.count("*").alias("k")).select("label", (F.sum("k").over(Window.orderBy("label")) - F.col("k")).alias("before")))
+    total = own.count()
+    bounds = label.upper_bounds(labels).join(place, "label").join(place.select(F.col("label").alias("upper"), F.col("before").alias("end")), "upper", "left")
+    n = F.coalesce("end", F.lit(total)) - F.col("before") - 1
+    return own.join(bounds, "label").select("node", n.alias("n")).where("n > 0")
 
 
 CYCLE = f"SELECT s, o FROM ({facts_sql('sameBlock')}) t UNION ALL SELECT s, o FROM ({facts_sql('inRegion')}) u"
@@ -110,6 +188,8 @@ def m4_components(kb):
 def _reach(name, scheme, orient):
     @query(name, PAIRS)
     def run(kb):
+        if orient == "up":
+            return above_in_store(kb, "sc", scheme)
         edges = sc_edges(kb)
         if scheme == "interval":
             return pairs(label.closure_interval(materialise(label.interval(edges, orient, "deepest")), orient))
@@ -138,7 +218,7 @@ def _pattern(name, pat):
 
     @query(name, f"SELECT s, p, o FROM ({BASE}) t WHERE {where}")
     def run(kb):
-        return pattern(kb.triples(*BASED), pat).select("s", "p", "o")
+        return pattern(kb_store(kb)[0].read(Box.of(pat)), pat).where(F.col("p").isin(*BASED)).select("s", "p", "o")
 
 
 for _name, (_pat, _) in _SIMPLE.items():
@@ -147,12 +227,12 @@ for _name, (_pat, _) in _SIMPLE.items():
 
 @query("q8_all", f"SELECT p, count(*) AS n FROM ({facts_sql()}) t GROUP BY p")
 def q8(kb):
-    return pattern(kb.triples(), Pattern(X, P, Z)).groupBy("p").agg(F.count("*").alias("n"))
+    return pattern(kb_store(kb)[0].read(), Pattern(X, P, Z)).where(F.col("p").isin(*MAPPING)).groupBy("p").agg(F.count("*").alias("n"))
 
 
 @query("q9_box", f"SELECT s, o FROM ({BASE}) t WHERE p = 'orderedOn' AND o >= '1996-01-01' AND o < '1996-02-01'")
 def q9(kb):
-    return box(kb.triples(*BASED), Box({"p": Range("orderedOn", "orderedOn"), "o": Range("1996-01-01", "1996-02-01", hi_open=True)})).select("s", "o")
+    return kb_store(kb)[0].read(Box({"p": Range("orderedOn", "orderedOn"), "o": Range("1996-01-01", "1996-02-01", hi_open=True)})).select("s", "o")
 
 
 BLOCK = f"SELECT s, o FROM ({facts_sql('sameBlock')}) t"
@@ -160,9 +240,8 @@ BLOCK = f"SELECT s, o FROM ({facts_sql('sameBlock')}) t"
 
 @query("q10_reflexive", f"WITH RECURSIVE {closure_cte('c', BLOCK)} SELECT DISTINCT a AS x FROM c WHERE a = b")
 def q10(kb):
-    edges = kb.triples("sameBlock").select("p", F.col("s").alias("src"), F.col("o").alias("dst"))
-    closed = label.closure_interval(materialise(label.interval(edges)))
-    triples = closed.select(F.col("below").alias("s"), "p", F.col("above").alias("o"))
+    closed = above_in_store(kb, "sameBlock")
+    triples = closed.select(F.col("below").alias("s"), F.lit("sameBlock").alias("p"), F.col("above").alias("o"))
     return bindings(triples, Pattern(X, "sameBlock", X))
 
 
@@ -172,7 +251,7 @@ for _mode in ("or", "union"):
 
     @query(f"q11_disjunctive_{_mode}", f"SELECT s, p, o FROM ({BASE}) t WHERE {_EITHER}")
     def q11(kb, mode=_mode):
-        return any_of(kb.triples(*BASED), _BOXES, mode).select("s", "p", "o")
+        return any_of(kb_store(kb)[0].read(), _BOXES, mode).select("s", "p", "o")
 
 
 _CONJ = f"""WITH RECURSIVE t AS ({union_sql([facts_sql('placedBy', 'containsPart'), types_sql('part')])}), {closure_cte('c', SC)}
@@ -187,7 +266,7 @@ def q12(kb):
     below = label.closure_interval(materialise(label.interval(sc_edges(kb, "parts"), "down")), "down").where("above = 'Type_SMALL'").select(F.col("below").alias("o"))
     members = types.join(below, "o", "left_semi").select("s", F.lit("type").alias("p"), F.lit("Small").alias("o"), "o_kind")
     every = kb.triples("placedBy", "containsPart").unionByName(members)
-    return all_of(every, [Pattern(X, "placedBy", Y), Pattern(X, "containsPart", Z), Pattern(Z, "type", "Small")], "histogram", project=["x", "y"]).distinct()
+    return all_of(every, [Pattern(X, "placedBy", Y), Pattern(X, "containsPart", Z), Pattern(Z, "type", "Small")], "histogram", kb_statistics(kb), project=["x", "y"]).distinct()
 
 
 @query("q12_star", f"SELECT a.s AS x, a.o AS y FROM ({facts_sql('placedBy')}) a JOIN ({facts_sql('orderedOn')}) b ON a.s = b.s JOIN ({types_sql('orders')}) c ON a.s = c.s WHERE b.o >= '1998-01-01' AND b.o = '{DAY}' AND c.o = 'Order_F'")
@@ -211,6 +290,20 @@ def q12a(kb):
     return statistics(kb.triples())
 
 
+_TOP = f"SELECT p, o, count(*) AS n FROM ({facts_sql()}) t GROUP BY p, o"
+
+
+@query("q12a_top_objects", f"SELECT p, o, n, rank FROM (SELECT *, row_number() OVER (PARTITION BY p ORDER BY n DESC, o) AS rank FROM ({_TOP}) q) r WHERE rank <= 20")
+def q12a_top(kb):
+    return frequent_objects(kb.triples())
+
+
+@query("q12a_histogram")
+def q12a_histogram(kb):
+    """Sixteen parts of the object numbers of each labelled predicate."""
+    return post_histogram(kb_store(kb)[0].read())
+
+
 @query("q12a_sketched")
 def q12a_sketched(kb):
     return sketch_statistics(kb.triples())
@@ -228,12 +321,9 @@ PART_PAIRS = f"WITH RECURSIVE {closure_cte('c', SC)}"
 @query("q15_is_above", f"{PART_PAIRS} SELECT p.x AS a, p.y AS b, EXISTS (SELECT 1 FROM c WHERE c.a = p.x AND c.b = p.y) AS yes FROM (SELECT x.s AS x, y.s AS y FROM (SELECT DISTINCT s FROM ({SC}) q) x, (SELECT DISTINCT o AS s FROM ({SC}) q) y) p")
 def q15(kb):
     """Whether b is above a, for every pair of classes, by one containment test of labels."""
-    labels = materialise(label.interval(sc_edges(kb), "up"))
     edges = sc_edges(kb)
-    a, b = edges.select(F.col("src").alias("a")).distinct(), edges.select(F.col("dst").alias("b")).distinct()
-    side = a.join(labels.select(F.col("node").alias("a"), "ivals", "cyclic"), "a").crossJoin(b.join(labels.select(F.col("node").alias("b"), "post"), "b"))
-    yes = F.exists("ivals", lambda i: (F.col("post") >= i["lo"]) & (F.col("post") <= i["hi"])) & ((F.col("a") != F.col("b")) | F.col("cyclic"))
-    return side.select("a", "b", yes.alias("yes"))
+    asked = edges.select("p", F.col("src").alias("a")).distinct().join(edges.select("p", F.col("dst").alias("b")).distinct(), "p")
+    return label.is_above(materialise(label.interval(edges, "up")), asked).select("a", "b", "yes")
 
 
 @query("q16_below", f"{PART_PAIRS} SELECT DISTINCT a AS node FROM c WHERE b = 'Product'")
@@ -245,8 +335,7 @@ def q16(kb):
 def _chain(name, p):
     @query(name, f"WITH RECURSIVE {closure_cte('c', f'SELECT s, o FROM ({facts_sql(p)}) t')} SELECT DISTINCT a AS below, b AS above FROM c")
     def run(kb):
-        edges = kb.triples(p).select("p", F.col("s").alias("src"), F.col("o").alias("dst"))
-        return pairs(label.closure_interval(materialise(label.interval(edges, "up")), "up"))
+        return above_in_store(kb, p)
 
 
 for _name, _p in (("q17_reply_chain", "replyTo"), ("q17_domains", "partOfDomain"), ("q17_event_chain", "nextEvent"), ("q17_nations", "inRegion")):
@@ -273,7 +362,8 @@ for _cls, _tables in (("Product", ("part",)), ("Agent", ("customer", "supplier")
 
     @query(f"q19_virtual_{_cls.lower()}", f"WITH RECURSIVE {closure_cte('c', SC)} SELECT DISTINCT s FROM ({types_sql(*_tables)}) t WHERE o = '{_cls}' OR o IN (SELECT a FROM c WHERE b = '{_cls}')")
     def q19(kb, cls=_cls, tables=_tables):
-        return virtual_instances(kb.types(*tables), materialise(label.interval(sc_edges(kb), "down")), cls)
+        store, labels, _ = kb_store(kb)
+        return virtual_instances(store, labels, cls)
 
 
 @query("o4_iterative_closure", PAIRS)
@@ -291,11 +381,28 @@ def o4_doubling(kb):
     return label.iterative(sc_edges(kb), "doubling")[0]
 
 
-SMALL = "SELECT DISTINCT o_orderkey AS k FROM orders WHERE o_orderkey % 20 < 1"
-for _kind in ("chain", "tree", "dag"):
-    _edges = synthetic_sql(_kind, 8, SMALL)
+def synthetic_edges(kb, kind: str, depth: int):
+    return kb.sql(synthetic_sql(kind, depth)).select(F.lit(kind).alias("p"), "src", "dst")
 
-    @query(f"w7_closure_{_kind}", f"WITH RECURSIVE {closure_cte('c', f'SELECT src AS s, dst AS o FROM ({_edges}) q')} SELECT DISTINCT a AS below, b AS above FROM c")
-    def w7(kb, edges=_edges):
-        e = kb.sql(edges).select(F.lit(_kind).alias("p"), "src", "dst")
-        return pairs(label.closure_interval(materialise(label.interval(e, "up")), "up"))
+
+def closure_of(edges, scheme: str):
+    if scheme == "iterative":
+        return label.iterative(edges.select("src", "dst"))[0]
+    if scheme == "prefix":
+        return pairs(label.closure_prefix(materialise(label.prefix(edges, "up"))))
+    return pairs(label.closure_interval(materialise(label.interval(edges, "up"))))
+
+
+def _synthetic(name, kind, depth, scheme):
+    own = f"SELECT src AS s, dst AS o FROM ({synthetic_sql(kind, depth)}) q"
+
+    @query(name, f"WITH RECURSIVE e AS MATERIALIZED ({own}), c(a, b) AS (SELECT s, o FROM e UNION SELECT c.a, e.o FROM c JOIN e ON c.b = e.s) SELECT DISTINCT a AS below, b AS above FROM c")
+    def run(kb):
+        return closure_of(synthetic_edges(kb, kind, depth), scheme)
+
+
+for _kind in ("chain", "tree", "dag"):
+    _synthetic(f"w7_closure_{_kind}", _kind, 8, "interval")
+for _depth in (2, 4, 8, 16):
+    for _scheme in ("prefix", "interval", "iterative"):
+        _synthetic(f"w7_{_scheme}_depth{_depth}", "tree", _depth, _scheme)

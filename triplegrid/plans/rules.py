@@ -219,9 +219,9 @@ def on_domain_up(delta: DataFrame, kb: DataFrame, p: str = DOMAIN) -> DataFrame:
 
 
 def on_insert(delta: DataFrame, kb: DataFrame) -> DataFrame:
-    """What ``materialize`` would add for ``delta``: everything derived from both that the closed kb does not have."""
-    every = kb.select("s", "p", "o", "o_kind").unionByName(delta.select("s", "p", "o", "o_kind"))
-    return materialize(every).join(kb.select("s", "p", "o"), ["s", "p", "o"], "left_anti")
+    """What ``materialize`` would add for ``delta`` to the closed ``kb``: work grows with the delta, not with the kb."""
+    state = State.of(kb.select("s", "p", "o", "o_kind"), kb.select("s", "p", "o"))
+    return gained(state, delta)[0]
 
 
 # deletion
@@ -247,51 +247,104 @@ def delete_subproperty(kb: DataFrame, alpha: str, beta: str, mode: str = "exact"
     return kb.select("s", "p", "o").join(lost.unionByName(gone), ["s", "p", "o"], "left_anti")
 
 
-def consequences(delta: DataFrame, kb: DataFrame) -> DataFrame:
-    """All that one rule step derives from ``delta`` and a closed kb."""
-    d, k = (x.select("s", "p", "o", "o_kind") for x in (delta, kb))
-    sp, sc = (_of(k, p).select(F.col("s").alias("below"), F.col("o").alias("above")) for p in (SP, SC))
-    dsp, dsc = (_of(d, p).select(F.col("s").alias("below"), F.col("o").alias("above")) for p in (SP, SC))
-    parts = [
-        inherit(facts_of(d), sp).select("s", "p", "o"), inherit(facts_of(k), dsp).select("s", "p", "o"), on_fact_types(d, k), on_domain(d, k), on_range(d, k),
-        lifted(d, sc), lifted(k, dsc),
-        spo(dsp.join(sp.toDF("above", "top"), "above"), "below", F.lit(SP), "top"), spo(sp.join(dsp.toDF("above", "top"), "above"), "below", F.lit(SP), "top"),
-        spo(dsc.join(sc.toDF("above", "top"), "above"), "below", F.lit(SC), "top"), spo(sc.join(dsc.toDF("above", "top"), "above"), "below", F.lit(SC), "top"),
-    ]
-    for p in (DOMAIN, RANGE):
-        for a, b, c, e in ((d, k, sp, sc), (k, d, dsp, dsc)):
-            parts.append(spo(_of(a, p).join(c, F.col("s") == F.col("above")), "below", "p", "o"))
-            parts.append(spo(_of(a, p).join(e, F.col("o") == F.col("below")), "s", "p", "above"))
-    out = parts[0]
-    for x in parts[1:]:
-        out = out.unionByName(x)
-    return out.distinct()
+@dataclass
+class State:
+    """A closed knowledge base: what was asserted (s, p, o, o_kind), its closed schema, and the closure (s, p, o)."""
+
+    asserted: DataFrame
+    schema: Schema
+    closed: DataFrame
+
+    @classmethod
+    def of(cls, asserted: DataFrame, closed: DataFrame | None = None) -> State:
+        if closed is None:
+            closed = materialise(materialize(asserted))
+        known = materialise(closed.where(F.col("p").isin(*SCHEMA_PREDICATES)))
+        pairs = lambda p, a, b: known.where(F.col("p") == p).select(F.col("s").alias(a), F.col("o").alias(b))
+        return cls(asserted, Schema(pairs(SP, "below", "above"), pairs(SC, "below", "above"), pairs(DOMAIN, "p", "c"), pairs(RANGE, "p", "c")), closed)
+
+
+KEY = ["s", "p", "o"]
+
 
+def _less(a: DataFrame, b: DataFrame) -> DataFrame:
+    return a.join(b, a.columns, "left_anti")
 
-def delete(asserted: DataFrame, gone: DataFrame) -> DataFrame:
-    """The closure without ``gone``: over-delete what it had a part in, then derive again what survives supports.
 
-    Equals materialize(asserted - gone), but rows that no deleted triple touches are neither derived again nor shuffled twice.
+def difference(a: Schema, b: Schema) -> Schema:
+    """What ``a`` has and ``b`` has not, written: the joins that follow see how small it is."""
+    return Schema(*[materialise(_less(x, y)) for x, y in ((a.sp, b.sp), (a.sc, b.sc), (a.domain, b.domain), (a.range, b.range))])
+
+
+def heads(facts: DataFrame, types: DataFrame, schema: Schema) -> DataFrame:
+    """All facts and types that closed schema rows derive from asserted facts and types in one step each."""
+    out = inherit(facts, schema.sp).select(*KEY).unionByName(typed(facts, schema))
+    return out.unionByName(lifted(types, schema.sc))
+
+
+def _split(triples: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
+    return facts_of(triples), triples.where(F.col("p") == TYPE), triples.where(F.col("p").isin(*SCHEMA_PREDICATES))
+
+
+def lost(state: State, gone: DataFrame) -> tuple[DataFrame, State]:
+    """The triples of the closure that fall with ``gone``, and what is left of assertions and schema.
+
+    Doubtful are the heads of deleted facts and types, and the heads that lost schema rows gave.  Of those stay the asserted ones and the ones
+    that what is left derives; premises are looked up only for subjects and objects of doubtful heads.  The schema is small and closed anew.
     """
-    key = ["s", "p", "o"]
-    asserted = materialise(asserted.select("s", "p", "o", "o_kind"))
-    closed = materialise(materialize(asserted).join(asserted.select(*key, F.col("o_kind").alias("k")).distinct(), key, "left").select(*key, F.coalesce("k", F.lit("iri")).alias("o_kind")))
-    doubtful = materialise(closed.join(gone.select(*key), key, "left_semi"))
-    frontier = doubtful
-    while True:
-        step = consequences(frontier, closed).join(doubtful.select(*key), key, "left_anti")
-        frontier = materialise(closed.join(step, key, "left_semi"))
-        if frontier.isEmpty():
-            break
-        doubtful = materialise(doubtful.unionByName(frontier))
-    kept = asserted.join(gone.select(*key), key, "left_anti")
-    survivors = materialise(closed.join(doubtful.select(*key), key, "left_anti").unionByName(kept.join(doubtful.select(*key), key, "left_semi")).distinct())
-    again = derived(survivors).distinct().join(doubtful.select(*key), key, "left_semi")
-    return survivors.select(*key).unionByName(again).distinct()
-
-
-def update(asserted: DataFrame, old: DataFrame, new: DataFrame) -> DataFrame:
+    gone = materialise(state.asserted.join(gone.select(*KEY), KEY, "left_semi"))
+    kept = state.asserted.join(gone.select(*KEY), KEY, "left_anti")
+    facts, types, schema = _split(kept)
+    gone_facts, gone_types, gone_schema = _split(gone)
+    doubtful = heads(gone_facts, gone_types, state.schema).unionByName(gone.where(~F.col("p").isin(*SCHEMA_PREDICATES)).select(*KEY))
+    after, removed = state.schema, None
+    if not gone_schema.isEmpty():
+        after = schema_of(schema)
+        off = difference(state.schema, after)
+        doubtful = doubtful.unionByName(heads(facts, types, off))
+        removed = schema_triples(off)
+    doubtful = materialise(doubtful.distinct())
+    doubtful = doubtful.join(kept.join(doubtful, KEY, "left_semi").select(*KEY), KEY, "left_anti")
+    of_facts, of_types = doubtful.where(F.col("p") != TYPE), doubtful.where(F.col("p") == TYPE).select("s").distinct()
+    ends = of_facts.select("s", "o").distinct()
+    again = inherit(facts.join(ends, ["s", "o"], "left_semi").select("s", "p", "o", "o_kind"), after.sp).select(*KEY)
+    about, at = facts.join(of_types, "s", "left_semi"), facts.join(of_types.withColumnRenamed("s", "o"), "o", "left_semi").select(facts.columns)
+    again = again.unionByName(typed(about, after, ("domain",))).unionByName(typed(at, after, ("range",))).unionByName(lifted(types.join(of_types, "s", "left_semi"), after.sc))
+    fallen = doubtful.join(doubtful.join(again, KEY, "left_semi"), KEY, "left_anti").select(*KEY)
+    removed = materialise(fallen if removed is None else fallen.unionByName(removed))
+    return removed, State(kept, after, state.closed.join(removed, KEY, "left_anti"))
+
+
+def gained(state: State, new: DataFrame) -> tuple[DataFrame, State]:
+    """The triples that ``new`` adds to the closure, and the state with them."""
+    new = materialise(new.select("s", "p", "o", "o_kind"))
+    facts, types, schema = _split(new)
+    asserted = state.asserted.unionByName(new)
+    if not (is_stratified(new) and is_stratified(state.asserted)):
+        every = materialise(materialize(asserted))
+        return every.join(state.closed.select(*KEY), KEY, "left_anti"), State.of(asserted, every)
+    after = state.schema
+    out = new.select(*KEY)
+    if not schema.isEmpty():
+        old_facts, old_types, _ = _split(state.asserted)
+        after = schema_of(schema_triples(state.schema).unionByName(schema.select(*KEY)))
+        more = difference(after, state.schema)
+        out = out.unionByName(schema_triples(more)).unionByName(heads(old_facts, old_types, more))
+    out = materialise(out.unionByName(heads(facts, types, after)).distinct())
+    known = state.closed.select(*KEY).join(out, KEY, "left_semi")  # the small side is the one that is looked up
+    added = materialise(out.join(known, KEY, "left_anti"))
+    return added, State(asserted, after, state.closed.select(*KEY).unionByName(added))
+
+
+def delete(asserted: DataFrame, gone: DataFrame, closed: DataFrame | None = None) -> DataFrame:
+    """The closure of ``asserted`` without ``gone``; ``closed`` is the closure of ``asserted`` where it is at hand."""
+    if not is_stratified(asserted):
+        return materialize(asserted.join(gone.select(*KEY), KEY, "left_anti"))
+    return lost(State.of(asserted, closed), gone)[1].closed.select(*KEY)
+
+
+def update(asserted: DataFrame, old: DataFrame, new: DataFrame, closed: DataFrame | None = None) -> DataFrame:
     """A deletion of the old triples, then an insertion of the new ones."""
-    left = asserted.join(old.select("s", "p", "o"), ["s", "p", "o"], "left_anti").select("s", "p", "o", "o_kind")
-    closed = delete(asserted, old)
-    return closed.unionByName(materialize(left.unionByName(new.select("s", "p", "o", "o_kind")))).distinct()
+    if not is_stratified(asserted):
+        return materialize(asserted.join(old.select(*KEY), KEY, "left_anti").select("s", "p", "o", "o_kind").unionByName(new.select("s", "p", "o", "o_kind")))
+    return gained(lost(State.of(asserted, closed), old)[1], new)[1].closed.select(*KEY)

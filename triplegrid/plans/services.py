@@ -10,6 +10,7 @@ from ..operators.checkpoints import materialise
 from ..operators.patterns import Box, Range
 from ..streaming import feed
 from .registry import closure_cte, query
+from .retrieval import kb_store
 
 CHANGES = union_sql([facts_sql("performedBy"), types_sql("events")])
 REQUESTS = [
@@ -174,12 +175,12 @@ for _kind, _on in (("x", "t.p = q.p AND t.o = q.o"), ("z", "t.s = q.s AND t.p =
         return q.join(counts, keys).select("qid", "n")
 
 
-W1 = {"w1_range_x": "p = 'orderedOn' AND o = '1998-10-03'", "w2_range_z": "p = 'placedBy' AND s = 'o:200'", "w3_range_xz": "p = 'placedBy'"}
-for _name, _where in W1.items():
+W1 = {"w1_range_x": {"p": "orderedOn", "o": "1998-10-03"}, "w2_range_z": {"p": "placedBy", "s": "o:200"}, "w3_range_xz": {"p": "placedBy"}}
+for _name, _fixed in W1.items():
 
-    @query(_name, f"SELECT s, o FROM ({RING}) t WHERE {_where}")
-    def w1(kb, where=_where):
-        return kb.triples(*FACTS).where(where).select("s", "o")
+    @query(_name, f"SELECT s, o FROM ({RING}) t WHERE " + " AND ".join(f"{d} = '{v}'" for d, v in _fixed.items()))
+    def w1(kb, fixed=_fixed):
+        return kb_store(kb)[0].read(Box({d: Range(v, v) for d, v in fixed.items()})).select("s", "o")
 
 
 @query("w9_predicate_freq", f"SELECT p, count(*) AS n FROM ({facts_sql()}) t GROUP BY p")
