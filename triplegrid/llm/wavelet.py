@@ -8,34 +8,50 @@ import numpy as np
 import zstandard
 
 
+SUPER = 10
+
+
 class Bits:
-    """A bit vector with constant-time rank; ``select`` searches the rank samples."""
+    """A bit vector with constant-time rank; ``select`` searches the rank samples.
+
+    The directory has a 64-bit sum for each 1,024 words and a 16-bit sum within them for each word: a quarter of the bits.
+    """
 
     def __init__(self, packed: np.ndarray, n: int):
         self.words, self.n = packed, n
-        self.upto = np.zeros(len(packed) + 1, np.int64)
-        np.cumsum(np.bitwise_count(packed), out=self.upto[1:])
+        ones = np.zeros(len(packed) + 1, np.int64)
+        np.cumsum(np.bitwise_count(packed), out=ones[1:])
+        self.above = ones[:: 1 << SUPER].copy()
+        self.within = (ones - np.repeat(self.above, 1 << SUPER)[: len(ones)]).astype(np.uint16)
 
     @classmethod
     def of(cls, flags: np.ndarray) -> Bits:
         return cls(pack(flags), len(flags))
 
+    def upto(self, w: np.ndarray) -> np.ndarray:
+        """Ones before word w."""
+        return self.above[w >> SUPER] + self.within[w]
+
     def rank1(self, i: np.ndarray) -> np.ndarray:
         """Ones before position i."""
         w, r = i >> 6, (i & 63).astype(np.uint64)
         word = self.words[np.minimum(w, len(self.words) - 1)] if len(self.words) else np.zeros(len(i), np.uint64)
-        return self.upto[w] + np.bitwise_count(word & ((np.uint64(1) << r) - np.uint64(1)))
+        return self.upto(w) + np.bitwise_count(word & ((np.uint64(1) << r) - np.uint64(1)))
 
     def get(self, i: np.ndarray) -> np.ndarray:
         return (self.words[i >> 6] >> (i & 63).astype(np.uint64)) & np.uint64(1)
 
     def select(self, k: np.ndarray, bit: int) -> np.ndarray:
-        """Position of the k-th (from 0) one or zero."""
-        upto = self.upto if bit else np.arange(len(self.upto), dtype=np.int64) * 64 - self.upto
-        w = np.searchsorted(upto, k, "right") - 1
+        """Position of the k-th (from 0) one or zero: the last word before which there are at most k, by halving."""
+        sign, per = (1, 0) if bit else (-1, 64)
+        before = lambda w: per * w + sign * self.upto(w)
+        w, last = np.zeros(len(k), np.int64), len(self.words)
+        for step in (1 << s for s in range(max(last, 1).bit_length(), -1, -1)):
+            to = np.minimum(w + step, last)
+            w = np.where((w + step <= last) & (before(to) <= k), to, w)
         word = self.words[w] if bit else ~self.words[w]
         flags = np.unpackbits(np.ascontiguousarray(word).view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
-        inside = np.argmax(np.cumsum(flags, axis=1) > (k - upto[w])[:, None], axis=1)
+        inside = np.argmax(np.cumsum(flags, axis=1) > (k - before(w))[:, None], axis=1)
         return w * 64 + inside
 
     def flags(self) -> np.ndarray:
@@ -55,10 +71,10 @@ class WaveletMatrix:
     def build(cls, symbols: np.ndarray, bits: int) -> WaveletMatrix:
         planes, zeros, a = [], [], symbols
         for shift in range(bits - 1, -1, -1):
-            flags = ((a >> shift) & 1).astype(bool)
+            flags = (a & a.dtype.type(1 << shift)) != 0
             planes.append(Bits.of(flags))
             zeros.append(int(len(a) - np.count_nonzero(flags)))
-            a = np.concatenate([a[~flags], a[flags]])
+            a = np.concatenate([a.take(np.flatnonzero(~flags)), a.take(np.flatnonzero(flags))])
         return cls(len(symbols), planes, zeros)
 
     def access(self, i: np.ndarray) -> np.ndarray:
@@ -100,8 +116,8 @@ class WaveletMatrix:
         for k in range(len(self.planes) - 1, -1, -1):
             flags = self.planes[k].flags()
             out = np.empty_like(a)
-            out[~flags] = a[: self.zeros[k]]
-            out[flags] = a[self.zeros[k] :] | kind(1 << (len(self.planes) - 1 - k))
+            out[np.flatnonzero(~flags)] = a[: self.zeros[k]]
+            out[np.flatnonzero(flags)] = a[self.zeros[k] :] | kind(1 << (len(self.planes) - 1 - k))
             a = out
         return a
 

@@ -9,7 +9,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-PIECE = 2 << 20
+PIECE = 1 << 20
 _MULTIPLIER = 0x9E3779B97F4A7C15
 _powers = {"n": 0}
 
