@@ -6,8 +6,9 @@ a shuffle.  The manifest is one JSON file a version, written aside and renamed i
 rename fails if another writer took the version, and readers see a version wholly or not at all.  A job that dies leaves only
 folders that no manifest names; ``vacuum`` removes them.
 
-Rows are stored as they come: nulls, empty and very long texts, repeated rows and any further columns are kept.  An empty arrival adds no
-run; a store without runs reads as an empty table of its schema.
+Rows are stored as they come: nulls, empty and very long texts, repeated rows and any further columns are kept.  An arrival without rows adds no
+run.  The schema of a store is the union of the columns of its arrivals: a column that an arrival lacks reads as null there, and
+one of another type, or that differs in case alone, is refused before anything is written.  A store without runs reads as an empty table.
 """
 
 from __future__ import annotations
@@ -18,11 +19,11 @@ from dataclasses import asdict, dataclass
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.types import StructType
+from pyspark.sql.types import StructField, StructType
 
 from .common import documents, fresh_path
 
-ARRIVAL = "__arrival__"
+ARRIVAL = "__arrival"
 
 
 @dataclass(frozen=True)
@@ -36,6 +37,17 @@ class Conflict(RuntimeError):
     """Another writer committed this version first."""
 
 
+def united(stored: dict | None, new: StructType) -> StructType:
+    """The stored columns and after them the new ones, all nullable; raises where they clash."""
+    out = {f.name.lower(): f for f in (StructType.fromJson(stored).fields if stored else [])}
+    for f in new.fields:
+        known = out.get(f.name.lower())
+        if known is not None and (known.name != f.name or known.dataType.simpleString() != f.dataType.simpleString()):
+            raise ValueError(f"column {f.name} {f.dataType.simpleString()} clashes with {known.name} {known.dataType.simpleString()}")
+        out.setdefault(f.name.lower(), StructField(f.name, f.dataType, True))
+    return StructType(list(out.values()))
+
+
 class Store:
     def __init__(self, spark: SparkSession, root: str, target_bytes: int = 64 << 20, fan_in: int = 4, low: float = 0.5, high: float = 1.5):
         self.spark, self.root, self.target_bytes, self.fan_in, self.low, self.high = spark, root.rstrip("/"), target_bytes, fan_in, low, high
@@ -84,19 +96,25 @@ class Store:
 
     def append(self, df: DataFrame, arrival: Column | None = None) -> int:
         """Write ``df`` as one run, or as one run for each value of ``arrival``; one commit a run, in order."""
+        united(self.manifest()["schema"], df.schema)
         base = f"{self.root}/runs/{uuid.uuid4().hex}"
         if arrival is None:
             df.write.parquet(base)
             paths = [base]
         else:
-            df.withColumn(ARRIVAL, arrival).write.partitionBy(ARRIVAL).parquet(base)
+            name = ARRIVAL
+            while name in {c.lower() for c in df.columns}:
+                name += "_"
+            df.withColumn(name, arrival).write.partitionBy(name).parquet(base)
             paths = sorted(f.getPath().toString() for f in self._fs.listStatus(self._path(base)) if f.isDirectory())
+        paths = [p for p in paths if not self.spark.read.schema(df.schema).parquet(p).isEmpty()]
         now = self.manifest()
+        schema = united(now["schema"], df.schema)
         runs, version = self._live(now), now["version"]
         for path in paths:
             runs = [*runs, Run(path, self._bytes(path), 0)]
-            version = self.commit(version, df.schema, runs)
-        return version or self.commit(0, df.schema, [])
+            version = self.commit(version, schema, runs)
+        return version if paths else self.commit(version, schema, runs) if now["schema"] != schema.jsonValue() else version
 
     def similar(self, runs: list[Run]) -> list[Run]:
         """The smallest group of runs of similar size that is ripe for a merge, or nothing."""
@@ -130,7 +148,7 @@ class Store:
         named = {r["path"] for v in self.versions()[-keep_versions:] for r in self.manifest(v)["runs"]}
         folder = self._path(f"{self.root}/runs")
         for top in self._fs.listStatus(folder) if self._fs.exists(folder) else []:
-            children = [c.getPath().toString() for c in self._fs.listStatus(top.getPath()) if c.isDirectory() and f"{ARRIVAL}=" in c.getPath().getName()]
+            children = [c.getPath().toString() for c in self._fs.listStatus(top.getPath()) if c.isDirectory() and c.getPath().getName().startswith(ARRIVAL)]
             for path in children or [top.getPath().toString()]:
                 if not any(self._path(n).toUri().getPath() == self._path(path).toUri().getPath() for n in named):
                     self._fs.delete(self._path(path), True)
