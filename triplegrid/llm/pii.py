@@ -24,6 +24,7 @@ from .common import documents, materialise, need
 
 KINDS = ("email", "ip", "card", "phone")
 MAX_PATTERNS = 4 * 3**4 * 2**6
+CHUNK = 256
 
 # Patterns of the contract, written so that they run in linear time.
 _LOCAL = r"[A-Za-z0-9._%+-]"
@@ -54,10 +55,14 @@ NO_SPANS = "cast(array() AS array<struct<s: int, e: int, m: string>>)"
 
 
 def located(text: Column, pattern: str) -> Column:
-    """Leftmost non-overlapping matches as array<struct<s, e, m>>: gaps come from split, matches from extract."""
+    """Leftmost non-overlapping matches as array<struct<s, e, m>>: gaps come from split, matches from extract.
+
+    Offsets add up within chunks of ``CHUNK`` matches, and then the chunks': work grows with the matches, not with their square.
+    """
     gaps = F.transform(F.split(text, pattern, -1), lambda g: F.length(g))
     matches = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
     steps = F.filter(F.arrays_zip(gaps.alias("g"), matches.alias("m")), lambda x: x["m"].isNotNull())
+    steps = F.transform(steps, lambda x: F.struct(x["g"].alias("g"), x["m"].alias("m")))
     none = F.expr(NO_SPANS)
 
     def add(acc, x):
@@ -65,8 +70,25 @@ def located(text: Column, pattern: str) -> Column:
         e = s + F.length(x["m"])
         return F.struct(e.alias("at"), F.concat(acc["out"], F.array(F.struct(s.alias("s"), e.alias("e"), x["m"].alias("m")))).alias("out"))
 
-    steps = F.transform(steps, lambda x: F.struct(x["g"].alias("g"), x["m"].alias("m")))
-    return F.aggregate(steps, F.struct(F.lit(0).alias("at"), none.alias("out")), add, lambda acc: acc["out"])
+    def chunk(of, k):
+        return F.aggregate(F.slice(of, k * CHUNK + 1, CHUNK), F.struct(F.lit(0).alias("at"), none.alias("out")), add)
+
+    def starts(chunks):
+        first = F.struct(F.lit(0).alias("at"), F.expr("cast(array() AS array<int>)").alias("out"))
+        return F.aggregate(chunks, first, lambda acc, c: F.struct((acc["at"] + c["at"]).alias("at"), F.concat(acc["out"], F.array(acc["at"])).alias("out")), lambda acc: acc["out"])
+
+    def moved(chunks):
+        return F.flatten(F.transform(F.arrays_zip(chunks.alias("c"), starts(chunks).alias("at")), lambda z: F.transform(z["c"]["out"], lambda x: F.struct((x["s"] + z["at"]).alias("s"), (x["e"] + z["at"]).alias("e"), x["m"].alias("m")))))
+
+    def placed(of):
+        return F.when(F.size(of) > 0, let(F.transform(F.sequence(F.lit(0), F.floor((F.size(of) - 1) / CHUNK).cast("int")), lambda k: chunk(of, k)), moved)).otherwise(none)
+
+    return let(steps, placed)
+
+
+def let(value: Column, use) -> Column:
+    """``use(value)`` with the value computed once."""
+    return F.element_at(F.transform(F.array(value), use), 1)
 
 
 def digits(m: Column) -> Column:
