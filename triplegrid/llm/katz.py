@@ -6,15 +6,17 @@ probabilities after each context sum to exactly one; an unseen word falls back t
 
 1. ``tokenised``: texts become batches of about ``BATCH`` tokens: a dictionary of 64-bit word hashes by falling frequency, training counts, and
    the token stream as dictionary numbers.  Texts are read once; everything after works on numbers.
-2. ``unigrams``: dictionaries meet by word; each batch gets the corpus counts of its words back.
+2. ``unigrams``: dictionaries meet by word; each batch gets the corpus counts and numbers of its words back.  A number is the word's place in
+   its partition, with the partition: exact, and as short as the vocabulary allows.  The vocabulary (hash, count by place) is a table.
 3. ``cells``: each batch deals its distinct bigrams, with the documents they occur in, to partitions by context.  A context with more
    than a quarter of a partition's share of tokens is dealt by context and word, so no key fills a task.
-4. ``tables``: each partition merges its cells into one table row: counts, and where in which batch each bigram occurs (names are dropped
-   there: the row's order stands for them).  Counts of counts,
-   and for split contexts the sums that normalise them, are the only figures that reach the driver (a few numbers, and at most
-   four contexts a partition).
+4. ``tables``: each partition merges its cells into one table row: its bigrams by context and word number with their counts, and where in
+   which batch each occurs.  Counts of counts, and for split contexts the sums that normalise them, are the only figures that reach the
+   driver (a few numbers, and at most four contexts a partition).
 5. ``scored``: each table row evaluates its bigrams and sends sums per document back; batches add them up.
 
+``Trained`` keeps vocabulary and table; ``lookup`` reads P(word | context) of any pair from them.
+
 Null and empty texts are one end token.  Null ids are learned from as the empty id is; repeated rows count as often as they occur.
 Without training documents every token has probability one.
 """
@@ -39,7 +41,6 @@ BATCH = 1_000_000
 PARTITION = 2_200_000
 K = 5
 END, START = np.uint64(0x5851F42D4C957F2D), np.uint64(0x14057B7EF767814F)
-SHORT = np.uint64(24)  # 40 bits of the hash and 24 of the count tell contexts in a partition, and words in a context, apart
 
 
 def tokenised(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -89,6 +90,17 @@ def word_parts(words: np.ndarray, parts: int) -> np.ndarray:
     return ((words >> np.uint64(32)) % np.uint64(parts)).astype(np.int64)
 
 
+def numbered(place: np.ndarray, part: int, parts: int) -> np.ndarray:
+    """Word numbers from places in a word partition; all are above 0."""
+    return place.astype(np.uint64) * np.uint64(parts) + np.uint64(part + 1)
+
+
+def part_of(h: np.ndarray, w: np.ndarray, hot: np.ndarray, parts: int) -> np.ndarray:
+    """The partition of bigrams of word numbers: by context, hot contexts by context and word."""
+    by_context = mix(h + START)
+    return (np.where(hot, mix(by_context + w), by_context) % np.uint64(parts)).astype(np.int64)
+
+
 def deal(parts: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
     """Order by part, and the bounds of each part in that order."""
     order = np.argsort(parts, kind="stable")
@@ -118,7 +130,7 @@ def answered(table: pa.Table) -> pa.Table:
     q, at = table.column("p")[0].as_py(), np.cumsum([0, *(len(c[0]) for c in cells)])
     low = np.bincount(count[count <= K + 1], minlength=K + 2)[1:]
     rows = [(q, -1, squeeze(uniq, count), [int(count.sum()), int((count > 0).sum()), *low.tolist()])]
-    rows += [(q, n, squeeze(count[inverse[a:b]]), None) for n, a, b in zip(table.column("batch").to_pylist(), at[:-1], at[1:], strict=True)]
+    rows += [(q, n, squeeze(count[inverse[a:b]], inverse[a:b].astype(np.uint32)), None) for n, a, b in zip(table.column("batch").to_pylist(), at[:-1], at[1:], strict=True)]
     return pa.table([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), ANSWER.types, strict=True)], schema=ANSWER)
 
 
@@ -166,8 +178,11 @@ def dealt(model: Model, parts: int, hot_from: int):
         (words,), (stream,) = unsqueeze(words), unsqueeze(stream)
         asked_of, count = word_parts(words, parts), np.zeros(len(words) + 1, np.int64)
         order, at = deal(asked_of, parts)
+        number = np.zeros(len(words) + 1, np.uint64)  # 0 is the start mark
         for a in answers:
-            count[order[at[a["p"]] : at[a["p"] + 1]]] = unsqueeze(a["body"])[0]
+            own = order[at[a["p"]] : at[a["p"] + 1]]
+            count[own], place = unsqueeze(a["body"])
+            number[own] = numbered(place, a["p"], parts)
         sizes, held = np.array(sizes, np.int64), np.array(held, bool)
         begin = np.cumsum(sizes) - sizes
         doc = np.repeat(np.arange(len(sizes), dtype=np.uint32), sizes)
@@ -189,9 +204,8 @@ def dealt(model: Model, parts: int, hot_from: int):
         times = np.diff(np.append(new, len(key)))
         trained = np.add.reduceat(train.astype(np.int64), new)
         h, w = np.divmod(key[new], start + 1)
-        hashed = mix(np.append(words, START))
-        p = np.where(count[h] >= hot_from, mix(hashed[h] + words[w]), hashed[h]) % np.uint64(parts)
-        order, at = deal(p.astype(np.int64), parts)
+        p = part_of(number[h], number[w], count[h] >= hot_from, parts)
+        order, at = deal(p, parts)
         h, w, times, trained = h[order], w[order], times[order], trained[order]
         ends = np.cumsum(times)
         doc = doc[np.repeat(new[order] - (ends - times), times) + np.arange(len(doc))]
@@ -203,8 +217,7 @@ def dealt(model: Model, parts: int, hot_from: int):
             runs = np.flatnonzero(np.concatenate([[True], h[a + 1 : b] != h[a : b - 1]]))
             uw, wi = np.unique(w[a:b], return_inverse=True)
             yield k, squeeze(
-                np.append(words, START)[h[a:b][runs]] >> SHORT, count[h[a:b][runs]], np.diff(np.append(runs, b - a)),
-                words[uw] >> SHORT, count[uw], wi.astype(np.uint32), trained[a:b].astype(np.uint32), times[a:b].astype(np.uint32), doc[ends[a] : ends[b]],
+                number[h[a:b][runs]], count[h[a:b][runs]], np.diff(np.append(runs, b - a)), number[uw], count[uw], wi.astype(np.uint32), trained[a:b].astype(np.uint32), times[a:b].astype(np.uint32), doc[ends[a] : ends[b]],
             )
 
     def run(batches):
@@ -229,10 +242,6 @@ _TABLE = pa.schema([
 ])
 
 
-def named(short: np.ndarray, count: np.ndarray) -> np.ndarray:
-    return (short << SHORT) | (count.astype(np.uint64) & np.uint64(0xFFFFFF))
-
-
 def merged(model: Model, hot_from: int):
     def run(table: pa.Table) -> pa.Table:
         release()
@@ -241,8 +250,8 @@ def merged(model: Model, hot_from: int):
             cells = [{"batch": n, "body": b.as_py()} for n, b in zip(numbers, bodies, strict=True)]
             return pa.table([pa.array([v], t) for v, t in zip((p, None, None, None, cells), _TABLE.types, strict=True)], schema=_TABLE)
         parts = [unsqueeze(b.as_buffer()) for b in bodies]
-        contexts, hi = np.unique(np.concatenate([named(c[0], c[1]) for c in parts]), return_inverse=True)
-        words, wi = np.unique(np.concatenate([named(c[3], c[4]) for c in parts]), return_inverse=True)
+        contexts, hi = np.unique(np.concatenate([c[0] for c in parts]), return_inverse=True)
+        words, wi = np.unique(np.concatenate([c[3] for c in parts]), return_inverse=True)
         of_context, of_word = np.zeros(len(contexts), np.int64), np.zeros(len(words), np.int64)
         of_context[hi], of_word[wi] = np.concatenate([c[1] for c in parts]), np.concatenate([c[4] for c in parts])
         keys, ha, wa = [], 0, 0
@@ -254,13 +263,14 @@ def merged(model: Model, hot_from: int):
         uniq, inverse = np.unique(np.concatenate(keys), return_inverse=True)
         keys.clear()
         count = np.bincount(inverse, weights=np.concatenate([c[6] for c in parts])).astype(np.int64)
-        h, word = uniq // len(words), of_word[uniq % len(words)]
+        h, w = np.divmod(uniq, len(words))
+        word = of_word[w]
         low = np.bincount(count[count <= K + 1], minlength=K + 2)[1:]
         hot, hot_at = [], np.flatnonzero(of_context >= hot_from)
         for k in hot_at:
             a, b = np.searchsorted(h, [k, k + 1])
             c = count[a:b]
-            hot.append({"h": int(contexts[k : k + 1].view(np.int64)[0]), "total": int(of_context[k]), "low": np.bincount(c[c <= K], minlength=K + 1)[1:].tolist(), "seen": float(model.unigram(word[a:b][c > 0]).sum())})
+            hot.append({"h": int(contexts[k]), "total": int(of_context[k]), "low": np.bincount(c[c <= K], minlength=K + 1)[1:].tolist(), "seen": float(model.unigram(word[a:b][c > 0]).sum())})
         cells, at = [], 0
         for n, c in zip(numbers, parts, strict=True):
             which = inverse[at : at + len(c[5])]
@@ -270,14 +280,15 @@ def merged(model: Model, hot_from: int):
             first = (ends - c[7])[order]
             doc = c[8][np.repeat(first - (np.cumsum(times) - times), times) + np.arange(len(c[8]))]
             cells.append({"batch": n, "body": squeeze(np.diff(which[order], prepend=0).astype(np.uint32), times.astype(np.uint32), doc)})
-        body = squeeze(of_context, np.bincount(h, minlength=len(contexts)).astype(np.uint32), count, word, hot_at, contexts[hot_at])
+        body = squeeze(contexts, of_context, np.bincount(h, minlength=len(contexts)).astype(np.uint32), words, of_word, w.astype(np.uint32), count, hot_at)
         return pa.table([pa.array([v], t) for v, t in zip((p, body, low.tolist(), hot, cells), _TABLE.types, strict=True)], schema=_TABLE)
 
     return run
 
 
-def log_probabilities(model: Model, of_context, width, count, of_word, hot_at, hot_name) -> np.ndarray:
-    """log10 P(word | context) of each bigram of one table row: counts of contexts, bigrams a context, counts of bigrams and of their words."""
+def log_probabilities(model: Model, contexts, of_context, width, words, of_word, w, count, hot_at) -> tuple[np.ndarray, np.ndarray]:
+    """log10 P(word | context) of each bigram of one table row, and the backoff weight of each context."""
+    of_word = of_word[w]
     h = np.repeat(np.arange(len(width)), width)
     total, p1 = of_context[h].astype(np.float64), model.unigram(of_word)
     factor = np.array([*model.second, 1.0])[np.minimum(count, K + 1)]
@@ -285,22 +296,22 @@ def log_probabilities(model: Model, of_context, width, count, of_word, hot_at, h
     # what the discounts of a context leave, and what the unigrams give to its seen words
     left = np.bincount(h[seen], weights=((1 - factor) * count)[seen], minlength=len(width)) / np.maximum(of_context, 1)
     given = np.bincount(h[seen], weights=p1[seen], minlength=len(width))
-    for k, name in zip(hot_at, hot_name.view(np.int64), strict=True):
-        left[k], given[k] = model.hot[int(name)]
+    for k in hot_at:
+        left[k], given[k] = model.hot[int(contexts[k])]
     none = left < 1e-12  # nothing was discounted: keep one count back
     left = np.where(none, 1 / (of_context + 1), left)
     scale = np.where(none, of_context / (of_context + 1), 1.0)
     weight = left / np.maximum(1 - given, 1e-300)
     with np.errstate(divide="ignore", invalid="ignore"):
         p = np.where(seen, scale[h] * factor * count / total, np.where(total > 0, weight[h] * p1, p1))
-    return np.log10(p)
+        return np.log10(p), weight
 
 
 def evaluated(model: Model):
     def run(batches):
         for table in batches:
             for body, cells in zip(table.column(0), table.column(1), strict=True):
-                logs = log_probabilities(model, *unsqueeze(body.as_buffer())) if body.is_valid else None
+                logs = log_probabilities(model, *unsqueeze(body.as_buffer()))[0] if body.is_valid else None
                 rows = []
                 for cell in cells:
                     n, blob = cell["batch"].as_py(), cell["body"].as_buffer()
@@ -334,8 +345,55 @@ def added(table: pa.Table) -> pa.Table:
     return pa.table(cols, names=["doc_id", "held_out", "n_tokens", "n_known", "base_score", "score"])
 
 
-def score(docs: DataFrame, held_out=None) -> DataFrame:
-    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score of every document; learns from those not held out."""
+@dataclass
+class Trained:
+    """A model on disk: ``vocabulary`` (p, body: word hashes and counts by place), ``table`` (p, body) and the few numbers of ``model``."""
+
+    model: Model
+    parts: int
+    hot_from: int
+    vocabulary: DataFrame
+    table: DataFrame
+
+    def _row(self, df: DataFrame, p: int) -> list[np.ndarray] | None:
+        found = df.where(F.col("p") == int(p)).select("body").first()
+        return unsqueeze(found[0]) if found else None
+
+    def word(self, word: str | None) -> tuple[int, int]:
+        """Number and count of a word as it stands in lower-cased text; None is the end; (0, 0) if training did not see it."""
+        name = np.array([END if word is None else next(iter(words_of(pa.array([word])))).hashes[0]], np.uint64)
+        p = int(word_parts(name, self.parts)[0])
+        names, counts = self._row(self.vocabulary, p) or (np.zeros(0, np.uint64), np.zeros(0, np.int64))
+        at = int(np.searchsorted(names, name[0]))
+        if at < len(names) and names[at] == name[0] and counts[at]:
+            return int(numbered(np.array([at]), p, self.parts)[0]), int(counts[at])
+        return 0, 0
+
+    def lookup(self, context: str | None, word: str | None) -> float:
+        """log10 P(word | context) from the stored tables alone; a context of None is the start of a text, a word of None its end."""
+        h, of_h = (0, self.word(None)[1]) if context is None else self.word(context)
+        w, of_w = self.word(word)
+        p1 = float(self.model.unigram(np.array([of_w]))[0])
+        if not of_h:
+            return float(np.log10(p1))
+        at = part_of(np.array([h], np.uint64), np.array([w], np.uint64), np.array([of_h >= self.hot_from]), self.parts)
+        row = self._row(self.table, int(at[0]))
+        if row is None:
+            return float(np.log10(p1))
+        logs, weight = log_probabilities(self.model, *row)
+        contexts, _, width, words, _, of, *_ = row
+        k = int(np.searchsorted(contexts, np.uint64(h)))
+        if k == len(contexts) or contexts[k] != h:  # a split context of which this partition has no word
+            left, given = self.model.hot[h]
+            return float(np.log10(left / (1 - given) * p1))
+        a = int(width[:k].sum())
+        own = words[of[a : a + int(width[k])]]
+        hit = np.flatnonzero(own == w) if w else []
+        return float(logs[a + hit[0]]) if len(hit) else float(np.log10(weight[k] * p1))
+
+
+def train(docs: DataFrame, held_out=None) -> tuple[Trained, DataFrame]:
+    """The model of the documents that are not held out, and its table rows with the cells of all documents."""
     spark, least = docs.sparkSession, n_partitions(docs)
     held_out = held_out if held_out is not None else crc_of_id() % 10 == 0
     rows = docs.select(F.col("doc_id").cast("long"), F.coalesce(held_out, F.lit(False)), "text")
@@ -360,6 +418,14 @@ def score(docs: DataFrame, held_out=None) -> DataFrame:
     hot = tables.select(F.explode("hot").alias("x")).groupBy("x.h").agg(F.max("x.total"), F.sum("x.seen"), *[F.sum(F.col("x.low")[i]) for i in range(K)])
     for h, of_h, seen, *low in hot.limit(4 * parts + 4).collect():
         model.hot[h] = (sum(n * r * (1 - model.second[r]) for r, n in enumerate(low, 1)) / of_h, seen)
+    kept = Trained(model, parts, hot_from, answers.where("batch = -1").select("p", "body"), tables.where("p >= 0").select("p", "body"))
+    return kept, tables
+
+
+def score(docs: DataFrame, held_out=None) -> DataFrame:
+    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score of every document; learns from those not held out."""
+    trained, tables = train(docs, held_out)
+    model = trained.model
     sums_back = tables.select("body", "cells").mapInArrow(evaluated(model), CELL_DDL)
     out = sums_back.groupBy("batch").applyInArrow(added, "doc_id long, held_out boolean, n_tokens long, n_known long, base_score double, score double")
     return out.select("doc_id", "held_out", "n_tokens", "n_known", F.lit(model.tokens).cast("long").alias("train_tokens"), "base_score", "score")
