@@ -2,12 +2,17 @@
 
 import hashlib
 import math
+import os
+import random
 import re
 import zlib
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
+from hypothesis import given, settings
+from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from triplegrid.llm import (
@@ -15,6 +20,7 @@ from triplegrid.llm import (
 )
 from triplegrid.llm.common import fresh_path
 from triplegrid.llm.wavelet import WaveletMatrix
+from triplegrid.llm.words import raw
 
 PROSE = "the quick brown fox jumps over the lazy dog and runs to the river while it is raining on the hills of the north"
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, score double, size string, key string, n_words int, start long"
@@ -75,16 +81,38 @@ def test_quality_rules_name_what_failed(spark):
     assert set(out.failed_rules) == {"symbols", "stop_words"} and not out.kept
 
 
+def plain_tokenizer():
+    from triplegrid._tokenizer_assets import path
+    from tokenizers import Tokenizer
+
+    return Tokenizer.from_file(path(token_shards.TOKENIZER))
+
+
 def test_token_shards(spark, sf):
     got = sorted(registry.QUERIES["op2_token_shards"](spark, sf).collect(), key=lambda r: r.start)
     assert len(got) == len(rows())
-    enc, at = token_shards.encoder(token_shards.TOKENIZER), 0
+    plain, at = plain_tokenizer(), 0
     for r, i in zip(got, [None, *sorted(k for k in texts() if k is not None)], strict=True):
-        ids = np.array([*enc.tokenizer.encode(texts()[i] or "", add_special_tokens=False).ids, 0], "<u4")
+        ids = np.array([*plain.encode(texts()[i] or "", add_special_tokens=False).ids, 0], "<u4")
         assert (r.doc_id, r.start, r.n_tokens, r.ids_crc32) == (i, at, len(ids), zlib.crc32(ids.tobytes()))
         at += len(ids)
 
 
+@settings(max_examples=60, deadline=None)
+@given(st.lists(st.lists(st.sampled_from([" ", "  ", "\n", "\t", "\x1c", "\x85", "\xa0", "\u2003", "\u3000", "\u200b", "a", "word", " it's", "'ll", "12", "é", "日本", ".", "!?", "\r\n", "\u0301", "×", "<|endoftext|>"]), max_size=30).map("".join), max_size=12), st.integers(1, 40))
+def test_pieces_have_the_ids_of_whole_texts(many, memory):
+    """Pieces, their memory and added tokens against the plain tokenizer, also when the memory overflows."""
+    token_shards.CACHE, before = memory, token_shards.CACHE
+    try:
+        enc = token_shards.encoder(token_shards.TOKENIZER)
+        ids, sizes = enc.encode(*raw(pa.array([*many, None, ""], pa.string())))
+    finally:
+        token_shards.CACHE = before
+    upto, plain = np.append(0, np.cumsum(sizes)), plain_tokenizer()
+    for i, text in enumerate([*many, "", ""]):
+        assert ids[upto[i] : upto[i + 1]].tolist() == [*plain.encode(text, add_special_tokens=False).ids, 0]
+
+
 def test_wavelet_matrix_answers():
     ids = np.random.default_rng(1).choice([0, 1, 5, 9, 300, 50_256], 5_000).astype(np.uint16)
     m = WaveletMatrix.from_bytes(WaveletMatrix.build(ids, 16).to_bytes())
@@ -116,6 +144,29 @@ def test_mixing_weights_documents(spark):
     assert odd > 0.9 * out.agg(F.sum("copies")).first()[0]
 
 
+def test_mixing_draws_by_inclusion_odds(spark):
+    """Chances are in proportion to weights up to the cap; they add up to the target, and the draws follow them."""
+    df = spark.createDataFrame([(k, "a b", "s", float(1 + k % 4)) for k in range(4000)] + [(9000 + k, "a b", "t", 1.0) for k in range(4000)], "doc_id long, text string, source string, w double")
+    out = mixing.mix(df, weights=(1, 3), doc_weight="w").where("_doc.source = 's'").groupBy("_doc.w").agg(F.avg("copies").alias("c"), F.sum(F.col("copies") * F.col("size")).alias("n"), F.first("target").alias("t")).collect()
+    assert abs(sum(r.n for r in out) - out[0].t) <= 2
+    c = {r.w: r.c for r in out}
+    assert all(abs(c[float(w)] - 0.2 * w) < 0.05 for w in (1, 2, 3, 4))
+    classes = spark.createDataFrame([("s", 1, 100, 50), ("s", 2, 100, 50), ("s", 50, 10, 5)], "_src string, _w long, words long, n long")
+    targets = spark.createDataFrame([("s", 210, 250.0, 1)], "_src string, source_size long, target double, buckets long")
+    got = {r._w: r.whole + r.chance for r in mixing.inclusion(classes, targets).collect()}
+    assert got[50] == 3 and math.isclose(got[2], 2 * got[1]) and math.isclose(100 * got[1] + 100 * got[2] + 30, 250)
+
+
+def test_mixing_splits_equal_rows(spark):
+    """A third of all rows alike, null ids among them: the target is still met, and reruns agree."""
+    df = spark.createDataFrame([(None, "a b c", "s")] * 300 + [(7, "d e f", "s")] * 300 + [(k, "g h i", "t") for k in range(100, 400)], "doc_id long, text string, source string")
+    runs = [mixing.mix(df, weights=(1, 1)).select("_doc.source", "size", "copies", "target").collect() for _ in range(2)]
+    assert sorted(map(str, runs[0])) == sorted(map(str, runs[1])) and len(runs[0]) == 900
+    for s in "st":
+        own = [r for r in runs[0] if r.source == s]
+        assert abs(sum(r["size"] * r.copies for r in own) - own[0].target) <= 3
+
+
 def test_personal_data_base_spans(spark, sf):
     got = {r.doc_id: r for r in registry.QUERIES["op4_pii"](spark, sf).collect()}
     assert len(got) == len(rows())
@@ -207,6 +258,57 @@ def test_manifest_versions(spark):
     assert store.read().count() == 100
 
 
+def test_arrivals_of_other_columns(spark):
+    """Columns are united, also through a merge; clashes are refused; an arrival without rows adds no run."""
+    store = compaction.Store(spark, fresh_path(spark, "store"), fan_in=2, low=0.0, high=100.0)
+    store.append(spark.createDataFrame([(1, "a")], "id long, t string"))
+    store.append(spark.createDataFrame([(2,)], "id long"))
+    store.append(spark.createDataFrame([(3, 0.5, "x")], "id long, w double, __arrival string"), F.col("id"))
+    version = store.append(spark.createDataFrame([], "id long, t string"))
+    assert version == 3 and len(store.manifest()["runs"]) == 3
+    for bad in ("id string", "ID long"):
+        with pytest.raises(ValueError):
+            store.append(spark.createDataFrame([], bad))
+    want = [(1, "a", None, None), (2, None, None, None), (3, None, 0.5, "x")]
+    assert sorted(map(tuple, store.read().collect())) == want
+    store.compact()
+    store.vacuum()
+    assert len(store.manifest()["runs"]) == 1 and sorted(map(tuple, store.read().collect())) == want
+
+
+def test_personal_data_of_long_texts(spark):
+    """Offsets across chunks of matches, and time that grows with the matches."""
+    n = 5 * pii.CHUNK + 3
+    text = " ".join(f"u{k}@mail{k % 7}.org and 10.0.{k % 256}.{k % 200}" for k in range(n))
+    got = pii.find(spark.createDataFrame([(1, text)], "doc_id long, text string")).first().spans
+    want = [(k, *m.span()) for k, p in ((0, r"u\d+@mail\d\.org"), (1, r"10\.0\.\d+\.\d+")) for m in re.finditer(p, text)]
+    assert [(x.kind, x.s, x.e) for x in got if x.base] == want
+
+
+def brute_spans(text):
+    """The base contract in plain Python."""
+    out = []
+    luhn = lambda d: sum(x if i % 2 == 0 else (2 * x - 9 if x > 4 else 2 * x) for i, x in enumerate(map(int, reversed(d)))) % 10 == 0
+    digits = lambda m: re.sub("[^0-9]", "", m)
+    for kind, pattern, ok in (
+        ("email", r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", lambda m: True),
+        ("ip", r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", lambda m: all(int(x) <= 255 for x in m.split("."))),
+        ("card", r"[0-9]([\x20-]?[0-9])+", lambda m: 16 <= len(digits(m)) <= 19 and luhn(digits(m))),
+        ("phone", r"\+[0-9][\x20().0-9-]+[0-9]", lambda m: 8 <= len(digits(m)) <= 15),
+    ):
+        out += [f"{kind}:{m.start()}:{m.end()}" for m in re.finditer(pattern, text or "") if ok(m.group())]
+    return out
+
+
+def test_base_spans_equal_the_contract(spark):
+    r = random.Random(7)
+    bits = ["a.b@c-d.e.f", "x@", "@y.z", " ", ".", "-", "+", "10.0.0.1", "1.2.3.4.5.6.7.8.9", "256.1.1.1", "4111 1111 1111 1111", "4111-1111-1111-1112", "+1 (415) 555-0100", "0", "7", "999", "😀", "é", "\n", "(", ")", "mail"]
+    many = ["".join(r.choice(bits) for _ in range(r.randrange(25))) for _ in range(400)]
+    got = {r.doc_id: r for r in pii.find(spark.createDataFrame(list(enumerate(many)), "doc_id long, text string")).withColumn("b", pii.told(F.filter("spans", lambda x: x["base"]))).collect()}
+    for i, t in enumerate(many):
+        assert got[i].b == ",".join(brute_spans(t))
+
+
 @pytest.mark.parametrize("partition,batch", [(10**9, 10**9), (3000, 2500)])
 def test_katz(spark, sf, monkeypatch, partition, batch):
     monkeypatch.setattr(katz, "PARTITION", partition)
@@ -245,6 +347,22 @@ def test_katz(spark, sf, monkeypatch, partition, batch):
         assert (r.n_tokens, r.n_known, r.train_tokens) == (len(t), sum(uni[w] > 0 for w in t), n)
 
 
+def test_katz_looks_up_other_texts(spark, sf, monkeypatch):
+    """The stored tables alone give the probabilities that the operator sums, and those of words no text has together."""
+    monkeypatch.setattr(katz, "PARTITION", 3000)
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    trained, _ = katz.train(docs)
+    wanted = {r.doc_id: r.score for r in katz.score(docs).collect()}
+    i = next(k for k, t in texts().items() if t and t.startswith("mail me"))
+    words = [*texts()[i].encode().lower().decode().split(), None]
+    told = sum(trained.lookup(h, w) for h, w in zip([None, *words[:-1]], words, strict=True))
+    assert math.isclose(told, wanted[i], rel_tol=1e-9)
+    vocabulary = {w for k, t in texts().items() if zlib.crc32(("" if k is None else str(k)).encode()) % 10 for w in (t or "").encode().lower().decode().split()}
+    for h in ("brown", "unheard", None):
+        total = sum(10 ** trained.lookup(h, w) for w in [*vocabulary, None, "unheard-of"])
+        assert math.isclose(total, 1, rel_tol=1e-9)
+
+
 def brute_groups(docs, words, percent):
     sets = {}
     for i, t in docs.items():
@@ -274,6 +392,36 @@ def test_near_duplicates(spark, sf):
     assert all(r.kept == (r.doc_id == r.component_id) for r in got if r.doc_id is not None) and [r.kept for r in got if r.doc_id is None] == [True]
 
 
+def test_near_duplicates_of_repeated_and_null_ids(spark):
+    """Every row is a document: unlike texts of one id keep their own links, and a null id neither links nor goes."""
+    other = " ".join(f"o{k}" for k in range(40))
+    data = [(5, PROSE, "a"), (5, other, "b"), (7, PROSE + " end", "c"), (8, other + " end", "d"), (None, PROSE, "e"), (5, other, "f"), (9, None, "g"), (9, "", "h")]
+    docs = spark.createDataFrame(data, "doc_id long, text string, row string").repartition(3)
+    got = sorted((str(r.doc_id), r.component_id, r.kept) for r in near_dup.groups(docs, words=2).collect())
+    assert got == [("5", 5, True)] * 3 + [("7", 5, False), ("8", 5, False), ("9", 9, True), ("9", 9, True), ("None", None, True)]
+    stay = {r.row for r in near_dup.representatives(docs, words=2).collect()}
+    assert stay - {"b", "f", "g", "h"} == {"a", "e"} and len(stay & {"b", "f"}) == 1 and len(stay & {"g", "h"}) == 1
+
+
+@pytest.mark.parametrize("n", [3, 50, 400])
+def test_forests_connect_what_pairs_connect(n):
+    r = np.random.default_rng(n)
+    a, b = r.integers(0, n, 2 * n), r.integers(0, n, 2 * n)
+
+    def parts(pairs):
+        root = {k: k for k in {*a, *b}}
+        for x, y in pairs:
+            while root[x] != x:
+                x = root[x]
+            while root[y] != y:
+                y = root[y]
+            root[max(x, y)] = min(x, y)
+        return sum(k == v for k, v in root.items())
+
+    kept = near_dup.forest(a, b)
+    assert parts(zip(a, b, strict=True)) == parts(zip(a[kept], b[kept], strict=True)) == len({*a, *b}) - len(kept)
+
+
 def test_near_duplicates_in_a_star(spark):
     """Copies like their origin but unlike each other: all pairs are tested, none is lost."""
     r = np.random.default_rng(2)
@@ -288,6 +436,23 @@ def test_near_duplicates_in_a_star(spark):
     assert {x.doc_id: (x.n_shingles, x.component_id) for x in got.collect()} == brute_groups(docs, 2, 80)
 
 
+def held_out_figures(spark, sf_dir):
+    """Accuracy of quality at the contract's threshold, area under its curve, and accuracy of language, over held-out documents."""
+    labels = {r.doc_id: r.quality for r in spark.read.parquet(f"{sf_dir}/labels.parquet").collect()}
+    got = [(r.score, r.predicted, labels[r.doc_id]) for r in registry.QUERIES["op1_quality"](spark, sf_dir).where("held_out").collect() if labels.get(r.doc_id) is not None]
+    good, bad = [s for s, _, y in got if y == 1], [s for s, _, y in got if y == 0]
+    above = sum((g > b) + 0.5 * (g == b) for g in good for b in bad) / (len(good) * len(bad))
+    lang = {r.doc_id: r.lang for r in spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "lang").collect()}
+    told = [(r.lang_pred, lang[r.doc_id]) for r in registry.QUERIES["op5_language"](spark, sf_dir).where("held_out").collect() if lang[r.doc_id] is not None]
+    return np.mean([p == y for _, p, y in got]), above, np.mean([a == b for a, b in told]), len(got), len(told)
+
+
+@pytest.mark.skipif(not os.path.isdir("/root/testdata/sf0.01"), reason="no tables")
+def test_held_out_accuracy(spark):
+    quality, area, language, *n = held_out_figures(spark, "/root/testdata/sf0.01")
+    assert min(n) > 50 and quality > 0.9 and area > 0.95 and language > 0.9
+
+
 def test_quality_classifier_learns(spark, tmp_path):
     good = [(k, " ".join(PROSE.split()[(k * j) % 22] for j in range(1, 60 + k % 9))) for k in range(0, 400, 2)]
     bad = [(k + 1, " ".join(f"{w}###" for w in t.split())) for k, t in good]
