@@ -55,6 +55,22 @@ def duplicates(derived: DataFrame, kb: DataFrame) -> DataFrame:
     return derived.agg(F.count("*").alias("n_derived")).crossJoin(distinct.agg(F.count("*").alias("n_distinct"))).crossJoin(distinct.join(kb, ["s", "p", "o"], "left_semi").agg(F.count("*").alias("n_known")))
 
 
+def task_loads(visits: DataFrame) -> DataFrame:
+    """Queries processed at each peer that processed any."""
+    return visits.groupBy("peer").agg(F.count("*").alias("load"))
+
+
+def notice_hops(visits: DataFrame) -> DataFrame:
+    """Per inserted triple: the way to the peer that stores it, and one hop more to the subscriber."""
+    return visits.groupBy("qid").agg((F.max(F.when(F.col("relevant"), F.col("hop"))) + 1).cast("bigint").alias("hops"))
+
+
+def prefix_label_size(plabels: DataFrame) -> DataFrame:
+    """Nodes, own labels in all (over the nodes: how far a graph unfolds), and the longest label, of each predicate."""
+    own = plabels.where("kind = 'own'")
+    return own.groupBy("p").agg(F.countDistinct("node").alias("n_nodes"), F.count("*").alias("n_labels"), F.max(F.length("label")).alias("longest"))
+
+
 def label_size(labels: DataFrame) -> DataFrame:
     """Nodes, intervals in all and at most a node, of each predicate."""
     return labels.groupBy("p").agg(F.count("*").alias("n_nodes"), F.sum(F.size("ivals")).alias("n_intervals"), F.max(F.size("ivals")).alias("most"))
@@ -71,11 +87,19 @@ def closure_hops(rounds: int, peers: int) -> dict[str, float]:
 
 
 def measured(spark, run) -> dict[str, float]:
-    """Wall seconds, jobs and stages of ``run()``."""
+    """Wall seconds, jobs, stages and shuffled bytes of ``run()``."""
     group = f"measured-{time.time_ns()}"
+    store = spark.sparkContext._jsc.sc().statusStore()
     spark.sparkContext.setJobGroup(group, "measured")
     began = time.time()
     run()
     jobs = spark.sparkContext.statusTracker().getJobIdsForGroup(group)
     infos = [spark.sparkContext.statusTracker().getJobInfo(j) for j in jobs]
-    return {"seconds": time.time() - began, "jobs": len(jobs), "stages": sum(len(i.stageIds) for i in infos if i)}
+    stages = sorted({s for i in infos if i for s in i.stageIds})
+    moved = 0
+    for s in stages:
+        try:
+            moved += store.lastStageAttempt(s).shuffleWriteBytes()
+        except Exception:  # a stage that was skipped or is no longer kept
+            continue
+    return {"seconds": time.time() - began, "jobs": len(jobs), "stages": len(stages), "shuffle_bytes": moved}

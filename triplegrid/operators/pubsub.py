@@ -6,9 +6,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .patterns import Box, Range, merge_boxes
+from .store import KINDS, Splits
 
-DIMENSIONS = ("s", "p", "o")
-SUBS = "sub_id bigint, group_id bigint, subscriber string, " + ", ".join(f"{d}_lo string, {d}_hi string" for d in DIMENSIONS)
+DIMENSIONS = ("s", "p", "o", "o_post")
+SUBS = "sub_id bigint, group_id bigint, subscriber string, " + ", ".join(f"{d}_lo {KINDS[d]}, {d}_hi {KINDS[d]}" for d in DIMENSIONS)
 
 
 def compile_request(expr) -> list[Box]:
@@ -56,31 +57,37 @@ def inside(row: str = "") -> object:
     return test
 
 
-def fragment(subs: DataFrame, zones: DataFrame) -> DataFrame:
-    """(sub_id, zone): the zones each box overlaps.  ``zones``: zone, and [lo, hi) strings by dimension as ``z{d}_lo``, ``z{d}_hi``."""
-    test = F.lit(True)
-    for d in DIMENSIONS:
-        test = test & (F.col(f"{d}_lo").isNull() | F.col(f"z{d}_hi").isNull() | (F.col(f"{d}_lo") < F.col(f"z{d}_hi")))
-        test = test & (F.col(f"{d}_hi").isNull() | F.col(f"z{d}_lo").isNull() | (F.col(f"{d}_hi") >= F.col(f"z{d}_lo")))
-    return subs.join(zones, test)
+def unsubscribe(subs: DataFrame, gone: DataFrame) -> DataFrame:
+    """Subscriptions without those of ``gone`` (sub_id, or group_id for whole requests)."""
+    return subs.join(gone.select(*[c for c in ("sub_id", "group_id") if c in gone.columns]).distinct(), [c for c in ("sub_id", "group_id") if c in gone.columns], "left_anti")
+
+
+def fragment(subs: DataFrame, splits: Splits) -> DataFrame:
+    """Each subscription once for every zone of a store that its box overlaps, with the ``zone``: the split tree is walked, nothing is joined."""
+    return subs.withColumn("zone", F.explode(splits.zones_of_box()))
 
 
-def match(changes: DataFrame, subs: DataFrame, dedup: bool = True) -> DataFrame:
-    """Notices of (op, s, p, o, ...) rows.  Boxes that fix the subject, predicate or object meet triples by an equi-join; only
-    boxes that fix nothing are tested by range.  One notice a group and change, whatever the number of its boxes that match."""
+def match(changes: DataFrame, subs: DataFrame, dedup: bool = True, splits: Splits | None = None) -> DataFrame:
+    """Notices of (op, s, p, o, ...) rows: a change meets the fragments of its zone, by an equi-join.
+
+    Boxes that fix the subject, object or predicate add that constant to the key, so only boxes that fix nothing are tested one by one, and only
+    those of the zone.  A change without ``o_post`` has none.  One notice a group and change, whatever the number of its boxes that match.
+    """
+    splits, columns = splits or Splits(), changes.columns
+    changes = changes if "o_post" in columns else changes.withColumn("o_post", F.lit(-1).cast("bigint"))
+    placed = changes.withColumn("_zone", splits.zone_of())
     fixed = lambda d: F.col(f"{d}_lo").isNotNull() & (F.col(f"{d}_lo") == F.col(f"{d}_hi"))
     kind = F.when(fixed("s"), "s").when(fixed("o"), "o").when(fixed("p"), "p").otherwise("-")
-    keyed = subs.withColumn("_kind", kind)
+    pieces = fragment(subs, splits).withColumn("_kind", kind)
     parts = []
-    for d in DIMENSIONS:
-        own = keyed.where(F.col("_kind") == d)
-        parts.append(changes.join(own, F.col(d) == F.col(f"{d}_lo")).where(inside()))
-    parts.append(changes.join(keyed.where("_kind = '-'"), inside()))
+    for d in ("s", "o", "p"):
+        parts.append(placed.join(pieces.where(F.col("_kind") == d), (F.col("_zone") == F.col("zone")) & (F.col(d) == F.col(f"{d}_lo"))).where(inside()))
+    parts.append(placed.join(pieces.where("_kind = '-'"), F.col("_zone") == F.col("zone")).where(inside()))
     out = parts[0]
     for x in parts[1:]:
         out = out.unionByName(x)
-    out = out.select("group_id", "subscriber", *changes.columns)
-    return out.dropDuplicates(["group_id", *[c for c in ("op", "s", "p", "o") if c in changes.columns]]) if dedup else out
+    out = out.select("group_id", "subscriber", *columns)
+    return out.dropDuplicates(["group_id", *[c for c in ("op", "s", "p", "o") if c in columns]]) if dedup else out
 
 
 def poll(kb_before: DataFrame, kb_after: DataFrame, subs: DataFrame) -> DataFrame:
@@ -89,7 +96,23 @@ def poll(kb_before: DataFrame, kb_after: DataFrame, subs: DataFrame) -> DataFram
     return now.join(then, ["group_id", "s", "p", "o"], "left_anti")
 
 
+def polling_cost(snapshots: list[DataFrame], subs: DataFrame) -> DataFrame:
+    """Per group, over all ticks: requests sent, rows sent back, and how many of those were news."""
+    asked = subs.groupBy("group_id").agg((F.count("*") * len(snapshots)).alias("requests"))
+    back, news, before = None, None, None
+    for k in snapshots:
+        now = match(k.select("s", "p", "o"), subs)
+        back = now if back is None else back.unionByName(now)
+        fresh = now if before is None else now.join(before, ["group_id", "s", "p", "o"], "left_anti")
+        news, before = fresh if news is None else news.unionByName(fresh), now
+    count = lambda df, name: df.groupBy("group_id").agg(F.count("*").alias(name))
+    return asked.join(count(back, "rows_back"), "group_id", "left").join(count(news, "rows_new"), "group_id", "left").na.fill(0, ["rows_back", "rows_new"])
+
+
 def topic_match(changes: DataFrame, subs: DataFrame) -> DataFrame:
-    """The topic baseline: a subscriber hears all changes of its predicate, whatever the rest of its box says."""
-    topics = subs.select("group_id", "subscriber", F.col("p_lo").alias("topic")).where("topic IS NOT NULL").distinct()
-    return changes.join(topics, F.col("p") == F.col("topic")).drop("topic")
+    """The topic baseline: topics are predicates, and only equality can be asked for.  A subscriber hears all changes of every predicate that a box
+    of its request allows, whatever the rest of the box says; a box open in the predicate hears everything.  Predicates are a vocabulary, not data."""
+    known = changes.select("p").distinct()
+    allowed = (F.col("p_lo").isNull() | (F.col("p") >= F.col("p_lo"))) & (F.col("p_hi").isNull() | (F.col("p") <= F.col("p_hi")))
+    topics = known.join(subs.select("group_id", "subscriber", "p_lo", "p_hi").distinct(), allowed).select("group_id", "subscriber", "p").distinct()
+    return changes.join(topics, "p")

@@ -36,36 +36,61 @@ def change_rows(kb):
     return kb.triples("performedBy").unionByName(kb.types("events")).select("s", "p", "o")
 
 
-@query("s1_subscriptions", "SELECT * FROM (VALUES (0::BIGINT, 1::BIGINT), (1, 1), (2, 2), (3, 2)) v(group_id, n)")
+def requested(kb):
+    """Requests taken from the tables: each nation follows one user, each region asks for a disjunction and a conjunction of boxes."""
+    nations = [(r.n_nationkey, f"n:{r.n_nationkey}", Box({"p": Range("performedBy", "performedBy"), "o": Range(f"u:{r.n_nationkey}", f"u:{r.n_nationkey}")})) for r in kb.table("nation").collect()]
+    out = list(nations)
+    for r in kb.table("region").collect():
+        k = r.r_regionkey
+        out.append((100 + k, f"r:{k}", ("or", Box({"o": Range(f"u:{k}", f"u:{k}2")}), Box({"o": Range(f"u:{k}1", f"u:{k}5")}), Box({"s": Range(f"e:{k}", f"e:{k}")}))))
+        out.append((200 + k, f"r:{k}", ("and", Box({"s": Range("e:1", "e:5")}), Box({"s": Range(f"e:{k}", None)}), ("or", Box({"p": Range("type", "type")}), Box({"o": Range(f"u:{k}", f"u:{k}")})))))
+    return pubsub.subscriptions(kb.spark, out)
+
+
+@query("s1_subscriptions", "SELECT n_nationkey AS group_id, 1::BIGINT AS n FROM nation UNION ALL SELECT 100 + r_regionkey, 2 FROM region UNION ALL SELECT 200 + r_regionkey, 2 FROM region WHERE 'e:' || r_regionkey <= 'e:5'")
 def s1(kb):
-    return subs(kb).groupBy("group_id").agg(F.count("*").alias("n"))
+    return requested(kb).groupBy("group_id").agg(F.count("*").alias("n"))
 
 
-@query("s2_compound", "SELECT * FROM (VALUES (2::BIGINT, NULL, 'u:1', 'u:13'), (2, 'e:5', NULL, NULL), (3, 'e:1', NULL, NULL), (3, 'e:1', 'u:9', 'u:9')) v(group_id, s_lo, o_lo, o_hi)")
+@query("s2_compound", """SELECT 100 + r_regionkey AS group_id, NULL::VARCHAR AS s_lo, NULL::VARCHAR AS s_hi, NULL::VARCHAR AS p_lo, 'u:' || r_regionkey AS o_lo, 'u:' || r_regionkey || '5' AS o_hi FROM region
+UNION ALL SELECT 100 + r_regionkey, 'e:' || r_regionkey, 'e:' || r_regionkey, NULL, NULL, NULL FROM region
+UNION ALL SELECT 200 + r_regionkey, greatest('e:1', 'e:' || r_regionkey), 'e:5', 'type', NULL, NULL FROM region WHERE 'e:' || r_regionkey <= 'e:5'
+UNION ALL SELECT 200 + r_regionkey, greatest('e:1', 'e:' || r_regionkey), 'e:5', NULL, 'u:' || r_regionkey, 'u:' || r_regionkey FROM region WHERE 'e:' || r_regionkey <= 'e:5'""")
 def s2(kb):
-    return subs(kb).where("group_id > 1").select("group_id", "s_lo", "o_lo", "o_hi")
+    """Disjunctions become boxes, ranges that overlap along one dimension one box; conjunctions intersect."""
+    return requested(kb).where("group_id >= 100").select("group_id", "s_lo", "s_hi", "p_lo", "o_lo", "o_hi")
 
 
-def zone_rows(kb):
-    """Eight zones along the subject."""
-    cuts = [None, "e:2", "e:3", "e:4", "e:5", "e:6", "e:7", "e:8", None]
-    rows = [(k, cuts[k], cuts[k + 1], None, None, None, None) for k in range(8)]
-    return kb.spark.createDataFrame(rows, "zone int, zs_lo string, zs_hi string, zp_lo string, zp_hi string, zo_lo string, zo_hi string")
+def zones(kb):
+    """The split tree of the store."""
+    return kb_store(kb)[0].splits
 
 
-@query("s3_fragments", "SELECT * FROM (VALUES (0::BIGINT, 8::BIGINT), (1, 8), (2, 9), (3, 6)) v(group_id, n)")
+@query("s3_fragments")
 def s3(kb):
-    return pubsub.fragment(subs(kb), zone_rows(kb)).groupBy("group_id").agg(F.count("*").alias("n"))
+    """The zones of the store that each request's boxes overlap."""
+    return pubsub.fragment(subs(kb), zones(kb)).select("group_id", "sub_id", "zone")
 
 
 @query("s4_match", NOTICES)
 def s4(kb):
-    return pubsub.match(change_rows(kb), subs(kb)).select("group_id", "s", "p", "o")
+    return pubsub.match(change_rows(kb), subs(kb), splits=zones(kb)).select("group_id", "s", "p", "o")
 
 
-@query("s5_notify_stream", NOTICES)
+_OP = "CASE WHEN CAST(substr(s, 3) AS BIGINT) % 10 = 0 THEN 'delete' WHEN CAST(substr(s, 3) AS BIGINT) % 10 = 1 THEN 'update' ELSE 'insert' END"
+
+
+@query("s5_notify_stream", f"SELECT group_id, {_OP} AS op, s, p, o FROM ({NOTICES}) q")
 def s5(kb):
-    return feed.drained(feed.notices(feed.changes(feed.events(kb.spark, kb.sf_dir)), subs(kb))).select("group_id", "s", "p", "o")
+    """Inserts, updates and deletes are told alike, with their kind."""
+    op = F.when(F.col("event_id") % 10 == 0, "delete").when(F.col("event_id") % 10 == 1, "update").otherwise("insert")
+    return feed.drained(feed.notices(feed.changes(feed.events(kb.spark, kb.sf_dir), op), subs(kb), splits=zones(kb))).select("group_id", "op", "s", "p", "o")
+
+
+@query("s10_unsubscribe", f"SELECT * FROM ({NOTICES}) q WHERE group_id <> 2")
+def s10(kb):
+    left = pubsub.unsubscribe(subs(kb), kb.spark.createDataFrame([(2,)], "group_id bigint"))
+    return pubsub.match(change_rows(kb), left, splits=zones(kb)).select("group_id", "s", "p", "o")
 
 
 @query("s6_dedup", f"SELECT group_id, count(*) AS n FROM ({NOTICES}) q GROUP BY group_id")
@@ -91,8 +116,17 @@ def s8(kb):
     return pubsub.poll(rows.where("s < 'e:5'"), rows, subs(kb)).select("group_id", "s", "p", "o")
 
 
-@query("s9_topic_vs_content", f"SELECT group_id, count(*) AS n FROM (SELECT 0::BIGINT AS group_id FROM ({CHANGES}) t WHERE p = 'performedBy' UNION ALL SELECT 1 FROM ({CHANGES}) t WHERE p = 'type' UNION ALL SELECT 3 FROM ({CHANGES}) t WHERE p = 'type') q GROUP BY group_id")
+@query("s8_polling_load", f"""WITH n AS ({NOTICES}), t AS (SELECT * FROM (VALUES ('e:3'), ('e:6'), ('e:9'), ('f')) v(upto)), g AS (SELECT group_id, count(*) AS boxes FROM (VALUES (0), (1), (2), (2), (3), (3)) v(group_id) GROUP BY 1)
+SELECT g.group_id::BIGINT AS group_id, 4 * g.boxes AS requests, (SELECT count(*) FROM n, t WHERE n.group_id = g.group_id AND n.s < t.upto) AS rows_back, (SELECT count(*) FROM n WHERE n.group_id = g.group_id) AS rows_new FROM g""")
+def s8_load(kb):
+    """What four ticks of polling cost, against one notice for each new row."""
+    rows = materialise(change_rows(kb))
+    return pubsub.polling_cost([rows.where(F.col("s") < x) for x in ("e:3", "e:6", "e:9", "f")], subs(kb))
+
+
+@query("s9_topic_vs_content", f"SELECT g AS group_id, count(*) AS n FROM (SELECT 0::BIGINT AS g FROM ({CHANGES}) t WHERE p = 'performedBy' UNION ALL SELECT 1 FROM ({CHANGES}) t WHERE p = 'type' UNION ALL SELECT 2 FROM ({CHANGES}) t UNION ALL SELECT 3 FROM ({CHANGES}) t) q GROUP BY g")
 def s9(kb):
+    """Requests that leave the predicate open hear everything."""
     return pubsub.topic_match(change_rows(kb), subs(kb)).groupBy("group_id").agg(F.count("*").alias("n"))
 
 
@@ -141,23 +175,39 @@ FACTS = ("placedBy", "orderedOn", "basedIn")
 RING = facts_sql(*FACTS)
 
 
-def sampled_points(kb, n=4000):
-    """Triples of smallest md5, as key tuples (s, p, o)."""
-    every = kb.triples(*FACTS).unionByName(kb.types("customer", "orders"))
-    rows = every.orderBy(F.md5(F.concat_ws("|", "s", "p", "o"))).select("s", "p", "o").limit(n).collect()
+POINTS = 200_000
+SIMULATED = 200
+RUNS = 20
+_KEYS = union_sql([RING, types_sql("customer", "orders")])
+
+
+def keys(kb):
+    return kb.triples(*FACTS).unionByName(kb.types("customer", "orders")).select("s", "p", "o")
+
+
+def sampled_points(kb, n=POINTS):
+    """Keys (s, p, o) that zones are split by: all of them, or the ``n`` of smallest md5 if there are more."""
+    rows = keys(kb).orderBy(F.md5(F.concat_ws("|", "s", "p", "o"))).limit(n).collect()
     return [tuple(r) for r in rows]
 
 
-def query_set(kb, kind: str, n: int = 200, seed: int = 1):
-    """Queries from random triples: rangeX fixes predicate and object, rangeZ subject and predicate, rangeXZ the predicate."""
+def query_set(kb, kind: str, n: int | None = None, seed: int = 1):
+    """Queries from random triples: rangeX fixes predicate and object, rangeZ subject and predicate, rangeXZ the predicate.
+
+    ``n`` is an eighth of the triples if it is not given: about 4,000 a kind at the second scale, 40,000 at the third.
+    """
     every = kb.triples(*FACTS).select("s", "p", "o", F.md5(F.concat_ws("|", "s", "p", "o", F.lit(str(seed)))).alias("h"))
-    rows = every.orderBy("h", "s", "p", "o").limit(n)
+    rows = every.orderBy("h", "s", "p", "o").limit(n if n is not None else every.count() // 8)
     keep = {"x": ("p", "o"), "z": ("s", "p"), "xz": ("p",)}[kind]
     cols = [F.col(c) if c in keep else F.lit(None).cast("string").alias(c) for c in "spo"]
     return rows.select(F.conv(F.substring("h", 1, 8), 16, 10).cast("bigint").alias("qid"), *cols)
 
 
-_QSET = f"SELECT * FROM (SELECT s, p, o, md5(concat_ws('|', s, p, o, '1')) AS h FROM ({RING}) t ORDER BY h, s, p, o LIMIT 200) q"
+def _qset(n: str) -> str:
+    return f"SELECT * FROM (SELECT s, p, o, md5(concat_ws('|', s, p, o, '1')) AS h FROM ({RING}) t ORDER BY h, s, p, o LIMIT {n}) q"
+
+
+_QSET = _qset(f"(SELECT count(*) // 8 FROM ({RING}) n)")
 
 
 @query("w4_query_set", f"SELECT ('0x' || substr(h, 1, 8))::BIGINT AS qid, NULL::VARCHAR AS s, p, o FROM ({_QSET})")
@@ -165,14 +215,14 @@ def w4(kb):
     return query_set(kb, "x")
 
 
-for _kind, _on in (("x", "t.p = q.p AND t.o = q.o"), ("z", "t.s = q.s AND t.p = q.p"), ("xz", "t.p = q.p")):
+for _kind, _on in (("x", "p, o"), ("z", "s, p"), ("xz", "p")):
 
-    @query(f"w5_batch_answers_{_kind}", f"SELECT ('0x' || substr(q.h, 1, 8))::BIGINT AS qid, count(*) AS n FROM ({_QSET}) q JOIN ({RING}) t ON {_on} GROUP BY 1")
+    @query(f"w5_batch_answers_{_kind}", f"SELECT ('0x' || substr(q.h, 1, 8))::BIGINT AS qid, n FROM ({_QSET}) q JOIN (SELECT {_on}, count(*) AS n FROM ({RING}) t GROUP BY {_on}) c USING ({_on})")
     def w5(kb, kind=_kind):
         q = query_set(kb, kind)
-        keys = {"x": ["p", "o"], "z": ["s", "p"], "xz": ["p"]}[kind]
-        counts = kb.triples(*FACTS).join(q.select(*keys).distinct(), keys, "left_semi").groupBy(*keys).agg(F.count("*").alias("n"))
-        return q.join(counts, keys).select("qid", "n")
+        by = {"x": ["p", "o"], "z": ["s", "p"], "xz": ["p"]}[kind]
+        counts = kb.triples(*FACTS).join(q.select(*by).distinct(), by, "left_semi").groupBy(*by).agg(F.count("*").alias("n"))
+        return q.join(counts, by).select("qid", "n")
 
 
 W1 = {"w1_range_x": {"p": "orderedOn", "o": "1998-10-03"}, "w2_range_z": {"p": "placedBy", "s": "o:200"}, "w3_range_xz": {"p": "placedBy"}}
@@ -234,53 +284,105 @@ def c5(kb):
     return metrics.fairness(ring_loads(kb), 64).select(F.floor(F.col("max_over_mean") * 1000).alias("max_over_mean"))
 
 
-def overlays(kb, n):
-    points = sampled_points(kb)
+PEERS = 256
+
+
+def overlays(kb, n, points=None):
+    points = points or sampled_points(kb)
     return {"tree": overlay.Tree(points, n), "hash": overlay.HashRing(n), "walk": overlay.WalkRing(points, n)}
 
 
-def visits_of(kb, system: str, n: int, kind: str, queries: int = 100):
-    return overlay.routed(query_set(kb, kind, queries), overlays(kb, n)[system])
+def visits_of(kb, system: str, n: int, kind: str, queries: int = SIMULATED, runs: int = 1):
+    return overlay.routed(query_set(kb, kind, queries), overlays(kb, n)[system], runs)
 
 
-for _name, _system in (("o1_tree_latency", "tree"), ("o2_hash_latency", "hash"), ("o3_walk_latency", "walk")):
+def _some(select: str) -> str:
+    return f"WITH q AS ({_qset(str(SIMULATED))}), r AS (SELECT ('0x' || substr(h, 1, 8))::BIGINT AS qid, s, p, o FROM q), f AS (SELECT *, ('0x' || substr(md5(qid || '|0'), 15, 2))::INT AS origin FROM r){select}"
 
-    @query(_name)
+
+_HASH = _some(f" SELECT qid, bit_count(((('0x' || substr(md5(o), 1, 8))::BIGINT * {PEERS} >> 32) - origin + {PEERS}) % {PEERS})::BIGINT AS latency FROM f")
+_WALK = _some(f""", k AS (SELECT s, p, o FROM ({_KEYS}) t ORDER BY md5(concat_ws('|', s, p, o)) LIMIT {POINTS}),
+n AS (SELECT p, o, row_number() OVER (ORDER BY p, o, s) - 1 AS rn, count(*) OVER () AS n FROM k),
+b AS (SELECT p, o FROM n WHERE rn IN (SELECT i * y.n // {PEERS} FROM range(1, {PEERS}) x(i), (SELECT max(n) AS n FROM n) y)),
+g AS (SELECT f.qid, f.origin, count(*) FILTER (WHERE b.p < f.p OR (b.p = f.p AND b.o < f.o)) AS lo, count(*) FILTER (WHERE b.p < f.p OR (b.p = f.p AND b.o <= f.o)) AS hi FROM f, b GROUP BY f.qid, f.origin)
+SELECT qid, (bit_count((lo - origin + {PEERS}) % {PEERS}) + hi - lo)::BIGINT AS latency FROM g""")
+
+
+for _name, _system, _oracle in (("o1_tree_latency", "tree", None), ("o2_hash_latency", "hash", _HASH), ("o3_walk_latency", "walk", _WALK)):
+
+    @query(_name, _oracle)
     def o_latency(kb, system=_system):
-        return metrics.latency(visits_of(kb, system, 256, "x"))
+        return metrics.latency(visits_of(kb, system, PEERS, "x"))
+
+
+def together(frames):
+    from functools import reduce
+
+    return reduce(lambda a, b: a.unionByName(b), frames)
+
+
+def latencies(q, systems: dict, kind: str, n: int, runs: int = RUNS):
+    """Mean latency of each system over queries and origins."""
+    for name, o in systems.items():
+        v = metrics.latency(overlay.routed(q, o.bare() if name == "tree" else o, runs, counted=False))
+        yield v.agg(F.lit(n).alias("n"), F.lit(name).alias("system"), F.lit(kind).alias("kind"), F.avg("latency").alias("latency"))
 
 
 @query("c1_latency")
 def c1(kb):
     """Mean latency of the three systems for the three query kinds."""
-    from functools import reduce
-
-    systems = overlays(kb, 256)
-    out = []
-    for kind in ("x", "z", "xz"):
-        q = materialise(query_set(kb, kind, 60))
-        out += [metrics.latency(overlay.routed(q, o)).agg(F.lit(s).alias("system"), F.lit(kind).alias("kind"), F.avg("latency").alias("latency")) for s, o in systems.items()]
-    return reduce(lambda a, b: a.unionByName(b), out)
+    systems = overlays(kb, PEERS)
+    return together(f for kind in ("x", "z", "xz") for f in latencies(materialise(query_set(kb, kind, SIMULATED // 4)), systems, kind, PEERS)).drop("n")
 
 
 @query("c2_congestion")
 def c2(kb):
-    return metrics.congestion(visits_of(kb, "tree", 256, "z", 256), 256)
+    """Queries processed a peer when as many queries as peers are asked, for each system and kind."""
+    systems = overlays(kb, PEERS)
+    out = []
+    for kind in ("x", "z"):
+        q = materialise(query_set(kb, kind, PEERS))
+        for name, o in systems.items():
+            v = overlay.routed(q, o.bare() if name == "tree" else o, counted=False)
+            out.append(metrics.congestion(v, PEERS).select(F.lit(name).alias("system"), F.lit(kind).alias("kind"), "congestion"))
+    return together(out)
 
 
 @query("c3_recall")
 def c3(kb):
-    return metrics.recall(visits_of(kb, "tree", 256, "xz", 20))
+    return metrics.recall(visits_of(kb, "tree", PEERS, "xz", 20))
 
 
 @query("c4_responsiveness")
 def c4(kb):
-    return metrics.responsiveness(visits_of(kb, "tree", 256, "xz", 20))
+    return metrics.responsiveness(visits_of(kb, "tree", PEERS, "xz", 20))
+
+
+@query("c5_fairness_load")
+def c5_load(kb):
+    """Data load (stored keys) and task load (queries processed) of the three systems: largest over mean, variation, Gini."""
+    points = sampled_points(kb)
+    systems, out = overlays(kb, 64, points), []
+    data = {"tree": [len(systems["tree"].nodes[x].points) for x in systems["tree"].leaf], "walk": [3 * len(points) // 64] * 64}
+    for name, o in systems.items():
+        held = ring_loads(kb) if name == "hash" else kb.spark.createDataFrame(list(enumerate(data[name])), "peer int, load bigint")
+        v = overlay.routed(query_set(kb, "x", 4 * SIMULATED), o.bare() if name == "tree" else o, counted=False)
+        for what, loads in (("data", held), ("task", metrics.task_loads(v))):
+            out.append(metrics.fairness(loads, 64).select(F.lit(name).alias("system"), F.lit(what).alias("load"), "max_over_mean", "variation", "gini"))
+    return together(out)
 
 
 @query("c6_messages")
 def c6(kb):
-    return metrics.messages(visits_of(kb, "tree", 256, "x", 50))
+    return metrics.messages(visits_of(kb, "tree", PEERS, "x", 50))
+
+
+@query("c9_notice_hops")
+def c9(kb):
+    """Hops of a notice: the inserted triple finds its peer, one hop more finds the subscriber."""
+    new = keys(kb).orderBy(F.md5(F.concat_ws("|", "s", "p", "o", F.lit("new")))).limit(SIMULATED)
+    q = new.select(F.conv(F.substring(F.md5(F.concat_ws("|", "s", "p", "o")), 1, 8), 16, 10).cast("bigint").alias("qid"), "s", "p", "o")
+    return metrics.notice_hops(overlay.routed(q, overlay.Tree(sampled_points(kb), PEERS).bare(), counted=False))
 
 
 @query("c10_label_size")
@@ -289,46 +391,112 @@ def c10(kb):
     return metrics.label_size(label.interval(e, "down"))
 
 
+@query("c10_prefix_size")
+def c10_prefix(kb):
+    """Labels of the class graph, grafted and unfolded: how many there are and how long they get."""
+    e = kb.ontology().where("p = 'sc'").select("p", F.col("s").alias("src"), F.col("o").alias("dst"))
+    return together(metrics.prefix_label_size(label.prefix(e, "up", m)).withColumn("mode", F.lit(m)) for m in ("graft", "unfold"))
+
+
+@query("c11_exactness", "SELECT 0::BIGINT AS only_left, 0::BIGINT AS only_right")
+def c11(kb):
+    """Closures by the two label schemes, as sets: none has a pair that the other lacks."""
+    e = materialise(kb.ontology().where("p = 'sc'").select("p", F.col("s").alias("src"), F.col("o").alias("dst")))
+    return metrics.set_difference(label.closure_interval(materialise(label.interval(e, "up")), "up"), label.closure_prefix(label.prefix(e, "up"), "up"))
+
+
 @query("w6_latency_vs_n")
 def w6(kb):
-    """Mean latency by network size, system and query kind."""
-    points, rows = sampled_points(kb), []
-    q = {k: [tuple(r) for r in query_set(kb, k, 30).collect()] for k in ("x", "z", "xz")}
-    for n in (16, 64, 256, 1024):
-        for name, o in (("tree", overlay.Tree(points, n)), ("hash", overlay.HashRing(n)), ("walk", overlay.WalkRing(points, n))):
-            for kind, queries in q.items():
-                routes = [o.route(overlay.pick(qid, n=o.n), (s, p, t), (s, p, t), False) if name == "tree" else o.route(overlay.pick(qid, n=o.n), s, p, t) for qid, s, p, t in queries]
-                rows.append((n, name, kind, sum(max(v[1] for v in r) for r in routes) / len(routes)))
-    return kb.spark.createDataFrame(rows, "n int, system string, kind string, latency double")
-
-
-@query("o5_closure_latency")
-def o5(kb):
-    """Hops and messages of a closure by depth: labelled does not depend on it, iterative grows with it."""
+    """Mean latency by network size, system and query kind, over twenty origins a query."""
     points = sampled_points(kb)
-    tree, rows = overlay.Tree(points, 256), []
-    for depth in (2, 4, 8, 16):
-        levels = [[f"o:{100 * d + i}" for i in range(1 if d == 0 else 2)] for d in range(depth)]
-        for name, ranged in (("labelled", True), ("iterative", False)):
-            cost = overlay.closure_visits(levels, tree, "placedBy", one_range=ranged)
-            rows.append((depth, name, cost["latency"], cost["messages"]))
-    return kb.spark.createDataFrame(rows, "depth int, scheme string, latency int, messages int")
+    q = {k: materialise(query_set(kb, k, n)) for k, n in (("x", SIMULATED), ("z", SIMULATED), ("xz", 10))}
+    sizes = [n for n in (16, 64, 256, 1024, 4096, 16384) if n == 16 or 8 * n <= len(points)]
+    return together(f for n in sizes for systems in [overlays(kb, n, points)] for kind, some in q.items() for f in latencies(some, systems, kind, n))
+
+
+CLOSURE_PEERS = 256
+
+
+def closure_set(kb, kind: str, depth: int, scheme: str, queries: int = 20):
+    """A tree over the labelled edges of a synthetic graph, and closures of nodes of its first layer: (qid, levels, ranges).
+
+    Levels come from the edges themselves, ranges from the labels of the nodes.
+    """
+    from ..model import synthetic_sql
+
+    edges = materialise(kb.sql(synthetic_sql(kind, depth)).select(F.lit("next").alias("p"), "src", "dst"))
+    starts = [r.src for r in edges.where("src LIKE 'g:0-%'").select("src").distinct().orderBy(F.md5("src")).limit(queries).collect()]
+    asked = kb.spark.createDataFrame([(k, x) for k, x in enumerate(starts)], "qid bigint, node string")
+    if scheme == "prefix":
+        labels = materialise(label.prefix(edges, "up"))
+        ids = labels.where("kind = 'own'").groupBy("node").agg(F.min("label").alias("id"))
+        roots = F.collect_list(F.struct(F.col("label").alias("lo"), F.concat("label", F.lit("~")).alias("hi"))).alias("ranges")
+        ranges = labels.where("kind = 'root'").join(asked, "node").groupBy("qid").agg(roots)
+    else:
+        labels = materialise(label.interval(edges, "up"))
+        text = lambda c: F.lpad(c.cast("string"), 12, "0")
+        ids = labels.select("node", text(F.col("post")).alias("id"))
+        ranges = labels.join(asked, "node").select("qid", F.transform("ivals", lambda i: F.struct(text(i["lo"]).alias("lo"), text(i["hi"]).alias("hi"))).alias("ranges"))
+    keyed = edges.join(ids.withColumnRenamed("node", "dst"), "dst").select("src", "p", "dst", "id")
+    points = [tuple(r) for r in keyed.orderBy(F.md5(F.concat_ws("|", "src", "dst"))).limit(POINTS).collect()]
+    at, levels = asked.withColumn("level", F.lit(0)), None
+    for d in range(depth):
+        here = at.groupBy("qid", "level").agg(F.sort_array(F.collect_set("node")).alias("nodes"))
+        levels = here if levels is None else levels.unionByName(here)
+        at = at.join(edges.select(F.col("src").alias("node"), "dst"), "node").select("qid", F.col("dst").alias("node"), F.lit(d + 1).alias("level")).distinct()
+    levels = levels.groupBy("qid").agg(F.transform(F.sort_array(F.collect_list(F.struct("level", "nodes"))), lambda x: x["nodes"]).alias("levels"))
+    return overlay.Tree(points, CLOSURE_PEERS), materialise(levels.join(ranges, "qid"))
+
+
+def closure_visits(kb, kind: str, depth: int, scheme: str, queries: int = 20, runs: int = 4):
+    tree, asked = closure_set(kb, kind, depth, "interval" if scheme == "iterative" else scheme, queries)
+    return overlay.closure_routed(asked, tree, "next", scheme, runs)
+
+
+def _closure_cost(name, scheme):
+    @query(name)
+    def run(kb):
+        """Mean latency, messages and queries a peer processes, of closures by depth of the graph."""
+        out = []
+        for depth in (2, 4, 8, 16):
+            v = closure_visits(kb, "tree", depth, scheme)
+            by = v.groupBy("qid").agg(F.max("hop").alias("latency"), (F.count("*") - 1).alias("messages"))
+            out.append(by.agg(F.lit(depth).alias("depth"), F.lit(scheme).alias("scheme"), F.avg("latency").alias("latency"), F.avg("messages").alias("messages"), (F.sum(F.col("messages") + 1) / F.count("*")).alias("congestion")))
+        return together(out)
+
+
+for _name, _scheme in (("o4_closure_latency", "iterative"), ("o5_closure_latency", "prefix"), ("o6_closure_latency", "interval")):
+    _closure_cost(_name, _scheme)
 
 
 @query("w8_progress")
 def w8(kb):
-    v = materialise(visits_of(kb, "tree", 256, "xz", 20))
-    return metrics.recall(v).join(metrics.responsiveness(v), ["qid", "hop"])
+    """Recall and responsiveness a cycle of closures at depth 16, by scheme."""
+    out = []
+    for scheme in ("prefix", "interval", "iterative"):
+        v = materialise(closure_visits(kb, "tree", 16, scheme))
+        out.append(metrics.recall(v).join(metrics.responsiveness(v), ["qid", "hop"]).groupBy("hop").agg(F.avg("recall").alias("recall"), F.avg("responsiveness").alias("responsiveness")).withColumn("scheme", F.lit(scheme)))
+    return together(out)
+
+
+@query("c8_closure_hops", "SELECT depth, 8 * depth AS iterative, 8 AS labelled FROM (VALUES (2), (4), (8), (16)) v(depth)")
+def c8(kb):
+    """Hops that the analysis gives: a lookup a level, or one, of the logarithm of 256 peers."""
+    rows = [(d, *metrics.closure_hops(d, 256).values()) for d in (2, 4, 8, 16)]
+    return kb.spark.createDataFrame(rows, "depth int, iterative int, labelled int")
 
 
 @query("o7_dynamics")
 def o7(kb):
-    """Mean latency while the overlay grows and while peers leave."""
-    points, rows = sampled_points(kb), []
-    queries = [tuple(r) for r in query_set(kb, "x", 30).collect()]
-    for n in (16, 64, 256):
-        tree = overlay.Tree(points, n)
-        mean = sum(max(v[1] for v in tree.route(overlay.pick(q, n=tree.n), (s, p, o), (s, p, o), False)) for q, s, p, o in queries) / len(queries)
-        left = overlay.shrink(tree, n // 2)
-        rows += [("growing", n, mean, n), ("shrinking", n, mean, len(set(left)))]
-    return kb.spark.createDataFrame(rows, "stage string, n int, latency double, peers int")
+    """Mean latency at sizes passed while the overlay grows by one split a step, and again while peers leave at random."""
+    points, out = sampled_points(kb), []
+    q = materialise(query_set(kb, "x", SIMULATED))
+    sizes = [n for n in (64, 256, 1024, 4096) if n == 64 or 8 * n <= len(points)]
+    for n in sizes:
+        out += list(f.withColumn("stage", F.lit("growing")) for f in latencies(q, {"tree": overlay.Tree(points, n)}, "x", n))
+    full = overlay.Tree(points, sizes[-1])
+    for n in sizes[-2::-1]:
+        left = full.bare(overlay.shrink(full, full.n - n))
+        v = metrics.latency(overlay.routed(q, left, RUNS, counted=False))
+        out.append(v.agg(F.lit(n).alias("n"), F.lit("tree").alias("system"), F.lit("x").alias("kind"), F.avg("latency").alias("latency"), F.lit("shrinking").alias("stage")))
+    return together(out).select("stage", "n", "latency")

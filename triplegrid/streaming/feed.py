@@ -4,11 +4,12 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.checkpoints import shared_path
 from ..operators.pubsub import match
+from ..operators.store import Splits
 from ..plans import rules
 
 EVENTS = "event_id bigint, ts timestamp, user_id bigint, event_type string, value double, props string"
@@ -19,12 +20,13 @@ def events(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.readStream.schema(schema).option("pathGlobFilter", "events.parquet").parquet(sf_dir).withColumn("ts", F.col("ts").cast("timestamp"))
 
 
-def changes(feed: DataFrame) -> DataFrame:
-    """Events as inserted triples (op, s, p, o, ts)."""
+def changes(feed: DataFrame, op: Column | str = "insert") -> DataFrame:
+    """Events as changed triples (op, s, p, o, ts); ``op`` is insert, update or delete, for all or as a column of the feed."""
     who = F.struct(F.lit("performedBy").alias("p"), F.concat(F.lit("u:"), F.col("user_id").cast("string")).alias("o"))
     what = F.struct(F.lit("type").alias("p"), F.concat(F.lit("Ev_"), "event_type").alias("o"))
-    out = feed.select(F.concat(F.lit("e:"), F.col("event_id").cast("string")).alias("s"), F.explode(F.array(who, what)).alias("x"), "ts")
-    return out.select(F.lit("insert").alias("op"), "s", "x.p", "x.o", "ts")
+    feed = feed.withColumn("_op", F.lit(op) if isinstance(op, str) else op)
+    out = feed.select("_op", F.concat(F.lit("e:"), F.col("event_id").cast("string")).alias("s"), F.explode(F.array(who, what)).alias("x"), "ts")
+    return out.select(F.col("_op").alias("op"), "s", "x.p", "x.o", "ts")
 
 
 def drained(stream: DataFrame, mode: str = "append") -> DataFrame:
@@ -42,9 +44,9 @@ def drained(stream: DataFrame, mode: str = "append") -> DataFrame:
     return spark.read.schema(stream.schema).parquet(out)
 
 
-def notices(feed: DataFrame, subs: DataFrame, dedup: bool = True, watermark: str = "1 hour") -> DataFrame:
-    """One notice a group and change: a stream-static join, then state bounded by the watermark."""
-    found = match(feed, subs, dedup=False)
+def notices(feed: DataFrame, subs: DataFrame, dedup: bool = True, watermark: str = "1 hour", splits: Splits | None = None) -> DataFrame:
+    """One notice a group and change: a stream-static join on the zones of a store, then state bounded by the watermark."""
+    found = match(feed, subs, dedup=False, splits=splits)
     return found.withWatermark("ts", watermark).dropDuplicatesWithinWatermark(["group_id", "op", "s", "p", "o"]) if dedup else found
 
 
