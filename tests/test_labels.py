@@ -71,8 +71,41 @@ def test_level_wise_plan_equals_in_task_plan(spark):
     edges = [(f"n{r.randrange(18)}", f"n{r.randrange(18)}") for _ in range(26)] + [("a", "b"), ("b", "a"), ("b", "c"), ("s", "s")]
     df = spark.createDataFrame([("x", a, b) for a, b in edges], "p string, src string, dst string")
     for orient in ("up", "down"):
-        out = label.closure_interval(label.interval(df, orient, local_max=0), orient)
+        out = label.closure_interval(label.interval(df, orient, "deepest" if orient == "up" else "first", orient == "down", local_max=0), orient)
         assert {(x.below, x.above) for x in out.collect()} == reach(edges)
+        out = label.closure_prefix(label.prefix(df, orient, local_max=0), orient)
+        assert {(x.below, x.above) for x in out.collect()} == reach(edges)
+
+
+def test_level_wise_labels_equal_in_task_labels(spark):
+    """The same numbers and labels whatever the size, on a forest with shared nodes."""
+    r = random.Random(9)
+    edges = sorted({(f"n{a:02d}", f"n{b:02d}") for a, b in ((r.randrange(20), r.randrange(20)) for _ in range(30)) if a < b} | {(f"r{k}", f"l{k}") for k in range(9)})
+    df = spark.createDataFrame([("x", a, b) for a, b in edges], "p string, src string, dst string")
+    for tree, compress in (("max_reach", False),):
+        got = {x.node: (x.post, [(i.lo, i.hi) for i in x.ivals], x.depth, x.tree_parent) for x in label.interval(df, "up", tree, compress, local_max=0).collect()}
+        assert got == {n: (post, ivals, depth, parent) for n, _, _, post, ivals, depth, parent in label.label_intervals(edges, "up", tree, compress)}
+    for mode in ("graft", "unfold"):
+        got = {(x.node, x.label, x.kind) for x in label.prefix(df, "up", mode, local_max=0).collect()}
+        assert got == {(n, lab, kind) for n, _, _, lab, kind in label.label_prefixes(edges, "up", mode)}
+
+
+def test_refresh_touches_only_changed_parts(spark):
+    edges = [("a", "b"), ("b", "c"), ("u", "v"), ("v", "w"), ("k", "l")]
+    frame = lambda e: spark.createDataFrame([("x", *t) for t in e], "p string, src string, dst string")
+    before = label.interval(frame(edges)).cache()
+    after, labels = label.refresh(frame(edges), before, frame([("c", "d"), ("w", "u")]), frame([("a", "b")]))
+    now = [("b", "c"), ("u", "v"), ("v", "w"), ("k", "l"), ("c", "d"), ("w", "u")]
+    assert {(r.src, r.dst) for r in after.collect()} == set(now)
+    assert {(r.below, r.above) for r in label.closure_interval(labels).collect()} == reach(now)
+    old, new = ({r.node: (r.post, str(r.ivals)) for r in x.collect()} for x in (before, labels))
+    assert {n for n in ("k", "l") if old[n] == new[n]} == {"k", "l"}
+
+
+def test_upper_bounds_walk_siblings(spark):
+    rows = [("x", lab, "own") for lab in ("a0", "a0a0", "a0a1", "a0a1a0", "a0a1a1", "a1", "a1a0")]
+    got = {r.label: r.upper for r in label.upper_bounds(spark.createDataFrame(rows, "p string, label string, kind string")).collect()}
+    assert got == {"a0": "a1", "a0a0": "a0a1", "a0a1": "a1", "a0a1a0": "a0a1a1", "a0a1a1": "a1", "a1": None, "a1a0": None}
 
 
 def test_level_wise_plan_of_a_long_cycle(spark):

@@ -2,7 +2,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from triplegrid.functions.labels import dyadic_blocks
-from triplegrid.operators import overlay
+from triplegrid.operators import label, overlay, pubsub
 from triplegrid.operators.checkpoints import shared_path
 from triplegrid.operators.joins import range_join
 from triplegrid.operators.patterns import Box, Pattern, Range, Var, bindings, merge_boxes
@@ -57,7 +57,8 @@ def test_dyadic_blocks_cover_exactly(spark):
 def test_zones_hold_every_triple_once_and_prune(spark):
     rows = spark.range(2000).select(F.concat(F.lit("s"), F.col("id")).alias("s"), F.when(F.col("id") % 3 == 0, "a").otherwise("b").alias("p"), F.concat(F.lit("o"), F.col("id") % 50).alias("o"), F.lit("iri").alias("o_kind"))
     store = Store.build(rows, shared_path(spark, "zones"), "zone", 8)
-    assert store.read().exceptAll(rows).isEmpty() and rows.exceptAll(store.read()).isEmpty()
+    held = store.read().select(rows.columns)
+    assert held.exceptAll(rows).isEmpty() and rows.exceptAll(held).isEmpty()
     box = Box({"p": Range("a", "a"), "s": Range("s1", "s1")})
     assert len(store.folders(box)) < len(store.folders(Box()))
 
@@ -81,13 +82,48 @@ def test_overlay_claims():
     assert mean["walk", 512] > 5 * mean["tree", 512]
 
 
-def test_closure_costs():
-    tree = overlay.Tree([(f"g:{d}-{i}", "q", f"g:{d + 1}-{i}") for d in range(17) for i in range(20)], 128)
+def test_closure_costs(spark):
+    """Labelled closures do not wait longer in deeper graphs; iterative ones do, and ask many more peers."""
     cost = {}
-    for depth in (2, 8, 16):
-        levels = [[f"g:{d}-{i}" for i in range(3)] for d in range(depth)]
-        cost[depth] = [overlay.closure_visits(levels, tree, "q", one_range=x)["latency"] for x in (True, False)]
-    assert cost[16][1] > 4 * cost[2][1] and cost[16][0] <= cost[2][0] + tree.depth()
+    for depth in (2, 16):
+        edges = [(f"g:{d}-{i:02d}", "q", f"g:{d + 1}-{i // 2:02d}") for d in range(depth) for i in range(40)]
+        post = {r[0]: r[3:5] for r in label.label_intervals([(a, b) for a, _, b in edges])}
+        text = "{:06d}".format
+        tree = overlay.Tree([(*e, text(post[e[2]][0])) for e in edges], 64)
+        asked, at = [], [f"g:0-{i:02d}" for i in range(0, 40, 8)]
+        for k, node in enumerate(at):
+            path, i = [], int(node[-2:])
+            for d in range(depth):
+                path.append([f"g:{d}-{i:02d}"])
+                i //= 2
+            asked.append((k, path, [(text(a), text(b)) for a, b in post[node][1]]))
+        q = spark.createDataFrame(asked, "qid bigint, levels array<array<string>>, ranges array<struct<lo: string, hi: string>>")
+        for scheme in ("interval", "iterative"):
+            rows = overlay.closure_routed(q, tree, "q", scheme, 3).groupBy("qid").agg({"hop": "max", "peer": "count"}).collect()
+            cost[depth, scheme] = [sum(r[c] for r in rows) / len(rows) for c in ("max(hop)", "count(peer)")]
+    assert cost[16, "interval"][0] <= cost[2, "interval"][0] + 4
+    assert cost[16, "iterative"][0] > 4 * cost[2, "iterative"][0] and cost[16, "iterative"][0] > 3 * cost[16, "interval"][0]
+
+
+def test_latency_after_departures():
+    tree = overlay.Tree([(f"s{i:04d}", f"p{i % 5}", f"o{i % 37:03d}") for i in range(3000)], 256)
+    holder = overlay.shrink(tree, 200)
+    assert len(set(holder)) == 56 and all(holder[h] == h for h in holder)
+    left = tree.bare(holder)
+    box = (None, "p3", "o003")
+    mean = lambda t: sum(max(v[1] for v in t.route(k, box, box, False)) for k in range(60)) / 60
+    assert {v[0] for v in left.route(5, box, box, False)} <= set(holder) and mean(left) <= mean(tree)
+
+
+def test_fragments_are_the_zones_that_boxes_meet(spark):
+    rows = spark.createDataFrame([(f"s{k % 50:02d}", f"p{k % 4}", f"o{k % 23:02d}", "iri") for k in range(2000)], "s string, p string, o string, o_kind string")
+    splits = Store.build(rows, shared_path(spark, "z"), "zone", 24).splits
+    boxes = [Box({"s": Range("s10", "s20")}), Box({"p": Range("p1", "p1"), "o": Range("o05", "o09")}), Box({"o": Range("o07", "o07")}), Box()]
+    subs = pubsub.subscriptions(spark, [(k, "x", b) for k, b in enumerate(boxes)])
+    got = {(r.group_id, r.zone) for r in pubsub.fragment(subs, splits).collect()}
+    assert got == {(k, z) for k, b in enumerate(boxes) for z, zone in enumerate(splits.zones) if zone.overlaps(b)}
+    notices = lambda s: sorted(map(str, pubsub.match(rows.select("s", "p", "o").distinct(), subs, splits=s).collect()))
+    assert notices(splits) == notices(None)
 
 
 def test_ntriples_roundtrip_with_quotes(spark):

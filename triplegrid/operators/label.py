@@ -1,8 +1,9 @@
 """Labels of predicate subgraphs: interval and prefix schemes, and reachability by range instead of by rounds.
 
 Edges are (p, src, dst).  ``interval`` and ``prefix`` label all predicates at once.  Predicates of at most ``LOCAL_MAX`` edges are labelled
-in one task each; larger ones by the level-wise DataFrame plan of ``interval_distributed``.  The edge count decides, so no large
-graph reaches a single task.  Cycles are condensed first: members of one component share a label and reach each other.
+in one task each; larger ones by the level-wise DataFrame plans of ``interval_distributed`` and ``prefix_distributed``.  The edge count
+decides, so no large graph reaches a single task; both ways honour the choice of the tree and of compression and tell the same reachability.
+Cycles are condensed first: members of one component share a label and reach each other.
 """
 
 from __future__ import annotations
@@ -13,7 +14,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.labels import code, merge_intervals, merge_intervals_column, prefixes
+from ..functions.labels import code, code_column, merge_intervals, merge_intervals_column, prefixes
 from .checkpoints import materialise
 from .joins import range_join
 
@@ -170,7 +171,7 @@ def label_prefixes(edges: list[tuple[str, str]], orient: str = "up", mode: str =
             for i, k in enumerate(g.down[c]):
                 labels[k] += [x + code(i) for x in labels[c]]
         for c in g.order:
-            out += [(m, c, g.cyclic(m), x, kind) for m in g.members[c] for kind, xs in (("own", labels[c]), ("root", labels[c][:1])) for x in xs]
+            out += [(m, c, g.cyclic(m), x, kind) for m in g.members[c] for kind, xs in (("own", labels[c]), ("root", [min(labels[c])])) for x in xs]
         return out
     parent, _, kids = _tree(g, "first")
     label: dict[str, str] = {}
@@ -210,12 +211,18 @@ def interval(edges: DataFrame, orient: str = "up", tree: str = "first", compress
     run = lambda e: [(n, c, cy, po, [{"lo": a, "hi": b} for a, b in iv], d, t) for n, c, cy, po, iv, d, t in label_intervals(e, orient, tree, compress)]
     out = _grouped(edges.where(~F.col("p").isin(big)) if big else edges, run, LABELS)
     for p in big:
-        out = out.unionByName(interval_distributed(edges.where(F.col("p") == p).select("src", "dst"), p, orient))
+        out = out.unionByName(interval_distributed(edges.where(F.col("p") == p).select("src", "dst"), p, orient, tree, compress))
     return out
 
 
-def prefix(edges: DataFrame, orient: str = "up", mode: str = "graft", cap: int = UNFOLD_CAP) -> DataFrame:
-    return _grouped(edges, lambda e: label_prefixes(e, orient, mode, cap), PLABELS)
+def prefix(edges: DataFrame, orient: str = "up", mode: str = "graft", cap: int = UNFOLD_CAP, local_max: int = LOCAL_MAX) -> DataFrame:
+    """Prefix labels of each predicate: in one task a predicate up to ``local_max`` edges, else by levels.  Unfolding is for small graphs: its
+    ``cap`` holds in both ways, and grafting is the exact way beyond it."""
+    big = [r.p for r in edges.groupBy("p").count().where(F.col("count") > local_max).select("p").collect()]
+    out = _grouped(edges.where(~F.col("p").isin(big)) if big else edges, lambda e: label_prefixes(e, orient, mode, cap), PLABELS)
+    for p in big:
+        out = out.unionByName(prefix_distributed(edges.where(F.col("p") == p).select("src", "dst"), p, orient, mode, cap))
+    return out
 
 
 def first_above(edges: DataFrame) -> DataFrame:
@@ -262,55 +269,138 @@ def components(edges: DataFrame) -> DataFrame:
     return alone if done is None else done.unionByName(alone)
 
 
-def interval_distributed(edges: DataFrame, p: str, orient: str = "up") -> DataFrame:
-    """The interval labels of one predicate by DataFrame rounds: as many as the graph is deep, each with one or two shuffles."""
+def condensed(edges: DataFrame, orient: str) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(node, comp, cyclic), the distinct edges (a, b) between components, and (comp, depth): the longest path from a source."""
     e = edges if orient == "up" else edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"))
+    e = materialise(e.where("src IS NOT NULL AND dst IS NOT NULL").distinct())
     comp = materialise(components(e))
     sizes = comp.groupBy("comp").agg((F.count("*") > 1).alias("big"))
     loops = e.where("src = dst").select(F.col("src").alias("node")).distinct().withColumn("loop", F.lit(True))
+    nodes = comp.join(sizes, "comp").join(loops, "node", "left").select("node", "comp", (F.col("big") | F.coalesce("loop", F.lit(False))).alias("cyclic"))
     dag = e.join(comp.select(F.col("node").alias("src"), F.col("comp").alias("a")), "src").join(comp.select(F.col("node").alias("dst"), F.col("comp").alias("b")), "dst")
     dag = materialise(dag.where("a <> b").select("a", "b").distinct())
     depth = materialise(comp.select("comp").distinct().withColumn("depth", F.lit(0)))
-    while True:  # the longest path from a source
+    while True:
         pushed = dag.join(depth, dag.a == depth.comp).groupBy("b").agg((F.max("depth") + 1).alias("d"))
-        new = materialise(depth.join(pushed, depth.comp == pushed.b, "left").select("comp", F.greatest("depth", F.coalesce("d", "depth")).alias("depth")))
-        same = new.agg(F.sum("depth")).first()[0] == depth.agg(F.sum("depth")).first()[0]
-        depth = new
-        if same:
-            break
-    tree = materialise(depth.join(dag.groupBy("b").agg(F.min("a").alias("parent")), F.col("comp") == F.col("b"), "left").select("comp", "parent", "depth"))
-    top = tree.agg(F.max("depth")).first()[0] or 0
-    size = tree.where("false").select("comp", "parent", F.lit(0).cast("bigint").alias("size"))
-    sized = None
-    # tree depth differs from path depth, but children are always deeper, so levels still go bottom-up
+        new = materialise(depth.join(pushed, depth.comp == pushed.b, "left").select("comp", F.greatest("depth", F.coalesce("d", "depth")).alias("depth"), F.col("depth").alias("old")))
+        depth = new.select("comp", "depth")
+        if new.where("depth <> old").isEmpty():
+            return materialise(nodes), dag, depth
+
+
+def spanning_tree(dag: DataFrame, depth: DataFrame, rule: str) -> DataFrame:
+    """(comp, parent, depth): the parent is the first by name, the deepest, or the one that reaches most; roots have none."""
+    own = dag.join(depth.select(F.col("comp").alias("a"), F.col("depth").alias("d")), "a")
+    if rule == "max_reach":
+        closed, _ = iterative(dag.select(F.col("a").alias("src"), F.col("b").alias("dst")))
+        reach = closed.groupBy(F.col("below").alias("a")).agg(F.count("*").alias("n"))
+        own = own.join(reach, "a")
+    key = {"first": F.lit(0), "deepest": -F.col("d"), "max_reach": -F.col("n") if rule == "max_reach" else F.lit(0)}[rule]
+    chosen = own.groupBy("b").agg(F.min(F.struct(key.alias("k"), "a")).alias("m"))
+    return materialise(depth.join(chosen, F.col("comp") == F.col("b"), "left").select("comp", F.col("m.a").alias("parent"), "depth"))
+
+
+def levels_of(frames: list[DataFrame]) -> DataFrame:
+    """All levels as one frame: each was written once, by its own round."""
+    out = frames[0]
+    for f in frames[1:]:
+        out = out.unionByName(f)
+    return out
+
+
+def sums_before(rows: DataFrame, size: str, name: str) -> DataFrame:
+    """Adds the sum of ``size`` over all rows that come before in order of ``name``, without one task for all: ranges, their sums, and sums within."""
+    dealt = materialise(rows.repartitionByRange(name).withColumn("_part", F.spark_partition_id()))
+    parts = dealt.groupBy("_part").agg(F.sum(size).alias("_s"))  # one row a partition
+    first = parts.select("_part", F.coalesce(F.sum("_s").over(Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("_first"))
+    within = Window.partitionBy("_part").orderBy(name).rowsBetween(Window.unboundedPreceding, -1)
+    return dealt.join(first, "_part").withColumn("before", F.col("_first") + F.coalesce(F.sum(size).over(within), F.lit(0))).drop("_part", "_first")
+
+
+def interval_distributed(edges: DataFrame, p: str, orient: str = "up", tree: str = "first", compress: bool = True) -> DataFrame:
+    """The interval labels of one predicate by DataFrame rounds: as many as the graph is deep, each with one or two shuffles and one write of its level."""
+    nodes, dag, depth = condensed(edges, orient)
+    trunk = spanning_tree(dag, depth, tree)
+    top = trunk.agg(F.max("depth")).first()[0] or 0
+    # path depth: children are always deeper than their parents, so levels go bottom-up
+    sized: list[DataFrame] = []
     for d in range(top, -1, -1):
-        below = sized.groupBy("parent").agg(F.sum("size").alias("s")) if sized is not None else size.groupBy("parent").agg(F.sum("size").alias("s"))
-        level = tree.where(F.col("depth") == d).alias("t").join(below.withColumnRenamed("parent", "q"), F.col("comp") == F.col("q"), "left")
-        level = level.select("comp", "parent", (F.coalesce("s", F.lit(0)) + 1).alias("size"), "depth")
-        sized = materialise(level if sized is None else sized.unionByName(level))
+        level = trunk.where(F.col("depth") == d)
+        if sized:
+            below = levels_of(sized).where("parent IS NOT NULL").groupBy(F.col("parent").alias("q")).agg(F.sum("size").alias("s"))
+            level = level.join(below, F.col("comp") == F.col("q"), "left").select("comp", "parent", "depth", (F.coalesce("s", F.lit(0)) + 1).alias("size"))
+        else:
+            level = level.withColumn("size", F.lit(1).cast("bigint"))
+        sized.append(materialise(level.select("comp", "parent", "depth", F.col("size").cast("bigint").alias("size"))))
+    every = levels_of(sized)
     siblings = Window.partitionBy("parent").orderBy("comp").rowsBetween(Window.unboundedPreceding, -1)
-    offset = materialise(sized.withColumn("before", F.coalesce(F.sum("size").over(siblings), F.lit(0))))
-    placed = None
+    children = every.where("parent IS NOT NULL").withColumn("before", F.coalesce(F.sum("size").over(siblings), F.lit(0)))
+    offset = materialise(sums_before(every.where("parent IS NULL"), "size", "comp").select("comp", "parent", "depth", "size", "before").unionByName(children.select("comp", "parent", "depth", "size", "before")))
+    placed: list[DataFrame] = []
     for d in range(top + 1):
         level = offset.where(F.col("depth") == d)
-        if placed is None:
-            now = level.select("comp", "parent", "size", "depth", (F.col("before") + 1).alias("start"))
-        else:
-            up = placed.select(F.col("comp").alias("q"), F.col("start").alias("qs"))
-            now = level.join(up, level.parent == up.q, "left").select("comp", "parent", "size", "depth", (F.coalesce("qs", F.lit(1)) + F.col("before")).alias("start"))
-        placed = materialise(now if placed is None else placed.unionByName(now))
-    own = placed.withColumn("post", F.col("start") + F.col("size") - 1)
-    known = None
+        roots = level.where("parent IS NULL").select("comp", "parent", "depth", "size", (F.col("before") + 1).alias("start"))
+        if placed:
+            up = levels_of(placed).select(F.col("comp").alias("q"), F.col("start").alias("qs"))
+            roots = roots.unionByName(level.join(up, F.col("parent") == F.col("q")).select("comp", "parent", "depth", "size", (F.col("qs") + F.col("before")).alias("start")))
+        placed.append(materialise(roots))
+    own = levels_of(placed).withColumn("post", F.col("start") + F.col("size") - 1)
+    known: list[DataFrame] = []
     for d in range(top, -1, -1):
         level = own.where(F.col("depth") == d).select("comp", F.array(F.struct(F.col("start").alias("lo"), F.col("post").alias("hi"))).alias("mine"))
-        if known is not None:
-            got = dag.join(known, dag.b == known.comp).groupBy("a").agg(F.flatten(F.collect_list("ivals")).alias("got"))
-            level = level.join(got, level.comp == got.a, "left").select("comp", F.concat("mine", F.coalesce("got", F.array().cast("array<struct<lo: bigint, hi: bigint>>"))).alias("mine"))
-        level = level.select("comp", merge_intervals_column(F.col("mine")).alias("ivals"))
-        known = materialise(level if known is None else known.unionByName(level))
-    out = comp.join(own.select("comp", "post", "depth", F.col("parent").alias("tree_parent")), "comp").join(known, "comp").join(sizes, "comp").join(loops, "node", "left")
-    cyclic = F.col("big") | F.coalesce("loop", F.lit(False))
-    return out.select(F.lit(p).alias("p"), "node", "comp", cyclic.alias("cyclic"), "post", "ivals", F.col("depth").cast("int"), "tree_parent")
+        if known:
+            got = dag.join(levels_of(known), F.col("b") == F.col("comp")).groupBy("a").agg(F.array_distinct(F.flatten(F.collect_list("ivals"))).alias("got"))
+            level = level.join(got, F.col("comp") == F.col("a"), "left").select("comp", F.concat("mine", F.coalesce("got", F.array().cast("array<struct<lo: bigint, hi: bigint>>"))).alias("mine"))
+        merged = merge_intervals_column(F.col("mine")) if compress else F.array_sort(F.array_distinct("mine"))
+        known.append(materialise(level.select("comp", merged.alias("ivals"))))
+    out = nodes.join(own.select("comp", "post", "depth", F.col("parent").alias("tree_parent")), "comp").join(levels_of(known), "comp")
+    return out.select(F.lit(p).alias("p"), "node", "comp", "cyclic", "post", "ivals", F.col("depth").cast("int"), "tree_parent")
+
+
+def prefix_distributed(edges: DataFrame, p: str, orient: str = "up", mode: str = "graft", cap: int = UNFOLD_CAP) -> DataFrame:
+    """The prefix labels of one predicate by DataFrame rounds, a level at a time; siblings are numbered by sums over ranges where they are roots."""
+    nodes, dag, depth = condensed(edges, orient)
+    top = depth.agg(F.max("depth")).first()[0] or 0
+    unfold = mode == "unfold"
+    if unfold:  # every edge is one of the tree; a node has a label for each path
+        kept = dag.join(depth.select(F.col("comp").alias("b"), "depth"), "b").select(F.col("b").alias("comp"), F.col("a").alias("parent"), "depth")
+        sources = depth.where("depth = 0").select("comp", F.lit(None).cast("string").alias("parent"), "depth")
+        trunk = sources.unionByName(kept)
+    else:
+        trunk = spanning_tree(dag, depth, "first")
+    by = Window.partitionBy("parent").orderBy("comp")
+    children = trunk.where("parent IS NOT NULL").withColumn("i", F.row_number().over(by) - 1)
+    roots = sums_before(trunk.where("parent IS NULL").withColumn("one", F.lit(1)), "one", "comp").withColumn("i", F.col("before"))
+    coded = materialise(roots.select("comp", "parent", "depth", code_column(F.col("i")).alias("code")).unionByName(children.select("comp", "parent", "depth", code_column(F.col("i")).alias("code"))))
+    labelled: list[DataFrame] = []
+    total = 0
+    for d in range(top + 1):
+        level = coded.where(F.col("depth") == d)
+        now = level.where("parent IS NULL").select("comp", F.col("code").alias("label"))
+        if labelled:
+            up = levels_of(labelled).select(F.col("comp").alias("q"), F.col("label").alias("ql"))
+            now = now.unionByName(level.join(up, F.col("parent") == F.col("q")).select("comp", F.concat("ql", "code").alias("label")))
+        labelled.append(materialise(now))
+        if unfold:
+            total += labelled[-1].count()
+            if total > cap:
+                raise TooManyPaths(f"{total} labels, cap {cap}")
+    own = levels_of(labelled)
+    if unfold:
+        reach = own.groupBy("comp").agg(F.min("label").alias("x"))
+    else:
+        known: list[DataFrame] = []
+        for d in range(top, -1, -1):  # a node covers its own label and what its children cover, without what a shorter one covers
+            every = own.join(depth.where(F.col("depth") == d), "comp").select("comp", F.col("label").alias("x"))
+            if known:
+                here = every.select(F.col("comp").alias("a")).distinct()
+                every = every.unionByName(dag.join(here, "a").join(levels_of(known), F.col("b") == F.col("comp")).select(F.col("a").alias("comp"), "x").distinct())
+            shorter = every.select("comp", "x", F.explode(F.slice(prefixes(F.col("x")), 1, F.greatest(F.size(prefixes(F.col("x"))) - 1, F.lit(0)))).alias("y"))
+            covered = shorter.join(every.select("comp", F.col("x").alias("y")), ["comp", "y"], "left_semi").select("comp", "x").distinct()
+            known.append(materialise(every.distinct().join(covered, ["comp", "x"], "left_anti")))
+        reach = levels_of(known)
+    rows = own.select("comp", F.col("label"), F.lit("own").alias("kind")).unionByName(reach.select("comp", F.col("x").alias("label"), F.lit("root").alias("kind")))
+    return nodes.join(rows, "comp").select(F.lit(p).alias("p"), "node", "comp", "cyclic", "label", "kind")
 
 
 def closure_interval(labels: DataFrame, orient: str = "up", include_self: bool = False) -> DataFrame:

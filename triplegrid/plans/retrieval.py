@@ -139,6 +139,20 @@ def m2_distributed(kb):
     return pairs(label.closure_interval(materialise(label.interval(sc_edges(kb), "down", local_max=0)), "down"))
 
 
+@query("m3_distributed_labels", PAIRS)
+def m3_distributed(kb):
+    return pairs(label.closure_prefix(materialise(label.prefix(sc_edges(kb), "down", local_max=0)), "down"))
+
+
+@query("m6_refresh", f"WITH RECURSIVE {closure_cte('c', f"SELECT s, o FROM ({SC}) q WHERE NOT (s = 'Supplier' AND o = 'Vendor') UNION ALL SELECT 'Vendor', 'Product'")} SELECT DISTINCT a AS below, b AS above FROM c")
+def m6(kb):
+    """Labels after one edge went and one came: only the parts that these touch are labelled again."""
+    edges = materialise(sc_edges(kb).distinct())
+    change = lambda a, b: kb.spark.createDataFrame([("sc", a, b)], "p string, src string, dst string")
+    _, labels = label.refresh(edges, materialise(label.interval(edges, "up")), change("Vendor", "Product"), change("Supplier", "Vendor"))
+    return pairs(label.closure_interval(labels, "up"))
+
+
 @query("m2a_tree_variants", f"WITH RECURSIVE {closure_cte('c', SC)} SELECT t AS tree, count(*) AS n FROM (SELECT DISTINCT a, b FROM c), (VALUES ('deepest'), ('first'), ('max_reach')) v(t) GROUP BY t")
 def m2a(kb):
     edges = materialise(sc_edges(kb))
