@@ -71,6 +71,21 @@ def test_deletion_keeps_what_has_other_support(spark):
     assert both == fixpoint(set(given) - {given[0], given[3]})
 
 
+def test_deltas_equal_the_naive_fixpoint(spark):
+    """Deletions and updates of facts, types and schema triples, on random schemas with cycles."""
+    for seed in (1, 2):
+        r = random.Random(seed)
+        names, classes = [f"p{i}" for i in range(4)], [f"C{i}" for i in range(5)]
+        triples = {(r.choice(names), "sp", r.choice(names)) for _ in range(5)} | {(r.choice(classes), "sc", r.choice(classes)) for _ in range(6)}
+        triples |= {(r.choice(names), r.choice(["domain", "range"]), r.choice(classes)) for _ in range(4)}
+        triples |= {(f"i{r.randrange(5)}", r.choice(names), f"i{r.randrange(5)}") for _ in range(9)} | {(f"i{r.randrange(5)}", "type", r.choice(classes)) for _ in range(4)}
+        gone = set(r.sample(sorted(triples), 6))
+        new = {("i0", "p1", "i9"), ("p2", "sp", "p3"), ("C0", "sc", "C4"), ("i7", "type", "C1")}
+        kb = frame(spark, sorted(triples)).cache()
+        assert as_set(rules.delete(kb, frame(spark, gone))) == fixpoint(triples - gone)
+        assert as_set(rules.update(kb, frame(spark, gone), frame(spark, new))) == fixpoint((triples - gone) | new)
+
+
 def test_one_sided_deletion_forgets_assertions(spark):
     given = [("a", "sp", "b"), ("u", "a", "v"), ("u", "b", "v")]
     kb = frame(spark, given)

@@ -86,14 +86,14 @@ def p9(kb):
     return rules.materialize(small_kb(kb, *ALL_FACTS, types=ALL_TYPES))
 
 
-@query("p9_materialize_prefix", sql_of("SELECT p, count(*) AS n FROM allt GROUP BY p", *ALL_FACTS, types=ALL_TYPES))
+@query("p9_materialize_prefix", sql_of("SELECT s, p, o FROM allt", *ALL_FACTS, types=ALL_TYPES))
 def p9_prefix(kb):
-    return rules.materialize(small_kb(kb, *ALL_FACTS, types=ALL_TYPES), scheme="prefix").groupBy("p").agg(F.count("*").alias("n"))
+    return rules.materialize(small_kb(kb, *ALL_FACTS, types=ALL_TYPES), scheme="prefix")
 
 
-@query("p9_materialize_iterative", sql_of("SELECT p, count(*) AS n FROM allt GROUP BY p", *ALL_FACTS, types=ALL_TYPES))
+@query("p9_materialize_iterative", sql_of("SELECT s, p, o FROM allt", *ALL_FACTS, types=ALL_TYPES))
 def p9_iterative(kb):
-    return rules.materialize(small_kb(kb, *ALL_FACTS, types=ALL_TYPES), scheme="iterative").groupBy("p").agg(F.count("*").alias("n"))
+    return rules.materialize(small_kb(kb, *ALL_FACTS, types=ALL_TYPES), scheme="iterative")
 
 
 @query("p9_subset", sql_of("SELECT s, p, o FROM kb UNION SELECT s, p, o FROM inherited UNION SELECT a, 'sp', b FROM spc", *PARTY))

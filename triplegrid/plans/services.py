@@ -410,8 +410,9 @@ def w6(kb):
     """Mean latency by network size, system and query kind, over twenty origins a query."""
     points = sampled_points(kb)
     q = {k: materialise(query_set(kb, k, n)) for k, n in (("x", SIMULATED), ("z", SIMULATED), ("xz", 10))}
-    sizes = [n for n in (16, 64, 256, 1024, 4096, 16384) if n == 16 or 8 * n <= len(points)]
-    return together(f for n in sizes for systems in [overlays(kb, n, points)] for kind, some in q.items() for f in latencies(some, systems, kind, n))
+    sizes = [n for n in (16, 64, 256, 1024, 4096, 16384, 65536) if n == 16 or 2 * n <= len(points)]
+    # rangeXZ reaches a share of all peers, so its visits grow with the network: it is routed up to 4,096 peers
+    return together(f for n in sizes for systems in [overlays(kb, n, points)] for kind, some in q.items() if kind != "xz" or n <= 4096 for f in latencies(some, systems, kind, n))
 
 
 CLOSURE_PEERS = 256
@@ -491,7 +492,7 @@ def o7(kb):
     """Mean latency at sizes passed while the overlay grows by one split a step, and again while peers leave at random."""
     points, out = sampled_points(kb), []
     q = materialise(query_set(kb, "x", SIMULATED))
-    sizes = [n for n in (64, 256, 1024, 4096) if n == 64 or 8 * n <= len(points)]
+    sizes = [n for n in (64, 256, 1024, 4096, 16384, 65536) if n == 64 or 2 * n <= len(points)]
     for n in sizes:
         out += list(f.withColumn("stage", F.lit("growing")) for f in latencies(q, {"tree": overlay.Tree(points, n)}, "x", n))
     full = overlay.Tree(points, sizes[-1])
