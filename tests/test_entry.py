@@ -16,11 +16,22 @@ def test_flagship(spark):
     assert entry.entry(spark).count() > 0
 
 
+def test_boxes_read_few_folders(spark):
+    """Patterns with a constant and transitive boxes read a fraction of the store."""
+    rows = entry.queries()["c12_folders"](spark, SF).collect()
+    assert all(r.folders <= r.zones // 2 for r in rows if r.query != "q7_o") and any(r.query.startswith("above_") for r in rows)
+
+
 def test_every_oracle_has_a_query():
     assert set(entry.oracle_sql()) <= set(entry.queries())
 
 
-@pytest.mark.parametrize("name", ["p9_materialize", "q12_conjunctive", "m2_interval_reach", "m3_prefix_reach", "s4_match", "w5_batch_answers_x", "p6_delete_sp"])
+COMPARED = """p9_materialize q12_conjunctive q12a_top_objects m1_store_tuples m1_transitive_box m2_interval_reach m3_prefix_reach m3b_upper_bound q1_spo q4_s q5_po q7_o q8_all q9_box
+q11_disjunctive_or q13_prefix_up q14_interval_up q15_is_above q17_domains q17_event_chain q19_virtual_product q19_virtual_agent w1_range_x w3_range_xz w5_batch_answers_x w5_batch_answers_xz
+s1_subscriptions s2_compound s4_match s9_topic_vs_content s10_unsubscribe p6_delete_sp p6f_delete_fact p8_update p10_duplicates w7_prefix_depth4 o2_hash_latency o3_walk_latency""".split()
+
+
+@pytest.mark.parametrize("name", COMPARED)
 def test_query_equals_sql(spark, name):
     con = duckdb.connect()
     for t in TABLES:

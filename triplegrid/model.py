@@ -149,6 +149,22 @@ class Kb:
     def table(self, name: str) -> DataFrame:
         return self.spark.read.parquet(f"{self.sf_dir}/{name}.parquet")
 
+    def fingerprint(self) -> str:
+        """Names the session and the state of the tables: what was built from them is good for as long as this stays the same."""
+        context = self.spark.sparkContext
+        path = context._jvm.org.apache.hadoop.fs.Path
+        fs, seen = path(self.sf_dir).getFileSystem(context._jsc.hadoopConfiguration()), [context.applicationId, self.sf_dir]
+        for t in TABLES:
+            at = path(f"{self.sf_dir}/{t}.parquet")
+            seen += [f"{f.getPath().getName()} {f.getLen()} {f.getModificationTime()}" for f in (fs.listStatus(at) if fs.exists(at) else [])]
+        return "|".join(seen)
+
+    def there(self, where: str) -> bool:
+        """Whether a folder exists."""
+        context = self.spark.sparkContext
+        p = context._jvm.org.apache.hadoop.fs.Path(where)
+        return p.getFileSystem(context._jsc.hadoopConfiguration()).exists(p)
+
     def sql(self, text: str) -> DataFrame:
         """SQL in which bare table names stand for this directory's tables; nothing is registered."""
         import re

@@ -205,13 +205,13 @@ def p12(kb):
 
 HELD = facts_sql("placedBy", "suppliedBy", "containsPart")
 _LESS = f"SELECT * FROM ({union_sql([HELD, ontology_sql('fixed')])}) t WHERE NOT (s = 'suppliedBy' AND p = 'sp')"
-_CLOSED: dict[tuple[str, str, str], tuple[str, str]] = {}
+_CLOSED: dict[tuple[str, str], tuple[str, str]] = {}
 
 
 def stored(kb, name, asserted):
     """The asserted triples and their closure as tables, written once a session and directory: what deletions and updates work on."""
-    key = (kb.spark.sparkContext.applicationId, kb.sf_dir, name)
-    if key not in _CLOSED:
+    key = (kb.fingerprint(), name)
+    if key not in _CLOSED or not all(map(kb.there, _CLOSED[key])):
         paths = shared_path(kb.spark, f"{name}-asserted"), shared_path(kb.spark, f"{name}-closed")
         asserted().select("s", "p", "o", "o_kind").write.parquet(paths[0])
         rules.materialize(kb.spark.read.parquet(paths[0])).write.parquet(paths[1])

@@ -33,7 +33,7 @@ def pairs(df):
 
 TRANSITIVE = ("inRegion", "partOfDomain", "replyTo", "nextEvent", "sameBlock")
 ZONES = 64
-_STORES: dict[tuple[str, str], tuple[Store, str, str]] = {}
+_STORES: dict[str, tuple[Store, str, str]] = {}
 
 
 def edges_of(df):
@@ -45,8 +45,8 @@ def kb_store(kb) -> tuple[Store, DataFrame, DataFrame]:
 
     Objects of ``type`` carry the number of their class from general to special, so the members of a class are one range.
     """
-    key = (kb.spark.sparkContext.applicationId, kb.sf_dir)
-    if key not in _STORES:
+    key = kb.fingerprint()
+    if key not in _STORES or not kb.there(_STORES[key][0].root):
         up = edges_of(kb.triples(*TRANSITIVE).unionByName(kb.ontology().where("p IN ('sc', 'sp')")))
         classes = label.interval(sc_edges(kb), "down").withColumn("p", F.lit("type"))
         paths = [shared_path(kb.spark, n) for n in ("kb", "labels", "plabels")]
@@ -61,7 +61,7 @@ def kb_store(kb) -> tuple[Store, DataFrame, DataFrame]:
 
 def kb_statistics(kb) -> dict[str, tuple]:
     """Counts and frequent objects of each predicate, for ordering members: read from the store once a session and directory."""
-    key = (kb.spark.sparkContext.applicationId, kb.sf_dir)
+    key = kb.fingerprint()
     if key not in _STATISTICS:
         rows = kb_store(kb)[0].read()
         frequent: dict[str, dict[str, int]] = {}
@@ -71,7 +71,7 @@ def kb_statistics(kb) -> dict[str, tuple]:
     return _STATISTICS[key]
 
 
-_STATISTICS: dict[tuple[str, str], dict[str, tuple]] = {}
+_STATISTICS: dict[str, dict[str, tuple]] = {}
 
 
 def above_in_store(kb, p: str, scheme: str = "interval"):
