@@ -160,15 +160,18 @@ def sketches(classes: DataFrame, name: str) -> DataFrame:
     return classes.select(F.col("node").alias(name), F.struct("n", "level", "sketch", "halved").alias(f"s{name}"))
 
 
-def maybe_in(texts: DataFrame, ids: DataFrame) -> DataFrame:
-    """Texts whose id is in ``ids``, and perhaps a few more: a bitmap of ``FILTER`` hash values, 8 MB at most whatever the data, is
-    broadcast instead of shuffling the texts.  The joins that follow are exact."""
+def maybe_in(rows: DataFrame, of: str, ids: DataFrame) -> DataFrame:
+    """``rows`` with ``_maybe``: true where the id in column ``of`` is in ``ids``, and perhaps for a few more.
+
+    A bitmap of ``FILTER`` hash values, 8 MB at most whatever the data, is broadcast instead of shuffling the rows.  The joins that follow are exact.
+    """
     slot = lambda c: F.pmod(F.xxhash64(c), F.lit(FILTER)) + 1
     bits = ids.groupBy(F.bitmap_bucket_number(slot("id")).alias("_k")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(slot("id"))).alias("_bits"))
-    at = F.bitmap_bit_position(slot("doc_id"))
+    at = F.bitmap_bit_position(slot(of))
     byte = F.conv(F.hex(F.expr("substring(_bits, cast(_at div 8 + 1 AS int), 1)")), 16, 10).cast("int")
-    near = texts.withColumn("_at", at).join(F.broadcast(bits), F.bitmap_bucket_number(slot("doc_id")) == F.col("_k"))
-    return near.where(byte.bitwiseAND(F.pow(F.lit(2), F.col("_at") % 8).cast("int")) > 0).select("doc_id", "text")
+    near = rows.withColumn("_at", at).join(F.broadcast(bits), F.bitmap_bucket_number(slot(of)) == F.col("_k"), "left")
+    hit = F.coalesce(byte.bitwiseAND(F.pow(F.lit(2), F.col("_at") % 8).cast("int")) > 0, F.lit(False))
+    return near.withColumn("_maybe", hit).drop("_at", "_k", "_bits")
 
 
 def confirmed(pairs: DataFrame, classes: DataFrame, docs: DataFrame, words: int, percent: int) -> DataFrame:
@@ -177,7 +180,7 @@ def confirmed(pairs: DataFrame, classes: DataFrame, docs: DataFrame, words: int,
     near = materialise(near.select("u", "v"), "near")
     nodes = near.select(F.col("u").alias("node")).unionByName(near.select(F.col("v").alias("node"))).distinct()
     wanted = materialise(classes.select("node", "id", "n", "k1", "k2").join(nodes, "node"), "wanted")
-    texts = maybe_in(need(docs, "doc_id", "text").withColumn("doc_id", F.col("doc_id").cast("long")), wanted.select("id"))
+    texts = maybe_in(need(docs, "doc_id", "text").withColumn("doc_id", F.col("doc_id").cast("long")), "doc_id", wanted.select("id")).where("_maybe").drop("_maybe")
     sets = texts.mapInArrow(set_arrays(words), "id long, n long, k1 long, k2 long, set array<bigint>").join(wanted, ["id", "n", "k1", "k2"]).select("node", "set")
     sets = materialise(sets, "sets").dropDuplicates(["node"])
     both = near.join(sets.select(F.col("node").alias("u"), F.col("set").alias("a")), "u").join(sets.select(F.col("node").alias("v"), F.col("set").alias("b")), "v")
@@ -322,16 +325,25 @@ def with_set_key(words: int):
 
 
 def representatives(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
-    """The rows of ``docs`` that stand for their groups.  Rows without an id all stay; of rows that repeat an id and a set one stays, whichever."""
-    told = materialise(groups(docs, words, percent).where("doc_id IS NOT NULL AND kept").select("doc_id", "set_key"), "kept")
-    rows = need(docs, "doc_id").where("doc_id IS NOT NULL").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg((F.count("*") > 1).alias("repeats"))
-    ids = materialise(rows.join(told.select("doc_id").distinct(), "doc_id"), "ids")
+    """The rows of ``docs`` that stand for their groups.  Rows without an id all stay; of rows that repeat an id and a set one stays, whichever.
+
+    Most rows stay, so only the others' ids are looked for: texts whose id is surely not among them are not shuffled.
+    """
+    told = materialise(groups(docs, words, percent).where("doc_id IS NOT NULL").select("doc_id", "set_key", "kept"), "told")
+    by = told.groupBy(F.col("doc_id").alias("id")).agg((F.count("*") > 1).alias("repeats"), F.max("kept").alias("stays"))
+    odd = materialise(by.where("repeats OR NOT stays"), "odd")
     row = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col("doc_id").cast("long").alias("_id"))
-    of = lambda flag: row.join(ids.where(flag).select(F.col("doc_id").alias("_id")), "_id", "left_semi")
-    keyed = of(F.col("repeats")).select("row", F.col("row.text").alias("text")).mapInArrow(with_set_key(words), f"row {row.schema['row'].dataType.simpleString()}, set_key long")
-    chosen = keyed.withColumn("_id", F.col("row.doc_id").cast("long")).join(told.withColumnRenamed("doc_id", "_id"), ["_id", "set_key"], "left_semi").dropDuplicates(["_id", "set_key"])
-    unnamed = row.where("_id IS NULL")
-    return of(~F.col("repeats")).select("row.*").unionByName(chosen.select("row.*")).unionByName(unnamed.select("row.*"))
+    row = maybe_in(row, "_id", odd.select("id"))
+    plain = row.where("_id IS NULL OR NOT _maybe").select("row.*")
+    looked_up = row.where("_id IS NOT NULL AND _maybe").select("row", "_id")
+    passed = looked_up.join(odd.select(F.col("id").alias("_id")), "_id", "left_anti").select("row.*")
+    several = odd.where("repeats AND stays").select(F.col("id").alias("_id"))
+    if several.isEmpty():
+        return plain.unionByName(passed)
+    keyed = looked_up.join(several, "_id", "left_semi").select("row", F.col("row.text").alias("text")).mapInArrow(with_set_key(words), f"row {row.schema['row'].dataType.simpleString()}, set_key long")
+    kept = told.where("kept").select(F.col("doc_id").alias("_id"), "set_key").distinct()
+    chosen = keyed.withColumn("_id", F.col("row.doc_id").cast("long")).join(kept, ["_id", "set_key"], "left_semi").dropDuplicates(["_id", "set_key"])
+    return plain.unionByName(passed).unionByName(chosen.select("row.*"))
 
 
 def op9_near_dup(spark: SparkSession, sf_dir: str) -> DataFrame:
