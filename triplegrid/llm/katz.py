@@ -215,9 +215,12 @@ def dealt(model: Model, parts: int, hot_from: int):
             if a == b:
                 continue
             runs = np.flatnonzero(np.concatenate([[True], h[a + 1 : b] != h[a : b - 1]]))
-            uw, wi = np.unique(w[a:b], return_inverse=True)
+            numbers = number[w[a:b]]
+            _, first = np.unique(numbers, return_index=True)
+            # a word's number stands at each of its bigrams: a list of the cell's words would grow with the number of partitions
             yield k, squeeze(
-                number[h[a:b][runs]], count[h[a:b][runs]], np.diff(np.append(runs, b - a)), number[uw], count[uw], wi.astype(np.uint32), trained[a:b].astype(np.uint32), times[a:b].astype(np.uint32), doc[ends[a] : ends[b]],
+                number[h[a:b][runs]], count[h[a:b][runs]], np.diff(np.append(runs, b - a)), numbers, count[w[a:b][first]],
+                trained[a:b].astype(np.uint32), times[a:b].astype(np.uint32), doc[ends[a] : ends[b]],
             )
 
     def run(batches):
@@ -253,16 +256,17 @@ def merged(model: Model, hot_from: int):
         contexts, hi = np.unique(np.concatenate([c[0] for c in parts]), return_inverse=True)
         words, wi = np.unique(np.concatenate([c[3] for c in parts]), return_inverse=True)
         of_context, of_word = np.zeros(len(contexts), np.int64), np.zeros(len(words), np.int64)
-        of_context[hi], of_word[wi] = np.concatenate([c[1] for c in parts]), np.concatenate([c[4] for c in parts])
+        of_context[hi] = np.concatenate([c[1] for c in parts])
         keys, ha, wa = [], 0, 0
         for c in parts:
+            of_word[np.searchsorted(words, np.unique(c[3]))] = c[4]
             h = np.repeat(hi[ha : ha + len(c[0])], c[2])
-            keys.append(h * len(words) + wi[wa : wa + len(c[3])][c[5]])
+            keys.append(h * len(words) + wi[wa : wa + len(c[3])])
             ha, wa = ha + len(c[0]), wa + len(c[3])
         del wi
         uniq, inverse = np.unique(np.concatenate(keys), return_inverse=True)
         keys.clear()
-        count = np.bincount(inverse, weights=np.concatenate([c[6] for c in parts])).astype(np.int64)
+        count = np.bincount(inverse, weights=np.concatenate([c[5] for c in parts])).astype(np.int64)
         h, w = np.divmod(uniq, len(words))
         word = of_word[w]
         low = np.bincount(count[count <= K + 1], minlength=K + 2)[1:]
@@ -273,12 +277,12 @@ def merged(model: Model, hot_from: int):
             hot.append({"h": int(contexts[k]), "total": int(of_context[k]), "low": np.bincount(c[c <= K], minlength=K + 1)[1:].tolist(), "seen": float(model.unigram(word[a:b][c > 0]).sum())})
         cells, at = [], 0
         for n, c in zip(numbers, parts, strict=True):
-            which = inverse[at : at + len(c[5])]
+            which = inverse[at : at + len(c[3])]
             at += len(which)
             order = np.argsort(which)  # ascending numbers are small steps
-            times, ends = c[7][order].astype(np.int64), np.cumsum(c[7].astype(np.int64))
-            first = (ends - c[7])[order]
-            doc = c[8][np.repeat(first - (np.cumsum(times) - times), times) + np.arange(len(c[8]))]
+            times, ends = c[6][order].astype(np.int64), np.cumsum(c[6].astype(np.int64))
+            first = (ends - c[6])[order]
+            doc = c[7][np.repeat(first - (np.cumsum(times) - times), times) + np.arange(len(c[7]))]
             cells.append({"batch": n, "body": squeeze(np.diff(which[order], prepend=0).astype(np.uint32), times.astype(np.uint32), doc)})
         body = squeeze(contexts, of_context, np.bincount(h, minlength=len(contexts)).astype(np.uint32), words, of_word, w.astype(np.uint32), count, hot_at)
         return pa.table([pa.array([v], t) for v, t in zip((p, body, low.tolist(), hot, cells), _TABLE.types, strict=True)], schema=_TABLE)
