@@ -148,9 +148,11 @@ def mix(docs: DataFrame, weights=WEIGHTS, share: float = 1.0, cap: int = CAP, se
     whole = F.col("cut").isNull() | (F.col("_bucket") < F.col("cut")) | ((F.col("_bucket") == F.col("cut")) & (place <= F.col("last")))
     within = F.col("_odd.some") < F.col("_odd.all")
     plain = rows.where(~F.coalesce(within, F.lit(False))).withColumn("drawn", (F.col("_x").isNotNull() & F.coalesce(whole | F.col("_odd").isNotNull(), F.lit(False))).cast("long"))
+    keep = ["_doc", F.col("_size").alias("size"), "source_size", "target", (F.col("whole") + F.col("drawn")).alias("copies")]
+    if ends.where(F.exists("odd", lambda x: x["some"] < x["all"])).isEmpty():  # the cut parts no equal rows: one scan does
+        return plain.select(*keep)
     nth = F.row_number().over(Window.partitionBy("_src", "_id", "_size").orderBy("_x"))
     split = rows.where(within).withColumn("drawn", (nth <= F.col("_odd.some")).cast("long"))
-    keep = ["_doc", F.col("_size").alias("size"), "source_size", "target", (F.col("whole") + F.col("drawn")).alias("copies")]
     return plain.select(*keep).unionByName(split.select(*keep))
 
 
