@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import documents, materialise, need
+from .common import documents, materialise, need, trimmed
 from .components import components
 from .squeeze import release
 from .words import mix, words_of
@@ -181,7 +181,7 @@ def confirmed(pairs: DataFrame, classes: DataFrame, docs: DataFrame, words: int,
     nodes = near.select(F.col("u").alias("node")).unionByName(near.select(F.col("v").alias("node"))).distinct()
     wanted = materialise(classes.select("node", "id", "n", "k1", "k2").join(nodes, "node"), "wanted")
     texts = maybe_in(need(docs, "doc_id", "text").withColumn("doc_id", F.col("doc_id").cast("long")), "doc_id", wanted.select("id")).where("_maybe").drop("_maybe")
-    sets = texts.mapInArrow(set_arrays(words), "id long, n long, k1 long, k2 long, set array<bigint>").join(wanted, ["id", "n", "k1", "k2"]).select("node", "set")
+    sets = texts.mapInArrow(trimmed(set_arrays(words)), "id long, n long, k1 long, k2 long, set array<bigint>").join(wanted, ["id", "n", "k1", "k2"]).select("node", "set")
     sets = materialise(sets, "sets").dropDuplicates(["node"])
     both = near.join(sets.select(F.col("node").alias("u"), F.col("set").alias("a")), "u").join(sets.select(F.col("node").alias("v"), F.col("set").alias("b")), "v")
     both = both.select("u", "v", F.size("a").alias("na"), F.size("b").alias("nb"), F.size(F.array_intersect("a", "b")).alias("x"))
@@ -286,7 +286,7 @@ def joined(comps: DataFrame, links: DataFrame) -> DataFrame:
 def groups(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
     """doc_id, n_shingles, component_id, kept: one row for each row of ``docs``."""
     pair = need(docs, "doc_id", "text")
-    marks = materialise(pair.mapInArrow(signed(words, percent), MARKS_DDL), "marks")
+    marks = materialise(pair.mapInArrow(trimmed(signed(words, percent)), MARKS_DDL), "marks")
     key = ["n", "k1", "k2"]
     named = marks.where("n > 0 AND doc_id IS NOT NULL").groupBy(*key).agg(F.min("doc_id").alias("id"), *[F.min(c).alias(c) for c in ("bands", "level", "sketch", "halved")])
     classes = materialise(named.withColumn("node", F.monotonically_increasing_id()), "classes")
@@ -340,7 +340,7 @@ def representatives(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     several = odd.where("repeats AND stays").select(F.col("id").alias("_id"))
     if several.isEmpty():
         return plain.unionByName(passed)
-    keyed = looked_up.join(several, "_id", "left_semi").select("row", F.col("row.text").alias("text")).mapInArrow(with_set_key(words), f"row {row.schema['row'].dataType.simpleString()}, set_key long")
+    keyed = looked_up.join(several, "_id", "left_semi").select("row", F.col("row.text").alias("text")).mapInArrow(trimmed(with_set_key(words)), f"row {row.schema['row'].dataType.simpleString()}, set_key long")
     kept = told.where("kept").select(F.col("doc_id").alias("_id"), "set_key").distinct()
     chosen = keyed.withColumn("_id", F.col("row.doc_id").cast("long")).join(kept, ["_id", "set_key"], "left_semi").dropDuplicates(["_id", "set_key"])
     return plain.unionByName(passed).unionByName(chosen.select("row.*"))

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import crc_of_id, documents, need
+from .common import crc_of_id, documents, need, trimmed
 from .words import SPACED, raw, words_of
 
 SAMPLE = 20_000
@@ -202,7 +202,7 @@ def scored(docs: DataFrame, model: Gam, carry: tuple[str, ...] | None = None) ->
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(score, pa.float64())], names=["_doc", "score"])
 
     row = docs.select(F.struct(*[F.col(f"`{c}`") for c in carry]).alias("_doc"), F.col("text"))
-    return row.mapInArrow(run, f"_doc {row.schema['_doc'].dataType.simpleString()}, score double")
+    return row.mapInArrow(trimmed(run), f"_doc {row.schema['_doc'].dataType.simpleString()}, score double")
 
 
 def held_out() -> Column:
