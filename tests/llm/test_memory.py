@@ -15,3 +15,13 @@ def test_workers_give_memory_back_when_a_task_ends(monkeypatch):
 
 def test_give_back_is_harmless():
     common.give_back()
+
+
+def test_tasks_of_another_kind_find_nothing_held(monkeypatch):
+    """The encoder's pieces stay for the next task that encodes, and go when any other begins."""
+    from triplegrid.llm import token_shards
+
+    held = common.HELD[token_shards.ENCODERS]
+    monkeypatch.setitem(held, "some", object())
+    assert list(common.trimmed(lambda b: b, token_shards.ENCODERS)(iter([1]))) == [1] and "some" in held
+    assert list(common.trimmed(lambda b: b)(iter([1]))) == [1] and "some" not in held

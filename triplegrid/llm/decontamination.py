@@ -19,7 +19,7 @@ from pyspark import Broadcast
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import documents, need, trimmed
+from .common import documents, give_back, need, trimmed
 from .fm_index import FmIndex
 from .words import ALPHANUMERIC, words_of
 
@@ -138,6 +138,7 @@ def search(sent: list[Broadcast]):
                 if words >= SHARD:
                     yield flush(parts, keys)
                     parts, keys, words = [], [], 0
+                    give_back()
         if parts:
             yield flush(parts, keys)
 

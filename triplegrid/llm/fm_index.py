@@ -16,11 +16,13 @@ def suffix_order(symbols: np.ndarray) -> np.ndarray:
     parted = np.flatnonzero(symbols == 0)
     key = symbols.astype(np.int64) + len(parted)
     key[parted] = np.arange(len(parted))
-    order = np.argsort(key, kind="stable")
-    rank, width = np.empty(n, np.int64), 1
+    narrow = np.int32 if n < 1 << 31 else np.int64  # three numbers a symbol are held until the end
+    order = np.argsort(key, kind="stable").astype(narrow)
+    rank, width = np.empty(n, narrow), 1
     fresh = np.ones(n, bool)
     fresh[1:] = key[order[1:]] != key[order[:-1]]
-    first = np.maximum.accumulate(np.where(fresh, np.arange(n), 0))
+    del key
+    first = np.maximum.accumulate(np.where(fresh, np.arange(n, dtype=narrow), narrow(0)))
     rank[order] = first  # the first place of a suffix's group
     tied = np.flatnonzero(~(fresh & np.append(fresh[1:], True)))
     while len(tied):
@@ -35,7 +37,7 @@ def suffix_order(symbols: np.ndarray) -> np.ndarray:
         rank[at] = first[tied]
         tied = tied[~(new & np.append(new[1:], True))]
         width *= 2
-    return order
+    return order.astype(np.int64)
 
 
 class FmIndex:
