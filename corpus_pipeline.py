@@ -35,9 +35,13 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return mixing.repeated(mixing.mix(docs))
 
 
+#: Pieces a generation that the encoder remembers: beside what earlier stages left in an executor there is room for fewer than alone.
+REMEMBER = 100_000
+
+
 def encode_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Per document, read back from the wavelet-matrix shards: doc_id, start, n_tokens, ids_crc32."""
-    return token_shards.shards(spark, docs)
+    return token_shards.shards(spark, docs, remember=REMEMBER)
 
 
 STAGES = [

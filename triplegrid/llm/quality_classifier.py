@@ -185,7 +185,7 @@ def _numbers(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def train(docs: DataFrame, labels: DataFrame, learn: Column, bound: int = SAMPLE) -> Gam:
-    rows = sampled(docs, labels, learn, bound).mapInArrow(_numbers, "x array<double>, label int").toArrow()
+    rows = sampled(docs, labels, learn, bound).mapInArrow(trimmed(_numbers), "x array<double>, label int").toArrow()
     x = np.array(rows.column("x").to_pylist(), np.float32).reshape(-1, len(NAMES))
     y = np.array(rows.column("label").to_pylist(), np.float64)
     order = np.lexsort((*x.T, y))  # the same model whatever order rows arrive in
@@ -193,15 +193,17 @@ def train(docs: DataFrame, labels: DataFrame, learn: Column, bound: int = SAMPLE
 
 
 def scored(docs: DataFrame, model: Gam, carry: tuple[str, ...] | None = None) -> DataFrame:
-    """The carried columns of each row (all, unless named) as the struct _doc, and its score."""
+    """The carried columns of each row (all, unless named) as the struct _doc, and its score.  A text that is carried is sent once."""
     carry = tuple(docs.columns) if carry is None else carry
+    beside = [] if "text" in carry else ["text"]
 
     def run(batches):
         for batch in batches:
-            score = model.score(features(batch.column(1))) if len(batch) else np.zeros(0)
+            text = batch.column(1) if beside else batch.column(0).field("text")
+            score = model.score(features(text)) if len(batch) else np.zeros(0)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(score, pa.float64())], names=["_doc", "score"])
 
-    row = docs.select(F.struct(*[F.col(f"`{c}`") for c in carry]).alias("_doc"), F.col("text"))
+    row = docs.select(F.struct(*[F.col(f"`{c}`") for c in carry]).alias("_doc"), *beside)
     return row.mapInArrow(trimmed(run), f"_doc {row.schema['_doc'].dataType.simpleString()}, score double")
 
 
