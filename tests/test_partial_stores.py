@@ -30,3 +30,12 @@ def test_a_query_writes_the_predicates_it_asks_for(spark, monkeypatch):
     monkeypatch.setattr(retrieval, "_STORES", {})
     store = retrieval.box_store(Kb(spark, SF), Box.of(Pattern("o:100", "orderedOn", Var("z"))), *retrieval.BASED)
     assert [r.p for r in store.read().select("p").distinct().collect()] == ["orderedOn"]
+
+
+@pytest.mark.skipif(not os.path.isdir(SF), reason="no tables")
+def test_points_in_time_have_no_letter(spark):
+    """A column of points in time makes no term that begins with a letter; a date is met still."""
+    times = Kb(spark, SF).times("orders")
+    assert times == {"o_orderdate"}
+    assert may_meet(Box.of(Pattern(Var("x"), Var("p"), "c:0")).ranges, retrieval.BASED, times) == ["placedBy"]
+    assert "orderedOn" in may_meet(Box.of(Pattern(Var("x"), Var("p"), "1998-10-03")).ranges, retrieval.BASED, times)
