@@ -125,3 +125,21 @@ def test_range_lookup_of_a_node_with_many_roots(spark):
     labels = label.prefix(df).cache()
     assert {r.node for r in label.reachable_by_range(labels, ["x"]).collect()} == {f"k{k:04d}" for k in range(1100)}
     assert {r.node for r in label.reachable_by_range(labels, ["a0007"]).collect()} == {"k0007"}
+
+
+def test_forests_are_labelled_by_levels_like_any_graph(spark):
+    """A forest gets the same labels without the walk of a graph; other shapes are left to it."""
+    import pyarrow as pa
+
+    forest = [("r", "b"), ("r", "a"), ("a", "c"), ("a", "é"), ("b", "d"), ("x", "y"), ("x", "y")] + [(f"k{i}", f"k{i + 1}") for i in range(300)]
+    columns = lambda e: [pa.array(x) for x in zip(*e, strict=True)]
+    names = ("node", "comp", "cyclic", "post", "ivals", "depth", "tree_parent")
+    got = label.forest_intervals(*columns(forest))
+    rows = sorted(zip(*[got[c].to_pylist() for c in names], strict=True), key=lambda r: r[0])
+    want = [(n, c, cy, post, [{"lo": a, "hi": b} for a, b in ivals], depth, parent) for n, c, cy, post, ivals, depth, parent in label.label_intervals(sorted(set(forest)))]
+    assert rows == sorted(want, key=lambda r: r[0])
+    for other in ([("a", "c"), ("b", "c")], [("a", "a")], [("a", "b"), ("b", "a"), ("x", "y")]):
+        assert label.forest_intervals(*columns(other)) is None
+    df = spark.createDataFrame([("p", a, b) for a, b in forest], "p string, src string, dst string")
+    out = sorted(((r.node, r.comp, r.cyclic, r.post, [i.asDict() for i in r.ivals], r.depth, r.tree_parent) for r in label.interval(df).collect()), key=lambda r: r[0])
+    assert out == rows

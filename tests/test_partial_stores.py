@@ -2,7 +2,7 @@ import os
 
 import pytest
 
-from triplegrid.model import Kb, may_meet
+from triplegrid.model import Kb, facts_sql, may_meet
 from triplegrid.operators.label import LABELS
 from triplegrid.operators.patterns import Box, Pattern, Range, Var
 from triplegrid.operators.store import keyed
@@ -39,3 +39,17 @@ def test_points_in_time_have_no_letter(spark):
     assert times == {"o_orderdate"}
     assert may_meet(Box.of(Pattern(Var("x"), Var("p"), "c:0")).ranges, retrieval.BASED, times) == ["placedBy"]
     assert "orderedOn" in may_meet(Box.of(Pattern(Var("x"), Var("p"), "1998-10-03")).ranges, retrieval.BASED, times)
+
+
+@pytest.mark.skipif(not os.path.isdir(SF), reason="no tables")
+def test_pairs_of_whole_numbers_are_made_distinct_as_numbers(spark):
+    kb = Kb(spark, SF)
+    for p in ("containsPart", "availableFrom"):
+        made = kb.triples(p)
+        groups = [x for x in made._jdf.queryExecution().optimizedPlan().toString().split("\n") if "Aggregate" in x]
+        assert len(groups) == 1 and "concat" not in groups[0].split("]")[0]
+        assert made.exceptAll(made.distinct()).isEmpty()
+        line = kb.table("lineitem")
+        keys = ("l_orderkey", "l_partkey") if p == "containsPart" else ("l_partkey", "l_suppkey")
+        assert made.count() == line.select(*keys).distinct().count()
+    assert "SELECT DISTINCT concat" in facts_sql("containsPart")
